@@ -255,7 +255,7 @@ def leverage(df: DataFrame, columns: list[str], inverse: np.ndarray, out: str =
     return df.mapInArrow(run, ", ".join(f"`{n}` {t}" for n, t in df.dtypes if n in names) + f", `{out}` double")
 
 
-def sample_rows(df: DataFrame, score: Column, m: float, total: float, draw: str = "poisson", u: str = "u", weight: str = "w") -> DataFrame:
+def sample_rows(df: DataFrame, score: Column, m: float, total: float, draw: str = "poisson", u: str = "draw", weight: str = "w") -> DataFrame:
     """Rows drawn with probability proportional to ``score`` (which sums to ``total``), with the inverse probability as weight.
 
     poisson: keep where u < min(1, m score / total), one narrow pass; exact_m: the m smallest -ln(1 - u) / score.

@@ -76,7 +76,7 @@ class Session:
 
     def dataset(self, source: str | DataFrame, target: str, exclude: tuple[str, ...] = ()) -> DataSet:
         df = self.spark.table(source) if isinstance(source, str) else source
-        numeric = tuple(n for n, t in df.dtypes if t in ("double", "float", "int", "bigint", "smallint") and n not in (target, "u", "fold", *exclude))
+        numeric = tuple(n for n, t in df.dtypes if t in ("double", "float", "int", "bigint", "smallint") and n not in (target, "u", "draw", "fold", *exclude))
         return DataSet(df, target, numeric)
 
     # -- immediate operators

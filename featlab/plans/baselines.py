@@ -41,12 +41,16 @@ def ml_linear(df: DataFrame, features: list[str], target: str) -> np.ndarray:
     return np.array(LinearRegression(featuresCol="_v", labelCol=target, fitIntercept=False, solver="normal", standardization=False).fit(v).coefficients)
 
 
-def ml_logistic(df: DataFrame, features: list[str], target: str) -> np.ndarray:
+def ml_logistic(df: DataFrame, features: list[str], target: str, intercept: str = "one") -> np.ndarray:
+    """The library's own logistic fit; it drops constant columns, so the intercept is fitted by name."""
     from pyspark.ml.classification import LogisticRegression
     from pyspark.ml.feature import VectorAssembler
 
-    v = VectorAssembler(inputCols=features, outputCol="_v").transform(df)
-    return np.array(LogisticRegression(featuresCol="_v", labelCol=target, fitIntercept=False, tol=1e-10, maxIter=200, standardization=False).fit(v).coefficients)
+    plain = [f for f in features if f != intercept]
+    v = VectorAssembler(inputCols=plain, outputCol="_v").transform(df)
+    model = LogisticRegression(featuresCol="_v", labelCol=target, fitIntercept=intercept in features, tol=1e-12, maxIter=500, standardization=False).fit(v)
+    weights = {**dict(zip(plain, model.coefficients, strict=True)), intercept: model.intercept}
+    return np.array([weights[f] for f in features])
 
 
 def lesion(blocks: list[Block], eps: float = 0.01, threads: int = 1) -> list[tuple[str, float]]:

@@ -74,7 +74,7 @@ class ModelCache:
 def hashed_sample(df: DataFrame, rows: int = 10_000) -> DataFrame:
     """About ``rows`` rows by their own hash; the sample that cached models are scored on."""
     n = df.count()
-    return df.where(F.col("u") < min(1.0, rows / max(1, n)))
+    return df.where(F.col("draw") < min(1.0, rows / max(1, n)))
 
 
 def scenarios(features: tuple[str, ...], everything: tuple[str, ...], seed: int = 0) -> dict[str, tuple[str, ...]]:

@@ -199,7 +199,7 @@ def irls(df: DataFrame, sets: list[tuple[str, ...]], target: str, stop: Stop = S
     return fits
 
 
-def sgd(df: DataFrame, features: tuple[str, ...], target: str, loss: Loss = logistic, epochs: int = 5, step: float = 0.1, start: np.ndarray | None = None, parallel: bool = True, batch: int = 32, u: str = "u") -> Fit:
+def sgd(df: DataFrame, features: tuple[str, ...], target: str, loss: Loss = logistic, epochs: int = 5, step: float = 0.1, start: np.ndarray | None = None, parallel: bool = True, batch: int = 32, u: str = "draw") -> Fit:
     """Mini-batch descent: each epoch shuffles by hash of row and epoch, partitions run on their own and their weights are averaged by rows.
 
     ``parallel=False`` runs one partition, the sequential reference.

@@ -69,7 +69,7 @@ def _triangles(block: Block, df: DataFrame, columns: list[str], weight: str | No
 
 def _narrow(block: Block, columns: list[str]) -> DataFrame:
     """Only the columns that the block needs, so that the scan reads no others; listwise complete rows."""
-    extra = [c for c in (block.fold, "u") if c in block.data.columns]
+    extra = [c for c in (block.fold, "draw") if c in block.data.columns]
     need = list(dict.fromkeys([*columns, block.target, *extra]))
     predicates = any(s.predicate for s in block.subsets)
     df = block.data if predicates else block.data.select(*need)
@@ -88,7 +88,7 @@ def materialize(block: Block, strategy: str, eps: float | None = None, rho: floa
         kept = df if any(s.predicate for s in block.subsets) else df.select(*dict.fromkeys([*columns, *([block.fold] if block.fold in df.columns else [])]))
         out = Materialized("scan", columns, frame=stored(kept, "eager"))
     elif strategy == "naive":
-        out = Materialized("scan", columns, frame=stored(df.where(F.col("u") < rho), "sample"))
+        out = Materialized("scan", columns, frame=stored(df.where(F.col("draw") < rho), "sample"))
     elif strategy in ("coreset", "coreset_qr"):
         m = cost.coreset_rows(len(union), eps, rule)
         stats = measure(block)

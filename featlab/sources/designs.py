@@ -23,9 +23,13 @@ def cents(c: str) -> Column:
 
 
 def with_row_hash(df: DataFrame, *parts: Column, folds: int = 5) -> DataFrame:
-    """Adds ``u`` and ``fold`` from md5 of the joined parts, and the intercept ``one``."""
-    h = F.conv(F.substring(F.md5(F.concat_ws("|", *[p.cast("string") for p in parts])), 1, 8), 16, 10).cast("bigint")
-    return df.withColumn("_h", h).withColumn("u", F.col("_h") / 4294967296.0).withColumn("fold", F.pmod("_h", F.lit(folds)).cast("int")).withColumn("one", F.lit(1.0)).drop("_h")
+    """Adds ``u`` and ``fold`` from the first bits of the md5 of the joined parts, and the intercept ``one``.
+
+    ``draw`` in [0, 1) comes from other bits: samples must not hang on ``u``, which planted noise is made of.
+    """
+    text = F.md5(F.concat_ws("|", *[p.cast("string") for p in parts]))
+    h, g = (F.conv(F.substring(text, at, 8), 16, 10).cast("bigint") for at in (1, 9))
+    return df.withColumn("draw", g / 4294967296.0).withColumn("_h", h).withColumn("u", F.col("_h") / 4294967296.0).withColumn("fold", F.pmod("_h", F.lit(folds)).cast("int")).withColumn("one", F.lit(1.0)).drop("_h")
 
 
 def standardized(df: DataFrame, columns: list[str], prefix: str = "z_") -> DataFrame:

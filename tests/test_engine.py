@@ -97,14 +97,14 @@ def test_session_modes_and_merge(spark, line):
 
 
 def test_nulls_and_empty_rows(spark, line):
-    df = spark.createDataFrame([(1.0, 2.0, 3.0, 0, 0.1), (None, 1.0, 2.0, 1, 0.2), (2.0, 1.0, 5.0, 0, 0.3)], "one double, a double, y double, fold int, u double")
+    df = spark.createDataFrame([(1.0, 2.0, 3.0, 0, 0.1), (None, 1.0, 2.0, 1, 0.2), (2.0, 1.0, 5.0, 0, 0.3)], "one double, a double, y double, fold int, draw double")
     s = strategies.run(Block(df, "y", [Task(("a",))]), "qr")[0]
     assert s.weights[0] == pytest.approx(np.linalg.lstsq(np.array([[2.0], [1.0], [1.0]]), np.array([3.0, 2.0, 5.0]), rcond=None)[0][0])
     empty = strategies.run(Block(df.limit(0), "y", [Task(("a",))]), "gram_shared")[0]
     assert empty.weights[0] == 0
 
 
-@pytest.mark.parametrize("name", ["aic_exhaustive", "range_join_orders", "lag_features", "sample_program", "step_drop_qr", "workload_rare_feature", "workload_schedule_quality"])
+@pytest.mark.parametrize("name", ["aic_exhaustive", "asof_prior_event", "lag_features", "sample_program", "step_drop_qr", "workload_rare_feature", "workload_schedule_quality"])
 def test_queries_run(spark, sf, name):
     assert queries.QUERIES[name](spark, sf).count() > 0
 
