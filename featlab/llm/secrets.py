@@ -28,6 +28,8 @@ LEAST_VALUE = 6
 #: Tokens that the models judge: long runs of key characters with a digit among them.
 TOKEN = r"(?<![A-Za-z0-9+/_=-])(?=[A-Za-z+/_=-]*[0-9])[A-Za-z0-9+/_=-]{20,}"
 ALPHABET = "ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz0123456789+/_=-"
+#: Weight, in counts, of the single-character model behind a pair's own counts.
+BACK_OFF = 8.0
 SPAN = "array<struct<start:int,rank:int,end:int>>"
 
 
@@ -60,8 +62,9 @@ def spans_of(text: Column, pattern: str, rank: int, value_group: int = 0, least:
 def train(samples: DataFrame, text: str = "sample", label: str = "is_random") -> list[float]:
     """Log-likelihood ratios random : ordinary for each pair of characters, by counting pairs in labelled samples.
 
-    Add-one smoothing; without samples of a class its model is uniform.  The table has len(ALPHABET)^2 entries however
-    large the samples are, so it comes to the driver.
+    A pair's probability backs off to that of its second character, which starts from one half of a count each; without
+    samples of a class its model is uniform.  The table has len(ALPHABET)^2 entries however large the samples are, so it
+    comes to the driver.
     """
     n = len(ALPHABET)
     clean = F.regexp_replace(text, r"[^A-Za-z0-9+/_=-]", "")
@@ -70,11 +73,16 @@ def train(samples: DataFrame, text: str = "sample", label: str = "is_random") ->
         samples.select(F.col(label).cast("boolean").alias("r"), clean.alias("s")).where(F.length("s") >= 2)
         .select("r", F.explode(pairs).alias("pair")).groupBy("r", "pair").agg(F.count("*").alias("n")).collect()
     )
-    tables = {True: [[1.0] * n for _ in range(n)], False: [[1.0] * n for _ in range(n)]}
-    for row in counts:
-        tables[row["r"]][ALPHABET.index(row["pair"][0])][ALPHABET.index(row["pair"][1])] += row["n"]
-    rows = {k: [sum(r) for r in t] for k, t in tables.items()}
-    return [math.log(tables[True][a][b] / rows[True][a]) - math.log(tables[False][a][b] / rows[False][a]) for a in range(n) for b in range(n)]
+    models = {}
+    for kind in (True, False):
+        table = [[0.0] * n for _ in range(n)]
+        for row in counts:
+            if row["r"] == kind:
+                table[ALPHABET.index(row["pair"][0])][ALPHABET.index(row["pair"][1])] += row["n"]
+        second = [sum(table[a][b] for a in range(n)) + 0.5 for b in range(n)]
+        whole = sum(second)
+        models[kind] = [[(table[a][b] + BACK_OFF * second[b] / whole) / (sum(table[a]) + BACK_OFF) for b in range(n)] for a in range(n)]
+    return [math.log(models[True][a][b]) - math.log(models[False][a][b]) for a in range(n) for b in range(n)]
 
 
 def score(token: Column, model: list[float]) -> Column:

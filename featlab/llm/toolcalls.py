@@ -46,7 +46,8 @@ def check(value, schema: dict, at: str = "$") -> list[str]:
     """Errors of a value against a JSON schema (type, enum, required, properties, additionalProperties, items, bounds, lengths)."""
     kinds = schema.get("type")
     kinds = [kinds] if isinstance(kinds, str) else kinds
-    if kinds and not any(isinstance(value, TYPES[k]) and not (isinstance(value, bool) and k in ("integer", "number")) for k in kinds):
+    whole = isinstance(value, float) and value.is_integer()
+    if kinds and not any((isinstance(value, TYPES[k]) or k == "integer" and whole) and not (isinstance(value, bool) and k in ("integer", "number")) for k in kinds):
         return [f"{at}: not {' or '.join(kinds)}"]
     out = []
     if "enum" in schema and value not in schema["enum"]:

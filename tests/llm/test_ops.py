@@ -64,14 +64,14 @@ def test_bad_hosts_pull_down_only_doubtful_documents(spark):
 
 def test_mix_hits_targets_and_is_stable(docs, odd):
     one = docs.unionByName(docs.where("doc_id < 40"))
-    plan = mixing.plan_mix(one, ["doc_id"]).toPandas()
+    plan = mixing.plan_mix(one, ["doc_id", "source"]).toPandas()
     again = mixing.plan_mix(one.repartition(7), ["doc_id"]).toPandas()
     key = ["doc_id", "size", "taken"]
     assert plan[key].sort_values(key).values.tolist() == again[key].sort_values(key).values.tolist()
     assert (plan.taken <= 3 * plan["size"]).all()
-    per = plan.groupby(["source_size", "target"]).taken.sum().reset_index()
+    per = plan.groupby(["source", "target"]).taken.sum().reset_index()
     assert (abs(per.taken - per.target) <= 0.03 * per.target + 64).all()
-    assert plan.target.groupby(plan.source_size).first().sum() == pytest.approx(plan["size"].sum(), rel=1e-9)
+    assert plan.target.groupby(plan.source).first().sum() == pytest.approx(plan["size"].sum(), rel=1e-9)
     assert mixing.plan_mix(odd, ["doc_id"]).count() == len(ODD)
     assert mixing.plan_mix(odd.limit(0), ["doc_id"]).count() == 0
 
