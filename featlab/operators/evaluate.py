@@ -9,7 +9,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernels as K
-from ..functions.losses import Loss, logistic, squared
+from ..functions.losses import Loss, squared
 from ..plans import solvers
 from ..plans.blocks import Block, Task, folds
 from ..plans.strategies import run
@@ -69,26 +69,19 @@ def cross_validate(df: DataFrame, features: tuple[str, ...], target: str, k: int
     spark = df.sparkSession
     if loss.name == "squared":
         return spark.createDataFrame(cv_rows(df, [features], target, k, fold)[0], "fold int, n bigint, train_loss double, held_out_loss double")
+    if loss.name == "logistic":
+        return spark.createDataFrame(solvers.logistic_cv(df, features, target, k, fold), "fold int, n bigint, train_loss double, held_out_loss double")
     rows = []
     for i in range(k):
         train, test = df.where(F.col(fold) != i), df.where(F.col(fold) == i)
-        if loss.name == "logistic":
-            fit = solvers.irls(train, [features], target, ridge=1e-6)[0]
-            score = lambda part: part.agg(F.count("*").alias("n"), F.avg(_nll(features, target, fit.weights)).alias("l")).first()  # noqa: E731, B023
-        else:
-            fit = solvers.admm(train, [features], target, loss)[0]
-            z = sum((F.col(f) * float(w) for f, w in zip(features, fit.weights, strict=True)), F.lit(0.0))
-            score = lambda part: part.agg(F.count("*").alias("n"), F.avg(loss.column(z, F.col(target))).alias("l")).first()  # noqa: E731, B023
+        fit = solvers.admm(train, [features], target, loss)[0]
+        z = sum((F.col(f) * float(w) for f, w in zip(features, fit.weights, strict=True)), F.lit(0.0))
+        score = lambda part: part.agg(F.count("*").alias("n"), F.avg(loss.column(z, F.col(target))).alias("l")).first()  # noqa: E731, B023
         a, b = score(train), score(test)
         rows.append((i, b["n"], a["l"], b["l"]))
     return spark.createDataFrame(rows, "fold int, n bigint, train_loss double, held_out_loss double")
 
 
-def _nll(features, target: str, weights) -> F.Column:
-    z = sum((F.col(f) * float(w) for f, w in zip(features, weights, strict=True)), F.lit(0.0))
-    return logistic.column(z, 2 * F.col(target) - 1)
-
-
 def cv_rows(df: DataFrame, sets: list[tuple[str, ...]], target: str, k: int, fold: str = "fold") -> list[list[tuple]]:
     """Per feature set the rows of :func:`cross_validate`, all from one pass: training Grams are sums of the other folds'."""
     union = list(dict.fromkeys(f for s in sets for f in s))

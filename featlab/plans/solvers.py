@@ -148,15 +148,19 @@ def tune_rho(df: DataFrame, features: tuple[str, ...], target: str, loss: Loss =
     return sorted(zip(grid, fits, strict=True), key=lambda p: p[1].trace[-1]["loss_before"])
 
 
-def irls(df: DataFrame, sets: list[tuple[str, ...]], target: str, stop: Stop = Stop(25, 1e-10), start: list[np.ndarray] | None = None, ridge: float = 0.0, weight: str | None = None) -> list[Fit]:
-    """Logistic regression (target 0/1) by reweighted least squares: one pass per iteration serves all tasks."""
+def irls(df: DataFrame, sets: list[tuple[str, ...]], target: str, stop: Stop = Stop(25, 1e-10), start: list[np.ndarray] | None = None, ridge: float = 0.0, weight: str | None = None,
+         held_out: list[int] | None = None, fold: str = "fold") -> list[Fit]:
+    """Logistic regression (target 0/1) by reweighted least squares: one pass per iteration serves all tasks.
+
+    With ``held_out`` task k leaves out the rows of that fold, so all fits of a cross-validation share every pass.
+    """
     union = list(dict.fromkeys(f for s in sets for f in s))
     d, t = len(union), len(sets)
     chosen = [[union.index(f) for f in s] for s in sets]
     x = np.zeros((d, t))
     for k, c in enumerate(chosen):
         x[c, k] = start[k] if start is not None else 0.0
-    extra = [weight] if weight else []
+    extra = [*([weight] if weight else []), *([fold] if held_out else [])]
     df = df.select(*union, target, *extra).dropna()
     fits = [Fit(s, x[c, k]) for k, (s, c) in enumerate(zip(sets, chosen, strict=True))]
     last, previous = np.full(t, np.inf), x.copy()
@@ -168,9 +172,11 @@ def irls(df: DataFrame, sets: list[tuple[str, ...]], target: str, stop: Stop = S
             z = a @ now
             p = sigmoid(z)
             w = np.maximum(p * (1 - p), 1e-10)
-            outer = m[:, d + 1 : d + 2] if weight else 1.0
+            outer = np.ones((len(m), t)) * (m[:, d + 1 : d + 2] if weight else 1.0)
+            if held_out:
+                outer = outer * (m[:, -1:] != np.asarray(held_out)[None, :])
             losses = ((np.logaddexp(0, z) - y * z) * outer).sum(axis=0)
-            rows = [np.vstack([(a * (w[:, [k]] * outer)).T @ a, ((y - p[:, [k]]) * outer).T @ a, np.full((1, d), losses[k])]) for k in range(t)]
+            rows = [np.vstack([(a * (w[:, [k]] * outer[:, [k]])).T @ a, ((y - p[:, [k]]) * outer[:, [k]]).T @ a, np.full((1, d), losses[k])]) for k in range(t)]
             s = np.vstack(rows)
             return s if acc is None else acc + s
 
@@ -199,6 +205,41 @@ def irls(df: DataFrame, sets: list[tuple[str, ...]], target: str, stop: Stop = S
     return fits
 
 
+def logistic_cv(df: DataFrame, features: tuple[str, ...], target: str, k: int = 5, fold: str = "fold", ridge: float = 1e-6) -> list[tuple[int, int, float, float]]:
+    """(fold, rows, mean training loss, mean held-out loss): shared passes for the k fits and one more for the scores."""
+    fits = irls(df, [features] * k, target, held_out=list(range(k)), fold=fold, ridge=ridge)
+    w = np.column_stack([f.weights for f in fits])
+    d = len(features)
+
+    def step(acc, m):
+        z = m[:, :d] @ w
+        s = np.vstack([(np.logaddexp(0, z) - m[:, d : d + 1] * z).sum(axis=0, keepdims=True), np.full((1, k), float(len(m)))])
+        return s if acc is None else acc + s
+
+    parts = K.fold(df.select(*features, target, fold).dropna(), [*features, target], step, lambda ms: sum(ms[1:], ms[0].copy()), fold)
+    zero = np.zeros((2, k))
+    out = []
+    for i in range(k):
+        own = parts.get(i, zero)
+        rest = sum((p for j, p in sorted(parts.items()) if j != i), zero)
+        out.append((i, int(own[1, i]), float(rest[0, i] / max(rest[1, i], 1)), float(own[0, i] / max(own[1, i], 1))))
+    return out
+
+
+def gradient_descent(df: DataFrame, features: tuple[str, ...], target: str, steps: int = 10, rate: float = 0.1, start: np.ndarray | None = None) -> Fit:
+    """Fixed steps of full-batch descent on the mean squared loss, from one Gram: no pass per step."""
+    columns = [*features, target]
+    g = K.gram(df.dropna(subset=columns), columns).get(0, np.zeros((len(columns) + 1,) * 2))
+    n, d = max(g[-1, -1], 1.0), len(features)
+    x = np.zeros(d) if start is None else np.asarray(start, "f8").copy()
+    trace = []
+    for i in range(steps):
+        slope = 2 * (g[:d, :d] @ x - g[:d, d]) / n
+        trace.append({"iteration": i + 1, "loss_before": float(g[d, d] - 2 * x @ g[:d, d] + x @ g[:d, :d] @ x), "residual": float(np.abs(rate * slope).max(initial=0.0))})
+        x = x - rate * slope
+    return Fit(features, x, trace)
+
+
 def sgd(df: DataFrame, features: tuple[str, ...], target: str, loss: Loss = logistic, epochs: int = 5, step: float = 0.1, start: np.ndarray | None = None, parallel: bool = True, batch: int = 32, u: str = "draw") -> Fit:
     """Mini-batch descent: each epoch shuffles by hash of row and epoch, partitions run on their own and their weights are averaged by rows.
 

@@ -6,8 +6,8 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
 from ..functions import kernels as K
-from ..functions.losses import logistic
-from ..operators.explore import subsets
+from ..functions.losses import logistic, squared
+from ..operators.explore import exhaustive, step_drop, subsets
 from ..sources import designs as D
 from . import baselines, cost, matopt, metrics, multiblock, scheduler, solvers
 from .blocks import Block, BlockStats, Task, folds, measure
@@ -203,3 +203,43 @@ def rare_feature(spark: SparkSession, sf_dir: str, m: int = 100) -> DataFrame:
     n = s.count()
     row = s.where("rare = 1").select("leverage").first()
     return metrics.frame(spark, [("rare_feature", "naive", "probability", min(1.0, m / n), f"m={m}"), ("rare_feature", "coreset", "probability", min(1.0, m * row["leverage"] / rank), f"m={m}")])
+
+
+def kdd_program(spark: SparkSession, sf_dir: str, k: int = 10) -> DataFrame:
+    """Six logistic blocks on disjoint feature groups, each cross-validated ``k`` times; a block's fits share their passes."""
+    df = D.standardized(D.embeddings(spark, sf_dir), [f"e_{i}" for i in range(60)]).withColumn("fold10", (D.F.col("draw") * k).cast("int")).cache()
+    rows = []
+    for b in range(6):
+        group = ("one", *[f"z_e_{i}" for i in range(10 * b, 10 * b + 10)])
+        seconds, cv = metrics.wall(lambda group=group: solvers.logistic_cv(df, group, "y01", k, "fold10"))
+        rows += [("kdd", f"block_{b}", "held_out_loss", sum(r[1] * r[3] for r in cv) / sum(r[1] for r in cv), ""), ("kdd", f"block_{b}", "seconds", seconds, "")]
+    df.unpersist()
+    return metrics.frame(spark, rows)
+
+
+def census_program(spark: SparkSession, sf_dir: str, width: int = 8) -> DataFrame:
+    """Four drops in sequence, each on the set that the one before returned; three of least squares and one logistic."""
+    df = D.standardized(D.line(spark, sf_dir), D.LINE16).cache()
+    features, rows = ("one", *["z_" + c for c in D.LINE16[:width]]), []
+    for i, (loss, target) in enumerate(((squared, "y"), (squared, "y"), (squared, "y"), (logistic, "y01"))):
+        step = step_drop(df, features, target, "aic", loss)
+        rows.append((i + 1, loss.name, next(c for c, _, won in step.candidates if won), len(step.candidates)))
+        features = step.features
+    df.unpersist()
+    return spark.createDataFrame(rows, "block int, loss string, dropped string, tasks int")
+
+
+def exhaustive_program(spark: SparkSession, sf_dir: str, which: str, min_size: int) -> DataFrame:
+    """All sets of at least ``min_size`` features scored by AIC from one Gram: number of tasks and the best set."""
+    df, names = (D.standardized(D.line(spark, sf_dir), D.LINE16), D.LINE16) if which == "fund" else (D.standardized(D.events(spark, sf_dir), D.EVENT10), D.EVENT10)
+    found = exhaustive(df, ["z_" + c for c in names], "y", min_size)
+    return found.groupBy().agg(D.F.count("*").alias("tasks"), D.F.min_by("features", "aic").alias("best"), D.F.round(D.F.min("aic"), 2).alias("aic"))
+
+
+def robustness(spark: SparkSession, eps: tuple[float, ...] = (0.001, 0.01, 0.1, 0.5), threads: tuple[int, ...] = (1, 20)) -> DataFrame:
+    """The winner by estimate at the published sizes, per error and number of threads."""
+    rows = []
+    for name, (n, d) in PUBLISHED.items():
+        s = BlockStats(n, d, n, d - 1, min(d, 200), 1, d / (d - 1), 1.0)
+        rows += [(name, x, t, cost.choose(s, x, t), cost.choose(s, x, t, among=("lazy_per_task", "eager", "coreset", "qr", "coreset_qr"))) for x in eps for t in threads]
+    return spark.createDataFrame(rows, "program string, eps double, threads int, winner string, winner_over_per_task string")
