@@ -10,7 +10,7 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions.losses import Loss
-from .solvers import total_loss
+from .solvers import irls, total_loss
 
 
 @dataclass(frozen=True)
@@ -71,6 +71,22 @@ class ModelCache:
         return np.random.default_rng(seed).normal(0, 1, len(features))
 
 
+def warm_from_sample(df: DataFrame, features: tuple[str, ...], target: str, rows: int = 10_000) -> np.ndarray:
+    """Start for the full data: the logistic fit on a hashed sample."""
+    return irls(hashed_sample(df, rows), [features], target, ridge=1e-6)[0].weights
+
+
+def warm_from_parent(parent: CachedModel, features: tuple[str, ...]) -> np.ndarray:
+    """Start of a stepwise child: its parent's weights on the child's set."""
+    return parent.on(features)
+
+
+def warm_nearby(cache: "ModelCache", features: tuple[str, ...]) -> np.ndarray | None:
+    """Start from the cached model that shares most features (ties: the more recent)."""
+    best = max(enumerate(cache.models.values()), key=lambda p: (len(set(p[1].features) & set(features)) - 0.5 * len(set(p[1].features) ^ set(features)), p[0]), default=None)
+    return best[1].on(features) if best else None
+
+
 def hashed_sample(df: DataFrame, rows: int = 10_000) -> DataFrame:
     """About ``rows`` rows by their own hash; the sample that cached models are scored on."""
     n = df.count()

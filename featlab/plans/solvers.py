@@ -7,6 +7,7 @@ from dataclasses import dataclass, field
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute  # noqa: F401
 from pyspark import TaskContext
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -279,6 +280,52 @@ def sgd(df: DataFrame, features: tuple[str, ...], target: str, loss: Loss = logi
     return Fit(features, x, trace)
 
 
+def sparse_logistic(df: DataFrame, width: int, target: str, nonzero: str = "nonzero", steps: int = 30, ridge: float = 1e-3, start: np.ndarray | None = None) -> Fit:
+    """Logistic regression (target 0/1) on sparse rows by accelerated gradient passes; work follows the non-zeros.
+
+    The last weight is the intercept.  The step is the inverse of the curvature bound mean |row|^2 / 4 + ridge, halved
+    whenever the loss rises.
+    """
+    base = df.select(nonzero, F.col(target).cast("double").alias("_y")).dropna()
+    norm = base.agg(F.max(F.aggregate(nonzero, F.lit(1.0), lambda a, e: a + e["value"] * e["value"])).alias("m")).first()["m"] or 1.0
+    rate = 1.0 / (0.25 * norm + ridge)
+    x = np.zeros(width + 1) if start is None else np.asarray(start, "f8").copy()
+    look, momentum, trace, last = x.copy(), 1.0, [], np.inf
+
+    def one_pass(w: np.ndarray) -> tuple[np.ndarray, float, float]:
+        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+            g, loss, n = np.zeros(width + 1), 0.0, 0
+            for b in batches:
+                column, y = b.column(0), b.column(1).to_numpy(zero_copy_only=False)
+                flat = column.flatten()
+                at, value = np.asarray(flat.field("index"), "i8"), np.asarray(flat.field("value"), "f8")
+                rows = np.repeat(np.arange(len(y)), np.asarray(pa.compute.list_value_length(column)))
+                z = np.bincount(rows, value * w[at], len(y)) + w[-1]
+                miss = sigmoid(z) - y
+                g[:width] += np.bincount(at, value * miss[rows], width)
+                g[-1] += miss.sum()
+                loss += float((np.logaddexp(0, z) - y * z).sum())
+                n += len(y)
+            yield pa.RecordBatch.from_pylist([K._packed(0, TaskContext.get().partitionId(), np.concatenate([g, [loss, n]])[None, :])], pa.schema([("key", pa.int32()), ("part", pa.int32()), ("n_rows", pa.int32()), ("data", pa.binary())]))
+
+        parts = sorted(base.mapInArrow(run, K._SCHEMA).collect(), key=lambda r: r["part"])
+        total = np.sum([np.frombuffer(r["data"], "f8") for r in parts], axis=0)
+        n = max(total[-1], 1.0)
+        return total[:-2] / n + ridge * np.append(w[:-1], 0.0), total[-2] / n + 0.5 * ridge * float(w[:-1] @ w[:-1]), n
+
+    for i in range(steps):
+        slope, loss, n = one_pass(look)
+        if loss > last + 1e-12:
+            look, momentum, rate = x.copy(), 1.0, rate * 0.5
+            slope, loss, n = one_pass(look)
+        new = look - rate * slope
+        after = 0.5 * (1 + np.sqrt(1 + 4 * momentum**2))
+        look = new + (momentum - 1) / after * (new - x)
+        trace.append({"iteration": i + 1, "loss_before": loss * n, "residual": float(np.abs(new - x).max(initial=0.0))})
+        x, momentum, last = new, after, loss
+    return Fit((*[f"t_{i}" for i in range(width)], "one"), x, trace)
+
+
 def coordinate_descent(g: np.ndarray, chosen: list[int], target: int, lam: float, alpha: float = 1.0, start: np.ndarray | None = None, free: frozenset[int] = frozenset(), sweeps: int = 2000, tolerance: float = 1e-12) -> np.ndarray:
     """Elastic net on a Gram: half the residual sum / n + lam (alpha |x|_1 + (1 - alpha)/2 |x|^2); ``free`` columns are not penalized."""
     n = max(g[-1, -1], 1.0)

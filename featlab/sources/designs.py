@@ -187,6 +187,24 @@ def scale_grid(spark: SparkSession, sf_dir: str, rows: int, width: int, seed: in
     return df.withColumn("y", 2 * F.col("g_0") - F.col("g_3") + 0.5 * F.col("g_5") + 0.1 * (F.col("u") - 0.5)), names
 
 
+def sparse(df: DataFrame, features: list[str], out: str = "nonzero") -> DataFrame:
+    """Adds the non-zero features of a row as an array of (index, value); indices follow ``features``."""
+    entries = F.array(*[F.struct(F.lit(i).alias("index"), F.col(c).cast("double").alias("value")) for i, c in enumerate(features)])
+    return df.withColumn(out, F.filter(entries, lambda e: e["value"] != 0))
+
+
+def sparse_tokens(df: DataFrame, text: str, buckets: int, out: str = "nonzero") -> DataFrame:
+    """Hashed token counts of a text as sparse entries, without ever making the dense row."""
+    words = F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != "")
+    at = F.transform(words, lambda w: F.pmod(F.xxhash64(w), F.lit(buckets)).cast("int"))
+    df = df.withColumn("_at", F.sort_array(at)).withColumn("_start", F.array_distinct("_at"))
+    firsts = F.transform("_start", lambda b: F.array_position("_at", b))
+    df = df.withColumn("_first", firsts).withColumn("_next", F.concat(F.slice("_first", 2, F.greatest(F.size("_first"), F.lit(1))), F.array((F.size("_at") + 1).cast("bigint"))))
+    df = df.withColumn("_next", F.slice("_next", F.lit(1), F.size("_first")))
+    counts = F.zip_with(F.col("_first"), F.col("_next"), lambda a, b: (b - a).cast("double"))
+    return df.withColumn(out, F.zip_with("_start", counts, lambda i, v: F.struct(i.alias("index"), v.alias("value")))).drop("_at", "_start", "_first", "_next")
+
+
 def event_poly(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = read(spark, sf_dir, "events").select("event_id", "value", (F.col("value") * F.col("value")).alias("value2"), F.col("user_id").cast("double").alias("user"), F.get_json_object("props", "$.k").cast("double").alias("k"), F.hour("ts").cast("double").alias("hour"))
     return planted(with_row_hash(e, F.col("event_id")), {"value": 1.0, "value2": -0.5}, 1.0, "y")

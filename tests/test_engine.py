@@ -111,3 +111,37 @@ def test_queries_run(spark, sf, name):
 
 def test_squared_loss_column(spark):
     assert spark.range(1).select(squared.column(F.lit(3.0), F.lit(1.0))).first()[0] == 4.0
+
+
+def test_sparse_equals_dense(spark, line):
+    names = ["z_qty", "z_disc", "is_return"]
+    fit = solvers.sparse_logistic(D.sparse(line, names), 3, "y01", steps=60, ridge=1e-4)
+    best = solvers.irls(line, [(*names, "one")], "y01")[0].trace[-1]["loss_before"]
+    assert best <= fit.trace[-1]["loss_before"] <= best * 1.02
+    small = spark.createDataFrame([("a b a", 1), ("", 0)], "text string, y int")
+    counts = [sorted(e["value"] for e in r["nonzero"]) for r in D.sparse_tokens(small, "text", 1000).collect()]
+    assert counts == [[1.0, 2.0], []]
+
+
+def test_sources_and_sinks(spark, sf, tmp_path):
+    from featlab.operators import transform
+    from featlab.sources import tables
+
+    p = tables.read(spark, sf, "part").select("p_partkey", "p_size")
+    for fmt in ("csv", "json", "orc", "parquet"):
+        tables.write(p, str(tmp_path / fmt), fmt=fmt)
+        assert tables.read_any(spark, fmt, str(tmp_path / fmt), "p_partkey bigint, p_size int").count() == p.count()
+    tables.run_only(p)
+    assert transform.intersect(p, p).count() == p.count() and transform.minus(p, p).count() == 0
+    assert transform.unpivot(p, ["p_partkey"], ["p_size"]).count() == p.count()
+
+
+def test_warm_starts(line):
+    from featlab.plans.cache import CachedModel, ModelCache, warm_from_parent, warm_from_sample, warm_nearby
+
+    cache = ModelCache()
+    cache.put("a", ("one", "z_qty"), (0.0, 2.0))
+    cache.put("b", ("z_tax",), (1.0,))
+    assert warm_nearby(cache, ("one", "z_qty", "z_disc")).tolist() == [0.0, 2.0, 0.0]
+    assert warm_from_parent(CachedModel(("one", "z_qty"), (0.0, 2.0)), ("z_qty",)).tolist() == [2.0]
+    assert warm_from_sample(line, ("one", "z_qty"), "y01", 2000)[1] == pytest.approx(2.2, abs=0.4)
