@@ -28,20 +28,20 @@ def programs(spark: SparkSession, sf_dir: str, small: bool = True) -> dict[str,
     line, emb, ev, docs = D.line(spark, sf_dir).cache(), D.embeddings(spark, sf_dir).cache(), D.events(spark, sf_dir).cache(), D.documents(spark, sf_dir).cache()
     e = [f"e_{i}" for i in range(64)]
     ratios = ["letter_ratio", "digit_ratio", "punct_ratio", "upper_ratio", "newline_ratio", "log_chars", "distinct_ratio"]
-    l16 = D.LINE16[:12] if small else D.LINE16
+    l16, limit = (D.LINE16[:12], 6) if small else (D.LINE16, None)
     return {
         "kdd": [Block(docs, "quality", [Task(("one", f), r, name=f"{f}@{r.label}") for r in folds(5)]) for f in ratios[:6]],
-        "census": [Block(line, "y", drop_tasks(l16[i:])) for i in range(4)],
-        "music": [Block(emb, "y", drop_tasks(e[: 16 * (i + 1)])) for i in range(4)],
+        "census": [Block(line, "y", drop_tasks(l16[i:], limit=limit)) for i in range(4)],
+        "music": [Block(emb, "y", drop_tasks(e[: 16 * (i + 1)], limit=limit)) for i in range(4)],
         "fund": [Block(line, "y", [Task(("one", *s)) for s in subsets(D.LINE16, 15 if small else 14)])],
-        "house": [Block(ev, "y", [Task(("one", *s)) for s in subsets(D.EVENT10, 8 if small else 6)])],
+        "house": [Block(ev, "y", [Task(("one", *s)) for s in subsets(D.EVENT10, 9 if small else 6)])],
     }
 
 
 def end_to_end(spark: SparkSession, sf_dir: str, names: tuple[str, ...] | None = None) -> DataFrame:
     """Seconds of the direct program, the classical-view system and the full system per program, and the loss excess."""
-    rows = []
-    for name, blocks in programs(spark, sf_dir).items():
+    rows, every = [], programs(spark, sf_dir)
+    for name, blocks in every.items():
         if names and name not in names:
             continue
         for b in blocks:
@@ -51,9 +51,15 @@ def end_to_end(spark: SparkSession, sf_dir: str, names: tuple[str, ...] | None =
             rows.append((name, plan, "seconds", seconds, ""))
         excess = max(a["relative_excess"] for a in metrics.accuracy(blocks[0], found[0][:3]))
         rows.append((name, "full", "relative_excess", excess, "first block"))
+    release(every)
     return metrics.frame(spark, rows)
 
 
+def release(blocks: dict[str, list[Block]]) -> None:
+    for b in (b for bs in blocks.values() for b in bs):
+        b.data.unpersist()
+
+
 def error_sweep(spark: SparkSession, sf_dir: str, eps: tuple[float, ...] = (0.001, 0.01, 0.1, 0.5)) -> DataFrame:
     """Coreset rows over data rows at the published sizes, and what the planner chooses."""
     rows = []
@@ -151,11 +157,12 @@ def warm_starts(spark: SparkSession, sf_dir: str, solver: str = "admm", repeats:
 
 def plan_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Greedy merging against the best grouping, per program, by estimate."""
-    out = []
-    for name, blocks in programs(spark, sf_dir).items():
+    out, every = [], programs(spark, sf_dir)
+    for name, blocks in every.items():
         greedy = multiblock.plan_price(multiblock.merge(blocks))
         best, _ = multiblock.brute(blocks)
         out.append(("plan_quality", name, "greedy_over_best", greedy / best, ""))
+    release(every)
     return metrics.frame(spark, out)
 
 
