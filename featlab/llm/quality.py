@@ -104,7 +104,10 @@ def document_rules(docs: DataFrame, keep: list[str], rules: HostRules = HostRule
     )
     df = _with_covered(_with_window_hashes(df, rules.window), rules.window)
     failed = (F.col("n_words") < rules.min_words) | (F.col("n_repeat_words") * 100 > F.col("n_words") * rules.max_repeat_pct)
-    return df.select(*keep, *METRICS, failed.alias("base_failed"))
+    # Through a generator: else a later filter on the verdict would be pushed below these projections, where every
+    # reference to an array would repeat its whole computation.
+    df = df.select(*keep, F.inline(F.array(F.struct(*METRICS, failed.alias("base_failed")))))
+    return df.select(*keep, *METRICS, "base_failed")
 
 
 def host_rates(judged: DataFrame, host: str) -> DataFrame:
