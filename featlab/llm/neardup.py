@@ -270,7 +270,8 @@ def join_near(docs: DataFrame, id_col: str = "doc_id", text: str = "text", trees
     placed = staged(member.join(blocks, "root").join(texts, "digest"), "placed")
     # The text of one row per digest; ids and digests together name it even where ids repeat.
     bodies = docs.select(F.col(id_col).alias("_id"), F.unhex(F.md5(text)).alias("_digest"), F.col(text).alias("_text"))
-    bodies = placed.join(bodies, (F.col("first").eqNullSafe(F.col("_id"))) & (F.col("digest") == F.col("_digest")))
+    # By shuffle at every size: the members grow with the corpus.
+    bodies = placed.join(bodies.hint("merge"), (F.col("first").eqNullSafe(F.col("_id"))) & (F.col("digest") == F.col("_digest")))
     block = F.pmod(F.xxhash64("digest"), F.col("blocks")).cast("int")
     lone = F.col("blocks") == 1
     bodies = bodies.withColumn("_b", block)
