@@ -157,7 +157,8 @@ def components(edges: DataFrame, a: str, b: str, out: str = "root", every: int =
         told = state.join(near.withColumnRenamed("x", "node"), "node").select("node", F.col(out).alias("old"), F.least(out, "near").alias("new"))
         told = staged(told, "told")
         offers = told.select("node", "new").union(told.where("new < old").select(F.col("old").alias("node"), "new"))
-        best = offers.groupBy("node").agg(F.min("new").alias("new"))
+        # Staged, so that the join below reads plain tables on both sides and hot roots can be split at run time.
+        best = staged(offers.groupBy("node").agg(F.min("new").alias("new")), "best")
         hop = best.select(F.col("node").alias("new"), F.col("new").alias("jump"))
         after = best.join(hop, "new", "left").select("node", F.least("new", F.coalesce("jump", "new")).alias(out))
         after = staged(after, "roots")
