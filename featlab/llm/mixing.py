@@ -5,8 +5,8 @@
    and a source that would pass ``max_repeats`` times its size stops there, the excess being shared again (the closed
    form of that water filling, by one sort of the sources).
 3. Seats: the total is cut into blocks of equal length; sources get whole numbers of blocks by highest quotients
-   target / (2 s + 1).  Each source's blocks are then shared over its shards (seeded hash of the document) by the
-   same rule, with the shard's words as votes, which gives integer quotas per shard.
+   target / (2 s + 1).  Each source's blocks are then shared over its shards (seeded hash of the document; as
+   many as its own words fill) by the same rule, with the shard's words as votes, which gives integer quotas per shard.
 4. Selection: a shard lays its documents out in seeded order and cuts that stream into blocks.  A quota of q over n
    blocks takes every block q div n times and q mod n of them once more, chosen by systematic sampling from a seeded
    start.  Both the rank of a block among the chosen and the words before a position are closed forms, so no block is
@@ -105,10 +105,12 @@ def _taken_before(x: Column) -> Column:
 
 
 def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "source", text: str = "text", max_repeats: int = 3,
-             block_words: int = 256, shard_docs: int = 512, max_shards: int = 65_536, weights: tuple[int, ...] = WEIGHTS) -> DataFrame:
+             block_words: int = 256, shard_docs: int = 512, max_shards: int = 65_536, shard_blocks: int = 32, weights: tuple[int, ...] = WEIGHTS) -> DataFrame:
     """``keep`` columns with ``size, source_size, target, taken`` and the pieces of the shard's plan that :func:`mix` needs.
 
     ``shard_docs`` is the usual number of documents of a shard until ``max_shards`` is reached, after which shards grow.
+    A source has only as many shards as leave each ``shard_blocks`` blocks of its own words, so that a seat delivers about
+    one block whatever the corpus around a source; texts without words take no part and are spread over all shards.
     """
     id_col = keep[0]
     columns = list(dict.fromkeys([*keep, source]))
@@ -121,10 +123,17 @@ def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "sou
     length = max(1, min(block_words, int((low["t"] or 1) // 100)))
     total = (2 * (low["s"] or 0) + length) // (2 * length)
     seats = sainte_lague(targets.withColumn("_seats", F.lit(total).cast("long")), [], [source], "target", "_seats", "_source_quota")
+    own = F.floor(F.col("source_size") / (shard_blocks * length))
+    seats = seats.withColumn("_shards", F.greatest(F.lit(1).cast("long"), F.least(F.lit(shards).cast("long"), own)))
     seats = staged(seats.drop("_seats"), "seats").withColumnRenamed(source, "_source")
+    several = seats.where(F.col("_shards") > 1).select(F.col("_source").alias("_several"), "_shards")
+    several = F.broadcast(several) if several.count() <= 100_000 else several
+    seats = seats.drop("_shards")
 
     def shard(df: DataFrame) -> DataFrame:
-        return df.withColumn("_shard", (seeded(seed, F.col(id_col)) % shards).cast("int")).withColumn("_order", seeded(seed + 1, F.col(id_col)))
+        df = df.join(several, F.col(source).eqNullSafe(F.col("_several")), "left")
+        among = F.when(F.col("size") > 0, F.coalesce("_shards", F.lit(1).cast("long"))).otherwise(shards)
+        return df.withColumn("_shard", (seeded(seed, F.col(id_col)) % among).cast("int")).withColumn("_order", seeded(seed + 1, F.col(id_col))).drop("_several", "_shards")
 
     shard_words = shard(sizes).groupBy(source, "_shard").agg(F.sum("size").alias("_words"))
     shard_words = shard_words.join(F.broadcast(seats) if seats.count() <= 100_000 else seats, F.col(source).eqNullSafe(F.col("_source"))).drop("_source")

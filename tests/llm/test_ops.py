@@ -89,6 +89,17 @@ def test_mixed_texts_hold_the_words_taken(docs, odd):
         assert got == {k: v for k, v in plan.items() if v}
 
 
+def test_small_sources_hit_targets_among_many_shards(spark):
+    rng = np.random.default_rng(3)
+    rows = [(i, "w " * int(n), "big") for i, n in enumerate(rng.integers(200, 400, 3000))] + [(10_000 + i, "w " * int(n), "small") for i, n in enumerate(rng.integers(20, 60, 1500))]
+    rows += [(20_000 + i, None, "small") for i in range(200)]
+    df = spark.createDataFrame(rows, SCHEMA)
+    plan = mixing.plan_mix(df, ["doc_id", "source"], shard_docs=2).toPandas()  # 2,350 shards, were they one number for all
+    per = plan.groupby(["source", "target"]).taken.sum().reset_index()
+    assert len(per) == 2 and (abs(per.taken - per.target) <= 0.03 * per.target).all()
+    assert len(plan) == len(rows) and (plan.taken <= 3 * plan["size"]).all()
+
+
 def test_sainte_lague_equals_highest_quotients(spark):
     rng = np.random.default_rng(0)
     for seats in (0, 1, 7, 100, 1003):
