@@ -4,9 +4,9 @@
 2. Targets: sources, ordered by code point (null last), weigh 5, 2, 1, 5, 2, 1, ...; they share the total by weight,
    and a source that would pass ``max_repeats`` times its size stops there, the excess being shared again (the closed
    form of that water filling, by one sort of the sources).
-3. Seats: the total is cut into blocks of equal length; sources get whole numbers of blocks by highest quotients
-   target / (2 s + 1).  Each source's blocks are then shared over its shards (seeded hash of the document; as
-   many as its own words fill) by the same rule, with the shard's words as votes, which gives integer quotas per shard.
+3. Seats: words are cut into blocks of a fixed length, or of a hundredth of the target for a source too small for
+   that; the sources of one length get whole numbers of blocks by highest quotients target / (2 s + 1).  Each source's blocks are then shared over its shards (seeded hash of the document; as
+   many as its own words fill) by the same rule, with the shard's blocks as votes, which gives integer quotas per shard.
 4. Selection: a shard lays its documents out in seeded order and cuts that stream into blocks.  A quota of q over n
    blocks takes every block q div n times and q mod n of them once more, chosen by systematic sampling from a seeded
    start.  Both the rank of a block among the chosen and the words before a position are closed forms, so no block is
@@ -105,12 +105,13 @@ def _taken_before(x: Column) -> Column:
 
 
 def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "source", text: str = "text", max_repeats: int = 3,
-             block_words: int = 256, shard_docs: int = 512, max_shards: int = 65_536, shard_blocks: int = 32, weights: tuple[int, ...] = WEIGHTS) -> DataFrame:
+             block_words: int = 256, shard_docs: int = 512, max_shards: int = 65_536, shard_blocks: int = 32, common_block: bool = False, weights: tuple[int, ...] = WEIGHTS) -> DataFrame:
     """``keep`` columns with ``size, source_size, target, taken`` and the pieces of the shard's plan that :func:`mix` needs.
 
     ``shard_docs`` is the usual number of documents of a shard until ``max_shards`` is reached, after which shards grow.
     A source has only as many shards as leave each ``shard_blocks`` blocks of its own words, so that a seat delivers about
     one block whatever the corpus around a source; texts without words take no part and are spread over all shards.
+    ``common_block`` cuts all sources by the length that suits the smallest one, as the SQL of ``op4`` does.
     """
     id_col = keep[0]
     columns = list(dict.fromkeys([*keep, source]))
@@ -119,11 +120,17 @@ def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "sou
     n_docs = sizes.count()
     shards = max(1, min(max_shards, -(-n_docs // shard_docs)))
     targets = staged(source_targets(sizes, source, weights=weights, max_repeats=max_repeats), "targets")
-    low = targets.where(F.col("target") > 0).agg(F.min("target").alias("t"), F.sum("source_size").alias("s")).first()
-    length = max(1, min(block_words, int((low["t"] or 1) // 100)))
-    total = (2 * (low["s"] or 0) + length) // (2 * length)
-    seats = sainte_lague(targets.withColumn("_seats", F.lit(total).cast("long")), [], [source], "target", "_seats", "_source_quota")
-    own = F.floor(F.col("source_size") / (shard_blocks * length))
+    if common_block:
+        low = targets.where(F.col("target") > 0).agg(F.min("target").alias("t"), F.sum("source_size").alias("s")).first()
+        length = max(1, min(block_words, int((low["t"] or 1) // 100)))
+        total = (2 * (low["s"] or 0) + length) // (2 * length)
+        targets = targets.withColumn("_len", F.lit(length).cast("long")).withColumn("_seats", F.lit(total).cast("long"))
+    else:
+        targets = targets.withColumn("_len", F.greatest(F.lit(1), F.least(F.lit(block_words), F.floor(F.col("target") / 100))).cast("long"))
+        wanted = F.sum("target").over(W.partitionBy("_len"))
+        targets = targets.withColumn("_seats", F.coalesce(F.floor(wanted / F.col("_len") + 0.5), F.lit(0)).cast("long"))
+    seats = sainte_lague(targets, ["_len"], [source], "target", "_seats", "_source_quota")
+    own = F.floor(F.col("source_size") / (shard_blocks * F.col("_len")))
     seats = seats.withColumn("_shards", F.greatest(F.lit(1).cast("long"), F.least(F.lit(shards).cast("long"), own)))
     seats = staged(seats.drop("_seats"), "seats").withColumnRenamed(source, "_source")
     several = seats.where(F.col("_shards") > 1).select(F.col("_source").alias("_several"), "_shards")
@@ -137,8 +144,15 @@ def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "sou
 
     shard_words = shard(sizes).groupBy(source, "_shard").agg(F.sum("size").alias("_words"))
     shard_words = shard_words.join(F.broadcast(seats) if seats.count() <= 100_000 else seats, F.col(source).eqNullSafe(F.col("_source"))).drop("_source")
-    quotas = sainte_lague(shard_words, [source], ["_shard"], "_words", "_source_quota", "_quota")
-    n = F.greatest(F.lit(1).cast("long"), F.floor(F.col("_words") / length))
+    n = F.greatest(F.lit(1).cast("long"), F.floor(F.col("_words") / F.col("_len")))
+    votes = "_words"
+    if not common_block:  # blocks hold a little more than their length: the seats of a source follow what its blocks really hold
+        shard_words = shard_words.withColumn("_votes", F.when(F.col("_words") > 0, n).otherwise(0).cast("long"))
+        held = F.sum("_votes").over(W.partitionBy(source)) / F.col("source_size")
+        real = F.floor(F.col("_source_quota") * F.col("_len") * held + 0.5).cast("long")
+        shard_words = shard_words.withColumn("_source_quota", F.coalesce(F.when(F.col("source_size") > 0, real), F.lit(0).cast("long")))
+        votes = "_votes"
+    quotas = sainte_lague(shard_words, [source], ["_shard"], votes, "_source_quota", "_quota")
     quotas = quotas.withColumn("_n", n).withColumn("_quota", F.least(F.col("_quota"), n * max_repeats))
     quotas = quotas.withColumn("_start", seeded(seed + 2, F.col(source), F.col("_shard")) % F.col("_n"))
     quotas = staged(quotas.withColumnRenamed(source, "_source").withColumnRenamed("_shard", "_in"), "quotas")
@@ -148,7 +162,7 @@ def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "sou
     stream = W.partitionBy(source, "_shard").orderBy("_order", id_col, "size", *sorted(wide))
     placed = placed.withColumn("_end", F.sum("size").over(stream.rowsBetween(W.unboundedPreceding, 0)))
     df = placed.join(quotas, F.col(source).eqNullSafe(F.col("_source")) & (F.col("_shard") == F.col("_in")))  # one row a shard and source
-    df = df.withColumn("_len", F.lit(length).cast("long")).withColumn("_first", F.col("_end") - F.col("size"))
+    df = df.withColumn("_first", F.col("_end") - F.col("size"))
     df = df.withColumn("_all", F.floor(F.col("_quota") / F.col("_n"))).withColumn("_rest", F.col("_quota") % F.col("_n"))
     taken = F.col("_all") * F.col("size") + _taken_before(F.col("_end")) - _taken_before(F.col("_first"))
     return df.select(*keep, "size", "source_size", "target", F.when(F.col("size") > 0, taken).otherwise(0).cast("long").alias("taken"),

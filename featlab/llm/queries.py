@@ -31,7 +31,7 @@ def op3_host_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op4_source_mix(spark: SparkSession, sf_dir: str) -> DataFrame:
-    plan = mixing.plan_mix(table(spark, sf_dir, "documents"), ["doc_id"])
+    plan = mixing.plan_mix(table(spark, sf_dir, "documents"), ["doc_id"], common_block=True)  # as its SQL says
     return plan.select("doc_id", "size", "source_size", "target", "taken")
 
 

@@ -100,6 +100,16 @@ def test_small_sources_hit_targets_among_many_shards(spark):
     assert len(plan) == len(rows) and (plan.taken <= 3 * plan["size"]).all()
 
 
+def test_a_tiny_source_leaves_the_blocks_of_others_alone(spark):
+    rows = [(i, " ".join(f"w{j}" for j in range(300)), "ab"[i % 2]) for i in range(1000)]
+    for tiny in ([], [(5000, "only five words are here", "z"), (5001, None, "y")]):
+        df = spark.createDataFrame(rows + tiny, SCHEMA)
+        lengths = {r["source"]: r["_len"] for r in mixing.plan_mix(df, ["doc_id", "source"]).select("source", "_len").distinct().collect()}
+        assert lengths["a"] == lengths["b"] == 256 and lengths.get("z", 1) == 1
+        pieces = [[int(w[1:]) for w in r["text"].split()] for r in mixing.mix(df).where("doc_id < 5000").collect()]
+        assert {len(p) for p in pieces} - {300} and all(sum(b - a != 1 for a, b in zip(p, p[1:])) <= 1 for p in pieces)
+
+
 def test_sainte_lague_equals_highest_quotients(spark):
     rng = np.random.default_rng(0)
     for seats in (0, 1, 7, 100, 1003):
