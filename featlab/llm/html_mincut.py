@@ -5,9 +5,12 @@ cost for each label; the costs become capacities from the source (content) and t
 edges join blocks that follow each other and blocks under one parent element.  The minimum cut, found by maximum flow
 (Dinic), labels the blocks: the source side is content.
 
-What is never text of an article (scripts, styles, forms and their controls, templates, the head) is not turned into
-blocks at all; blocks under a navigation, footer or aside element, or under an element named as an advert, notice,
-comment list, menu or the like, have their boilerplate cost raised far beyond what neighbours can outweigh.
+What is never text of an article (scripts, styles, form controls, templates, the head) is not turned into blocks at all.
+Blocks under a navigation, footer or aside element have their boilerplate cost raised far beyond what neighbours can
+outweigh.  A form, or a name of an advert, notice, comment list, menu or the like, is one finite feature of the
+classifier, which a main or article element inside it, long text and few links can outweigh.  Modifiers (``has-sidebar``)
+name nothing, and an element that holds the main or article element or most of the page's text is a wrapper, whose name
+or kind says nothing about its text.
 
 Defined results: null or blank html gives the empty text; unclosed and stray tags are tolerated as browsers do; a page
 without any content block gives the empty text; repeated rows are alike; empty input gives empty output.
@@ -25,7 +28,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 
 # Roles of elements.
-UNREAD = frozenset("script style noscript template svg math head title select option datalist textarea button iframe object canvas audio video map form label input fieldset dialog".split())
+UNREAD = frozenset("script style noscript template svg math head title select option datalist textarea button iframe object canvas audio video map input dialog".split())
 RAW = frozenset("script style textarea title noscript iframe template".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 BLOCK = frozenset(
@@ -34,6 +37,7 @@ BLOCK = frozenset(
 )
 MAIN = frozenset(["article", "main"])
 OUTSIDE = frozenset(["nav", "footer", "aside", "menu"])
+FORM = frozenset(["form", "fieldset", "label"])
 HEADINGS = frozenset(["h1", "h2", "h3", "h4", "h5", "h6"])
 #: Elements that a new one of the same kind closes, and the elements that keep it open.
 CLOSES = {"p": ("p", BLOCK - {"p", "br", "hr"}), "li": ("li", frozenset(["ul", "ol", "menu"])), "td": ("td", frozenset(["tr", "table"])), "th": ("th", frozenset(["tr", "table"])),
@@ -45,6 +49,8 @@ FOREIGN = frozenset(
     "footer foot footnav header masthead topbar toolbar cookie cookies consent gdpr notice notification alert popup modal overlay newsletter subscribe subscription signup login "
     "share sharing social follow tags tagcloud search form copyright legal disclaimer skip hidden complementary contentinfo".split()
 )
+#: Words that make the next word of a name tell what a page or layout has, not what an element is.
+MODIFIERS = frozenset("has have no not with without is hide show".split())
 NATIVE = frozenset("article content main post entry story body text".split())
 TAG = re.compile(r"<(?:!--.*?(?:-->|\Z)|!\[CDATA\[.*?(?:\]\]>|\Z)|[!?][^>]*>|(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>)", re.S)
 NAMES = re.compile(r"""\b(class|id|role|hidden|aria-hidden|style)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.I)
@@ -53,10 +59,10 @@ CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
 
 
 class Block:
-    __slots__ = ("text", "linked", "parent", "main", "outside", "foreign", "heading", "paragraph", "header")
+    __slots__ = ("text", "linked", "parent", "main", "outside", "foreign", "heading", "paragraph", "header", "marks")
 
-    def __init__(self, text: str, linked: int, parent: int, flags: tuple[bool, ...]):
-        self.text, self.linked, self.parent = text, linked, parent
+    def __init__(self, text: str, linked: int, parent: int, flags: tuple[bool, ...], marks: tuple[int, ...] = ()):
+        self.text, self.linked, self.parent, self.marks = text, linked, parent, marks
         self.main, self.outside, self.foreign, self.heading, self.paragraph, self.header = flags
 
 
@@ -68,15 +74,35 @@ def _named(attributes: str) -> tuple[bool, bool]:
         if kind == "hidden" or (kind == "aria-hidden" and value == "true") or (kind == "style" and "display:none" in value.replace(" ", "").lower()):
             hidden = True
         elif kind in ("class", "id", "role"):
-            parts = PARTS.findall(CAMEL.sub(" ", value).lower())
-            foreign = foreign or (any(p in FOREIGN for p in parts) and not (kind == "class" and parts and parts[0] in NATIVE and parts[-1] not in FOREIGN))
+            for token in value.split():
+                parts = PARTS.findall(CAMEL.sub(" ", token).lower())
+                told = [p for p, before in zip(parts, ["", *parts]) if p in FOREIGN and before not in MODIFIERS]
+                foreign = foreign or bool(told) and not (kind == "class" and not MODIFIERS.isdisjoint(parts)) and not (kind == "class" and parts[0] in NATIVE and parts[-1] not in FOREIGN)
     return foreign, hidden
 
 
-def blocks_of(page: str) -> list[Block]:
-    """Text blocks in page order, with what encloses them."""
+def _unwrapped(blocks: list[Block], mains: list[list]) -> None:
+    """Keeps as foreign only what is under a marked element that is not a wrapper of the page.
+
+    ``mains`` has size of text, name, mark and enclosing elements of each main or article element; where no main element
+    has text, the longest article without a mark is the page's own (others may be comments or teasers).
+    """
+    own = [m for m in mains if m[1] == "main" and m[0]] or sorted((m for m in mains if m[1] == "article" and m[0] and not m[2]), key=lambda m: -m[0])[:1]
+    holds_main = {number for m in own for number in m[3]}
+    size: dict[int, int] = {}
+    for b in blocks:
+        for m in b.marks:
+            size[m] = size.get(m, 0) + len(b.text)
+    total = sum(len(b.text) for b in blocks)
+    for b in blocks:
+        b.foreign = any(m not in holds_main and 2 * size[m] <= total for m in b.marks)
+
+
+def blocks_of(page: str, unread_names: frozenset[str] = UNREAD, unread_hidden: bool = True) -> list[Block]:
+    """Text blocks in page order, with what encloses them; text in elements of ``unread_names`` is left out."""
     out: list[Block] = []
     stack: list[tuple[str, bool, bool]] = []  # name, foreign, unread
+    mains: dict[int, list] = {}
     numbers, serial = [0], 0
     text: list[str] = []
     linked = 0
@@ -90,7 +116,11 @@ def blocks_of(page: str) -> list[Block]:
                 names = [n for n, _, _ in stack[-4:]]
                 top = stack[-1][0] if stack else ""
                 flags = (main > 0, outside > 0, foreign > 0, any(n in HEADINGS for n in names), top == "p" or "p" in names, header > 0)
-                out.append(Block(whole, linked, numbers[-1], flags))
+                marks = tuple(n for n, x in zip(numbers[1:], stack, strict=True) if x[1]) if foreign else ()
+                out.append(Block(whole, linked, numbers[-1], flags, marks))
+                for number in numbers if main else ():
+                    if number in mains:
+                        mains[number][0] += len(whole)
             text.clear()
         linked = 0
 
@@ -122,14 +152,14 @@ def blocks_of(page: str) -> list[Block]:
         if not name:
             continue
         if found[1]:
-            if name in BLOCK or name in UNREAD:
+            if name in BLOCK or name in UNREAD or name in unread_names:
                 close_block()
             for depth in range(len(stack) - 1, -1, -1):
                 if stack[depth][0] == name:
                     leave(depth)
                     break
             continue
-        if name in BLOCK or name in UNREAD:
+        if name in BLOCK or name in UNREAD or name in unread_names:
             close_block()
         if name in VOID:
             continue
@@ -143,12 +173,13 @@ def blocks_of(page: str) -> list[Block]:
         if found[3].endswith("/") and name not in BLOCK:
             continue
         was_foreign, hidden = _named(found[3]) if found[3] else (False, False)
-        if name in ("html", "body"):
-            was_foreign = False
-        was_unread = name in UNREAD or hidden
+        was_foreign = (was_foreign or name in FORM) and name not in ("html", "body")
+        was_unread = name in unread_names or (hidden and unread_hidden)
         stack.append((name, was_foreign, was_unread))
         serial += 1
         numbers.append(serial)
+        if name in MAIN:
+            mains[serial] = [0, name, was_foreign, tuple(numbers)]
         foreign += was_foreign
         unread += was_unread
         links += name == "a"
@@ -159,6 +190,7 @@ def blocks_of(page: str) -> list[Block]:
             end = re.compile(f"</{name}\\s*>", re.I).search(page, at)
             at = end.start() if end else length
     close_block()
+    _unwrapped(out, list(mains.values()))
     return out
 
 
@@ -171,8 +203,10 @@ def costs(block: Block, any_main: bool, n_headers: int = 0) -> tuple[float, floa
     score += 0.5 * (block.text[-1:] in ".!?…")
     if "©" in block.text[:40] or "all rights reserved" in block.text.lower():
         score -= 3.0
-    if block.outside or block.foreign or (block.header and not block.heading):
+    if block.outside or (block.header and not block.heading):
         score -= 60.0
+    if block.foreign:
+        score -= 10.0
     score = max(-80.0, min(80.0, score))
     return math.log1p(math.exp(score)), math.log1p(math.exp(-score))
 

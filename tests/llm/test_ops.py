@@ -291,6 +291,18 @@ def test_boilerplate_goes():
     assert html_mincut.main_text(None) == html_mincut.main_text("") == html_mincut.main_text("<p>") == ""
 
 
+def test_names_of_wrappers_do_not_empty_a_page():
+    body = "<article><h1>Head</h1><p>The text of the page goes on here for many words.</p></article><div class=ad>Buy now cheap goods for all of you.</div>"
+    body += "<section id=comments><article class=comment><p>A reader says this was good to read.</p></article><article><p>Me too.</p></article></section>"
+    for wrapper in ('<div class="layout has-sidebar">', '<div id="page" class="site no-sidebar">', '<div class="page-with-header">', '<div class="more">', "<form>"):
+        for page in (body, body[: body.index("<section")].replace("article", "div")):
+            assert html_mincut.main_text(wrapper + page) == "Head The text of the page goes on here for many words."
+    assert html_mincut.main_text('<article class="post has-comments"><p>All of the text is in here.</p></article>') == "All of the text is in here."
+    assert html_mincut.main_text("<form><p>A page in one form, with its own words.</p></form>") == "A page in one form, with its own words."
+    named = html_mincut.Block("words " * 2000 + "end.", 0, 0, (True, False, True, False, True, False))
+    assert html_mincut.label([named]) == [True]  # a name is outweighed by a main element and long text
+
+
 def test_cut_is_minimal():
     rng = np.random.default_rng(5)
     for _ in range(20):
