@@ -29,6 +29,8 @@ from pyspark.sql import DataFrame
 
 # Roles of elements.
 UNREAD = frozenset("script style noscript template svg math head title select option datalist textarea button iframe object canvas audio video map input dialog".split())
+#: What no browser renders as text of the page.
+UNRENDERED = frozenset("script style template head title datalist iframe object canvas audio video".split())
 RAW = frozenset("script style textarea title noscript iframe template".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 BLOCK = frozenset(
@@ -66,19 +68,21 @@ class Block:
         self.main, self.outside, self.foreign, self.heading, self.paragraph, self.header = flags
 
 
-def _named(attributes: str) -> tuple[bool, bool]:
-    """Whether the names of an element mark it as foreign to the article, and whether it is hidden."""
-    foreign = hidden = False
+def _named(attributes: str) -> tuple[bool, bool, bool]:
+    """Whether the names of an element mark it as foreign to the article, whether it is hidden, and whether only from readers aloud."""
+    foreign = hidden = silent = False
     for kind, a, b, c in NAMES.findall(attributes):
         kind, value = kind.lower(), a or b or c
-        if kind == "hidden" or (kind == "aria-hidden" and value == "true") or (kind == "style" and "display:none" in value.replace(" ", "").lower()):
+        if kind == "aria-hidden":
+            silent = silent or value == "true"
+        elif kind == "hidden" or (kind == "style" and "display:none" in value.replace(" ", "").lower()):
             hidden = True
         elif kind in ("class", "id", "role"):
             for token in value.split():
                 parts = PARTS.findall(CAMEL.sub(" ", token).lower())
                 told = [p for p, before in zip(parts, ["", *parts]) if p in FOREIGN and before not in MODIFIERS]
                 foreign = foreign or bool(told) and not (kind == "class" and not MODIFIERS.isdisjoint(parts)) and not (kind == "class" and parts[0] in NATIVE and parts[-1] not in FOREIGN)
-    return foreign, hidden
+    return foreign, hidden, silent
 
 
 def _unwrapped(blocks: list[Block], mains: list[list]) -> None:
@@ -98,8 +102,8 @@ def _unwrapped(blocks: list[Block], mains: list[list]) -> None:
         b.foreign = any(m not in holds_main and 2 * size[m] <= total for m in b.marks)
 
 
-def blocks_of(page: str, unread_names: frozenset[str] = UNREAD, unread_hidden: bool = True) -> list[Block]:
-    """Text blocks in page order, with what encloses them; text in elements of ``unread_names`` is left out."""
+def blocks_of(page: str, unread_names: frozenset[str] = UNREAD, unread_silent: bool = True) -> list[Block]:
+    """Text blocks in page order, with what encloses them; text in hidden elements and those of ``unread_names`` is left out."""
     out: list[Block] = []
     stack: list[tuple[str, bool, bool]] = []  # name, foreign, unread
     mains: dict[int, list] = {}
@@ -172,9 +176,9 @@ def blocks_of(page: str, unread_names: frozenset[str] = UNREAD, unread_hidden: b
                     break
         if found[3].endswith("/") and name not in BLOCK:
             continue
-        was_foreign, hidden = _named(found[3]) if found[3] else (False, False)
+        was_foreign, hidden, silent = _named(found[3]) if found[3] else (False, False, False)
         was_foreign = (was_foreign or name in FORM) and name not in ("html", "body")
-        was_unread = name in unread_names or (hidden and unread_hidden)
+        was_unread = name in unread_names or hidden or (silent and unread_silent)
         stack.append((name, was_foreign, was_unread))
         serial += 1
         numbers.append(serial)
@@ -186,9 +190,12 @@ def blocks_of(page: str, unread_names: frozenset[str] = UNREAD, unread_hidden: b
         main += name in MAIN
         outside += name in OUTSIDE
         header += name == "header"
-        if name in RAW:  # their content is not markup
+        if name in RAW and (name != "noscript" or was_unread):  # their content is not markup
             end = re.compile(f"</{name}\\s*>", re.I).search(page, at)
-            at = end.start() if end else length
+            stop = end.start() if end else length
+            if not unread:
+                text.append(page[at:stop])
+            at = stop
     close_block()
     _unwrapped(out, list(mains.values()))
     return out

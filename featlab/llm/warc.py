@@ -2,7 +2,8 @@
 
 Both derivatives name their response (``WARC-Refers-To``, its target URI and date), carry its HTTP headers and payload
 digest, and have digests and a record id of their own that depend only on their content, so reruns give equal records.
-One Arrow pass; nothing is shuffled.
+The conversion is all text that a browser may show, forms, controls and noscript included; hidden elements, scripts, styles,
+templates, the head and fallbacks of embedded media are left out.  One Arrow pass; nothing is shuffled.
 
 Defined results: null or blank html is a response with an empty payload, whose conversion is empty; null urls become the
 empty target; repeated rows give equal records (the response's id also covers its row id); empty input gives empty output.
@@ -22,7 +23,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .html_mincut import blocks_of
+from .html_mincut import UNRENDERED, blocks_of
 
 TITLE = re.compile(r"<title[^>]*>(.*?)</title", re.I | re.S)
 LANG = re.compile(r"<html[^>]*\blang\s*=\s*[\"']?([A-Za-z-]+)", re.I)
@@ -88,7 +89,7 @@ def derivatives(source: DataFrame, id_col: str = "page_id", links: bool = True)
                             continue
                         fields.append(("outlink", "".join(target.split()) + " L a/@href"))
                 meta = "".join(f"{k}: {v}{END}" for k, v in fields)
-                text = "\n".join(b.text for b in blocks_of(payload))
+                text = "\n".join(b.text for b in blocks_of(payload, UNRENDERED, unread_silent=False))
                 for record_kind, mime, block, more in (
                     ("metadata", "application/warc-fields", meta, []),
                     ("conversion", "text/plain; charset=utf-8", text, [("WARC-Source-Payload-Digest", payload_digest)]),

@@ -338,6 +338,14 @@ def test_derivatives_link_and_round_trip(spark, sf, tmp_path):
     assert sorted(b for _, b in found) == sorted(r["content"] for r in rows) and all(h["WARC-Refers-To"].startswith("<urn:uuid:") for h, _ in found)
 
 
+def test_conversion_keeps_text_of_forms(spark):
+    page = """<head><title>T</title></head><body><form><p>Visible &amp; kept</p><label>Name</label><select><option>one<option>two</select><textarea>a &lt;b></textarea><button>Send</button>
+    <dialog open>Dialog</dialog><noscript><p>No script</p></noscript><p aria-hidden=true>seen</p><p hidden>gone</p><script>gone()</script><template>gone</template></form>"""
+    df = spark.createDataFrame([(1, "http://a", page)], "page_id bigint, url string, html string")
+    text = next(r["content"] for r in warc.derivatives(warc.responses(df)).collect() if r["kind"] == "conversion")
+    assert text.split("\n") == ["Visible & kept", "Name", "one", "two", "a <b>", "Send", "Dialog", "No script", "seen"]
+
+
 # ---- tool calls
 
 
