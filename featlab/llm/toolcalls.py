@@ -11,8 +11,8 @@ conversation is ever gathered into one task.
 
 Defined results: a repeated id keeps the first call (smallest turn, then name, then arguments) and first result, and
 counts all; a missing result gives null content and status ``no_result``; a result without a call has status ``no_call``;
-arguments that are not JSON, not an object or against the schema are reported in ``errors`` and kept as text; null ids
-are calls and results that can't be linked; empty input gives empty output.
+arguments that are not JSON, not an object or against the schema are reported in ``errors`` and kept as text; calls and
+results with a null id or conversation can't be linked, and each is a row of its own; empty input gives empty output.
 """
 
 from __future__ import annotations
@@ -127,10 +127,12 @@ def levels(calls: DataFrame) -> DataFrame:
 def link(calls: DataFrame, results: DataFrame, schemas: dict[str, dict]) -> DataFrame:
     """``conv_id, call_id, turn, level, name, status, n_calls, n_results, errors, json``."""
     call = F.struct("turn", "name", "arguments", "after")
-    unnamed = calls.where("call_id is null").select("conv_id", "call_id", "turn", "name", "arguments", "after", F.lit(1).cast("long").alias("n_calls"))
-    first = calls.where("call_id is not null").groupBy("conv_id", "call_id").agg(F.min(call).alias("c"), F.count("*").alias("n_calls"))
+    unnamed = calls.where("conv_id is null or call_id is null").select("conv_id", "call_id", "turn", "name", "arguments", "after", F.lit(1).cast("long").alias("n_calls"))
+    first = calls.where("conv_id is not null and call_id is not null").groupBy("conv_id", "call_id").agg(F.min(call).alias("c"), F.count("*").alias("n_calls"))
     first = first.select("conv_id", "call_id", "c.*", "n_calls").unionByName(unnamed)
-    answer = results.groupBy("conv_id", "call_id").agg(F.min(F.struct("turn", "content")).alias("r"), F.count("*").alias("n_results"))
+    unlinked = "conv_id is null or call_id is null"
+    alone = results.where(unlinked).select("conv_id", "call_id", "turn", "content")
+    answer = results.where(f"not ({unlinked})").groupBy("conv_id", "call_id").agg(F.min(F.struct("turn", "content")).alias("r"), F.count("*").alias("n_results"))
     answer = answer.select(F.col("conv_id").alias("_c"), F.col("call_id").alias("_i"), F.col("r.turn").alias("_turn"), F.col("r.content").alias("content"), "n_results")
     both = first.join(answer, (F.col("conv_id") == F.col("_c")) & (F.col("call_id") == F.col("_i")), "full")
     status = F.when(F.col("n_calls").isNull(), "no_call").when(F.col("n_results").isNull(), "no_result").otherwise("linked")
@@ -138,7 +140,9 @@ def link(calls: DataFrame, results: DataFrame, schemas: dict[str, dict]) -> Data
         F.coalesce("conv_id", "_c").alias("conv_id"), F.coalesce("call_id", "_i").alias("call_id"), F.coalesce("turn", "_turn").alias("turn"), "name", "arguments", "content",
         status.alias("status"), F.coalesce("n_calls", F.lit(0).cast("long")).alias("n_calls"), F.coalesce("n_results", F.lit(0).cast("long")).alias("n_results"),
     )
-    level = levels(first)
+    one, none = F.lit(1).cast("long"), F.lit(0).cast("long")
+    both = both.unionByName(alone.select("conv_id", "call_id", "turn", F.lit(None).cast("string").alias("name"), F.lit(None).cast("string").alias("arguments"), "content", F.lit("no_call").alias("status"), none.alias("n_calls"), one.alias("n_results")))
+    level = levels(first.where("conv_id is not null"))
     both = both.join(level.select(F.col("conv_id").alias("_lc"), F.col("call_id").alias("_li"), "level"), (F.col("conv_id") == F.col("_lc")) & (F.col("call_id") == F.col("_li")), "left")
     both = both.select("conv_id", "call_id", "turn", F.coalesce("level", F.lit(0)).alias("level"), "name", "status", "n_calls", "n_results", "arguments", "content")
     kinds = dict(both.dtypes)
@@ -153,9 +157,10 @@ ANSWER = {"answer": {"type": "object", "required": ["prompt", "turn"], "addition
 def from_conversations(turns: DataFrame) -> tuple[DataFrame, DataFrame]:
     """Calls and results of plain conversations: a user turn calls ``answer``, the assistant turn right after it is the result.
 
-    The id is the conversation and the calling turn; a call needs the call two turns before it, if there is one.
+    The id is the conversation and the calling turn, null where either is null; a call needs the call two turns before it,
+    if there is one.  Turns of any other role (system) neither call nor answer: they are left out here.
     """
-    name = lambda turn: F.concat_ws(":", F.col("conv_id").cast("string"), turn.cast("string"))
+    name = lambda turn: F.concat(F.col("conv_id").cast("string"), F.lit(":"), turn.cast("string"))
     calls = turns.where(F.col("role") == "user").select(
         "conv_id", "turn", name(F.col("turn")).alias("call_id"), F.lit("answer").alias("name"),
         F.to_json(F.struct(F.coalesce("text", F.lit("")).alias("prompt"), F.col("turn").alias("turn"))).alias("arguments"),

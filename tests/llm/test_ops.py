@@ -369,6 +369,16 @@ def test_conversations_link(spark, sf):
     assert (got.status == "linked").sum() == len(want & answered) and len(got) == len(want | answered)
 
 
+def test_rows_with_null_keys_stay(spark):
+    turns = [(1, 0, "user", "q"), (1, 1, "assistant", "a"), (1, None, "user", "p1"), (1, None, "user", "p2"), (1, None, "assistant", "r1"), (1, None, "assistant", "r2"),
+             (None, 0, "user", "n1"), (None, 0, "user", "n2"), (None, 1, "assistant", "m1"), (None, 1, "assistant", "m2")]
+    got = toolcalls.link(*toolcalls.from_conversations(spark.createDataFrame(turns, "conv_id bigint, turn bigint, role string, text string")), toolcalls.ANSWER).collect()
+    assert sorted(r["status"] for r in got) == ["linked"] + ["no_call"] * 4 + ["no_result"] * 4
+    texts = [json.loads(r["json"]) for r in got]
+    assert {x["result"] for x in texts} == {"a", "r1", "r2", "m1", "m2", None}
+    assert {x["arguments"]["prompt"] for x in texts if x["arguments"]} == {"q", "p1", "p2", "n1", "n2"}
+
+
 # ---- licences
 
 
