@@ -6,7 +6,8 @@ Steps
    from those, and each of ``trees`` tries gets a label of up to ``max_depth`` MinHash values.
 2. *Forest.*  A trie node at depth d is a run of equal label prefixes.  Matching starts at ``max_depth`` and the prefix
    is shortened, in all trees at once, until a pair at the similarity threshold is met with the target recall,
-   1 - (1 - s^d)^trees; only the nodes of that depth are kept, one 64-bit key per tree.
+   1 - (1 - s^d)^trees; only the nodes of that depth are kept, one 64-bit key per tree.  This is banding of
+   fixed depth: longer prefixes are never built, nor is a prefix shortened by what it matched.
 3. *Candidate components.*  Every text of a node is linked to the node's smallest text (a star, never all pairs), and
    connected components of the stars enclose every candidate pair.  Exact copies have one digest, so they collapse here
    without being expanded.
