@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Iterable
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -22,25 +23,58 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: ``spark.checkpoint.dir``, or a new local one where it is unset (tests)."""
+    """The folder that driver and executors share: ``spark.checkpoint.dir``.
+
+    Where it is unset, a session in one process (tests) gets a new local folder; any other session is an error, since a
+    folder of one machine is no shared folder.
+    """
     reachable(spark)
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         found = tempfile.mkdtemp(prefix="featlab-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
 
 
+#: Staged tables of this process that nobody has discarded yet.
+_staged: dict[str, None] = {}
+
+
 def staged(df: DataFrame, label: str) -> DataFrame:
     """Writes ``df`` once as Parquet in the shared folder and returns the table read back.
 
     This cuts lineage: a lost executor costs a re-read, not a recomputation, and later jobs scan only the
-    columns they need.
+    columns they need.  :func:`discard` removes the table when nothing reads it any more, :func:`discard_all` what is left
+    when a run has ended.
     """
     spark = df.sparkSession
     path = f"{shared_dir(spark)}/staged/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+    out = spark.read.schema(df.schema).parquet(path)
+    out.staged_path = path
+    _staged[path] = None
+    return out
+
+
+def _remove(spark: SparkSession, paths: Iterable[str]) -> None:
+    for path in paths:
+        place = spark._jvm.org.apache.hadoop.fs.Path(path)
+        place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+        _staged.pop(path, None)
+
+
+def discard(*tables: DataFrame) -> None:
+    """Removes staged tables.  Only for tables whose readers are themselves staged already."""
+    for t in tables:
+        _remove(t.sparkSession, [t.staged_path])
+
+
+def discard_all(spark: SparkSession, but: Iterable[DataFrame] = ()) -> None:
+    """Removes what this process has staged, but for the given tables; for the end of a run whose result has been written."""
+    kept = {t.staged_path for t in but}
+    _remove(spark, [p for p in list(_staged) if p not in kept])
 
 
 def words(text: Column) -> Column:

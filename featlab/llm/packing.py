@@ -29,26 +29,33 @@ _encoders: dict[str, "Encoder"] = {}
 
 
 class Encoder:
-    """Byte-level BPE ids of whole texts, as unsigned little-endian 32-bit bytes.
+    """Ids that ``tokenizers`` gives for a whole text (without added begin or end marks), as unsigned little-endian 32-bit bytes.
 
-    Where a rank file of the same vocabulary lies beside the tokenizer file, the rank-based encoder gives the same ids
-    at about five times the speed; else the tokenizer's own library encodes.
+    A text that holds the string of an added token goes through the tokenizer itself, which gives that token's own id.
+    Any other text of a byte-level tokenizer without normaliser has the same ids under the rank file of the same
+    vocabulary, whose encoder is about five times as fast; it is used where that file lies beside the tokenizer file.
     """
 
     def __init__(self, path: str):
+        from tokenizers import Tokenizer
+
+        slow = Tokenizer.from_file(path)
+        added = [t.content for t in slow.get_added_tokens_decoder().values()]
+        whole = lambda text: slow.encode(text, add_special_tokens=False).ids
+        fast = self._ranked(path) if slow.normalizer is None else None
+        self.encode = (lambda text: whole(text) if any(a in text for a in added) else fast(text)) if fast else whole
+
+    @staticmethod
+    def _ranked(path: str):
         try:
             from featlab import _tokenizer_assets
             import tiktoken
 
             with open(path.removesuffix(".json") + ".tiktoken", "rb") as f:
                 ranks = {base64.b64decode(a): int(b) for a, b in map(bytes.split, f)}
-            self.encode = tiktoken.Encoding("bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
-        except (ImportError, OSError):
-            from tokenizers import Tokenizer
-
-            slow = Tokenizer.from_file(path)
-            slow.encode_special_tokens = True  # their strings in a text are ordinary text
-            self.encode = lambda text: slow.encode(text, add_special_tokens=False).ids
+        except (ImportError, OSError):  # no such file or library here: the tokenizer encodes everything
+            return None
+        return tiktoken.Encoding("bpe", pat_str=_tokenizer_assets.PATTERN, mergeable_ranks=ranks, special_tokens={}).encode_ordinary
 
     def __call__(self, text: str) -> bytes:
         return array("I", self.encode(text)).tobytes()

@@ -3,13 +3,18 @@
 Everything on the main path is a DataFrame expression.  The document rules are evaluated once over whole texts and
 staged as a narrow table of counts; what follows (host totals, prior, verdicts) reads only that table.
 
+Two rules reject a document wherever it stands (``base_failed``: few words, repeated runs of words).  Two softer ones
+(share of symbols, repeated lines) fail documents whose fault alone is no proof.  A host's rate is the share of its
+documents that fail any of the four, shrunk towards the prior; a host above ``max_rate`` is judged strictly, and its
+documents that fail a soft rule are rejected too.  Documents that fail no rule always stay.
+
 Defined results
 ---------------
 * null, empty or blank text: no words, ``base_failed`` (fewer than ``min_words``);
 * null host: the documents without a host form one host of their own;
 * repeated rows: each row is judged and counted by itself; empty input: empty output;
 * extra columns of any name pass through :func:`judge` untouched unless they carry the name of a result column, in
-  which case the result column replaces them.
+  which case the result column replaces them; inside, the caller's columns live in one struct, so no name can clash.
 """
 
 from __future__ import annotations
@@ -24,24 +29,24 @@ from .common import SPACE_CHARS, staged, words
 #: Characters that count as symbols (fixed values of the rule).
 SYMBOLS = "#*$%&|<>"
 METRICS = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words"]
-RESULTS = [*METRICS, "base_failed", "host_docs", "host_failed", "host_rate", "host_rejected", "kept"]
+RESULTS = [*METRICS, "base_failed", "soft_failed", "host_docs", "host_failed", "host_rate", "host_rejected", "kept"]
 
 
 @dataclass(frozen=True)
 class HostRules:
     """Parameters of the document rules and of the host verdict.
 
-    A host is rejected when the shrunk failure rate exceeds ``max_rate`` and at least ``min_docs`` of its documents
-    were seen; a rejected host takes down only documents that also miss the ``soft`` rules, so that clean documents of
-    a bad host stay.
+    A host is rejected when its shrunk failure rate exceeds ``max_rate`` and at least ``min_docs`` of its documents were
+    seen; a rejected host takes down only its documents that fail a ``soft`` rule (symbols in more than
+    ``soft_symbol_pct`` percent of the characters of words, or ``soft_dup_lines`` repeated lines or more).
     """
 
     min_words: int = 20
     max_repeat_pct: int = 30
     window: int = 8
-    max_rate: float = 0.5
+    max_rate: float = 0.1
     min_docs: int = 5
-    soft_symbol_pct: int = 10
+    soft_symbol_pct: int = 5
     soft_dup_lines: int = 3
 
 
@@ -82,7 +87,7 @@ def _with_covered(df: DataFrame, width: int) -> DataFrame:
 
 
 def document_rules(docs: DataFrame, keep: list[str], rules: HostRules = HostRules(), text: str = "text") -> DataFrame:
-    """``keep`` columns plus the counts of :data:`METRICS` and ``base_failed``, from whole texts, without a shuffle."""
+    """``keep`` columns plus the counts of :data:`METRICS`, ``base_failed`` and ``soft_failed``, from whole texts, without a shuffle."""
     if rules.window & (rules.window - 1):
         raise ValueError("window must be a power of two")
     body = F.coalesce(F.col(text), F.lit(""))
@@ -106,8 +111,9 @@ def document_rules(docs: DataFrame, keep: list[str], rules: HostRules = HostRule
     failed = (F.col("n_words") < rules.min_words) | (F.col("n_repeat_words") * 100 > F.col("n_words") * rules.max_repeat_pct)
     # Through a generator: else a later filter on the verdict would be pushed below these projections, where every
     # reference to an array would repeat its whole computation.
-    df = df.select(*keep, F.inline(F.array(F.struct(*METRICS, failed.alias("base_failed")))))
-    return df.select(*keep, *METRICS, "base_failed")
+    soft = (F.col("n_symbols") * 100 > F.col("word_chars") * rules.soft_symbol_pct) | (F.col("n_dup_lines") >= rules.soft_dup_lines)
+    df = df.select(*keep, F.inline(F.array(F.struct(*METRICS, failed.alias("base_failed"), soft.alias("soft_failed")))))
+    return df.select(*keep, *METRICS, "base_failed", "soft_failed")
 
 
 def host_rates(judged: DataFrame, host: str) -> DataFrame:
@@ -117,7 +123,8 @@ def host_rates(judged: DataFrame, host: str) -> DataFrame:
     a + b = (m(1 - m) - v) / (v - m(1 - m) h), bounded to [1, 10000]; hosts that vary no more than chance get the bound.
     Two numbers, m and a + b, come to the driver.
     """
-    hosts = judged.groupBy(host).agg(F.count("*").alias("host_docs"), F.sum(F.col("base_failed").cast("long")).alias("host_failed"))
+    failed = (F.col("base_failed") | F.col("soft_failed")).cast("long")
+    hosts = judged.groupBy(host).agg(F.count("*").alias("host_docs"), F.sum(failed).alias("host_failed"))
     rate = F.col("host_failed") / F.col("host_docs")
     moments = hosts.agg(
         (F.sum("host_failed") / F.sum("host_docs")).alias("m"),
@@ -132,21 +139,30 @@ def host_rates(judged: DataFrame, host: str) -> DataFrame:
     return hosts.select(host, "host_docs", "host_failed", shrunk.alias("host_rate"))
 
 
+def _boxed(docs: DataFrame, columns: list[str], host: str, text: str) -> DataFrame:
+    """``_row`` (the caller's columns), ``_host`` and ``_text``: a name space of its own."""
+    row = F.struct(*[F.col(f"`{c}`") for c in columns]) if columns else F.struct(F.lit(None).cast("string").alias("none"))
+    return docs.select(row.alias("_row"), F.col(f"`{host}`").alias("_host"), F.col(f"`{text}`").alias("_text"))
+
+
+def rejected_hosts(judged: DataFrame, host: str, rules: HostRules) -> DataFrame:
+    """:func:`host_rates` with the verdict ``host_rejected``."""
+    return host_rates(judged, host).withColumn("host_rejected", (F.col("host_docs") >= rules.min_docs) & (F.col("host_rate") > rules.max_rate))
+
+
 def judge(docs: DataFrame, rules: HostRules = HostRules(), host: str = "source", text: str = "text", broadcast_hosts: int = 100_000) -> DataFrame:
     """All columns of ``docs`` but ``text``, with the counts, the host's figures and the verdict ``kept``.
 
     The host table is broadcast only when its counted rows are at most ``broadcast_hosts``; beyond that Spark joins by
     shuffle and splits hot hosts at run time.
     """
-    keep = [c for c in docs.columns if c != text and c not in RESULTS]
-    judged = staged(document_rules(docs, keep, rules, text), "quality")
-    hosts = host_rates(judged, host)
-    hosts = hosts.withColumn("host_rejected", (F.col("host_docs") >= rules.min_docs) & (F.col("host_rate") > rules.max_rate))
-    hosts = staged(hosts, "hosts").withColumnRenamed(host, "_host")
+    columns = [c for c in docs.columns if c != text and c not in RESULTS]
+    judged = staged(document_rules(_boxed(docs, columns, host, text), ["_row", "_host"], rules, "_text"), "quality")
+    hosts = staged(rejected_hosts(judged, "_host", rules), "hosts").withColumnRenamed("_host", "_of")
     small = hosts.limit(broadcast_hosts + 1).count() <= broadcast_hosts
-    joined = judged.join(F.broadcast(hosts) if small else hosts, F.col(host).eqNullSafe(F.col("_host"))).drop("_host")
-    soft = (F.col("n_symbols") * 100 > F.col("word_chars") * rules.soft_symbol_pct) | (F.col("n_dup_lines") >= rules.soft_dup_lines)
-    return joined.withColumn("kept", ~F.col("base_failed") & ~(F.col("host_rejected") & soft))
+    joined = judged.join(F.broadcast(hosts) if small else hosts, F.col("_host").eqNullSafe(F.col("_of")))
+    kept = ~F.col("base_failed") & ~(F.col("host_rejected") & F.col("soft_failed"))
+    return joined.select(*[F.col("_row")[c].alias(c) for c in columns], *RESULTS[:-1], kept.alias("kept"))
 
 
 def keep_documents(docs: DataFrame, rules: HostRules = HostRules(), host: str = "source", text: str = "text") -> DataFrame:
@@ -156,11 +172,11 @@ def keep_documents(docs: DataFrame, rules: HostRules = HostRules(), host: str =
     text scan and only the small table of rejected hosts joins; whole texts are never shuffled.
     """
     columns = docs.columns
-    judged = staged(document_rules(docs, [host], rules, text), "quality")
-    hosts = host_rates(judged, host).where((F.col("host_docs") >= rules.min_docs) & (F.col("host_rate") > rules.max_rate))
-    bad = staged(hosts.select(F.col(host).alias("_host"), F.lit(True).alias("_bad")), "hosts")
-    marked = document_rules(docs.withColumn("_row", F.struct(*columns)), ["_row", host], rules, text)
-    joined = marked.join(bad, F.col(host).eqNullSafe(F.col("_host")), "left")
-    soft = (F.col("n_symbols") * 100 > F.col("word_chars") * rules.soft_symbol_pct) | (F.col("n_dup_lines") >= rules.soft_dup_lines)
-    kept = joined.where(~F.col("base_failed") & ~(F.coalesce(F.col("_bad"), F.lit(False)) & soft))
+    boxed = _boxed(docs, columns, host, text)
+    judged = staged(document_rules(boxed.select("_host", "_text"), ["_host"], rules, "_text"), "quality")
+    bad = rejected_hosts(judged, "_host", rules).where("host_rejected").select(F.col("_host").alias("_of"), F.lit(True).alias("_bad"))
+    bad = staged(bad, "hosts")
+    marked = document_rules(boxed, ["_row", "_host"], rules, "_text")
+    joined = marked.join(bad, F.col("_host").eqNullSafe(F.col("_of")), "left")
+    kept = joined.where(~F.col("base_failed") & ~(F.coalesce(F.col("_bad"), F.lit(False)) & F.col("soft_failed")))
     return kept.select(*[F.col("_row")[c].alias(c) for c in columns])

@@ -95,18 +95,18 @@ WITH base AS (
          CAST(coalesce(c.n, 0) AS BIGINT) AS n_repeat_words
   FROM base b LEFT JOIN covered c USING (doc_id)
 ), failed AS (
-  SELECT *, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed FROM judged
+  SELECT *, n_words < 20 OR 100 * n_repeat_words > 30 * n_words AS base_failed, n_symbols * 100 > word_chars * 5 OR n_dup_lines >= 3 AS soft_failed FROM judged
 ), hosts AS (
-  SELECT source, count(*) AS n, sum(CASE WHEN base_failed THEN 1 ELSE 0 END) AS f FROM failed GROUP BY source
+  SELECT source, count(*) AS n, sum(CASE WHEN base_failed OR soft_failed THEN 1 ELSE 0 END) AS f FROM failed GROUP BY source
 ), moments AS (
   SELECT sum(f) / sum(n) AS m, avg((f / n) * (f / n)) - avg(f / n) * avg(f / n) AS v, avg(1 / n) AS h FROM hosts
 ), prior AS (
   SELECT m, CASE WHEN v - m * (1 - m) * h > 0 THEN greatest(1.0, least(10000.0, (m * (1 - m) - v) / (v - m * (1 - m) * h))) ELSE 10000.0 END AS s FROM moments
 ), verdicts AS (
-  SELECT source, n >= 5 AND (f + m * s) / (n + s) > 0.5 AS bad FROM hosts, prior
+  SELECT source, n >= 5 AND (f + m * s) / (n + s) > 0.1 AS bad FROM hosts, prior
 )
 SELECT doc_id, n_words, word_chars, n_symbols, n_dup_lines, n_repeat_words, base_failed,
-       NOT base_failed AND NOT (bad AND (n_symbols * 100 > word_chars * 10 OR n_dup_lines >= 3)) AS kept
+       NOT base_failed AND NOT (bad AND soft_failed) AS kept
 FROM failed JOIN verdicts ON failed.source IS NOT DISTINCT FROM verdicts.source
 """
 
