@@ -131,7 +131,6 @@ def tokens():
     from tokenizers import Tokenizer
 
     t = Tokenizer.from_file(queries.tokenizer_path())
-    t.encode_special_tokens = True
     return lambda text: t.encode(text or "", add_special_tokens=False).ids + [0]
 
 
@@ -155,6 +154,14 @@ def test_packing_round_trip(docs, odd, tokens):
     assert packing.pack(odd.limit(0), queries.tokenizer_path()).count() == 0
 
 
+def test_ids_are_those_of_the_tokenizer(spark, tokens):
+    texts = ["<|endoftext|>", "a <|endoftext|>b", "naïve  \u2028 x\x85y 's", "<|endoftext", "", "word " * 5000]
+    rows = packing.pieces(spark.createDataFrame(list(enumerate(texts)), "doc_id int, text string"), queries.tokenizer_path(), with_ids=True).orderBy("doc_id", "piece").collect()
+    for i, text in enumerate(texts):
+        assert sum((r["ids"] for r in rows if r["doc_id"] == i), []) == tokens(text)
+    assert tokens("<|endoftext|>") == [50256, 0]
+
+
 def test_best_fit_decreasing_equals_a_linear_search():
     lengths = np.random.default_rng(3).integers(1, 101, 500)
     bins, offsets = packing.best_fit_decreasing(lengths, 100)
@@ -253,22 +260,63 @@ def test_base_spans_equal_brute_force(spark, docs, odd):
         assert base <= {(r["doc_id"], x) for r in got for x in r["spans"].split(",")}
 
 
-def test_markov_models_find_random_tokens_only(spark):
+def plain_score(token, model):
+    at = [secrets.ALPHABET.index(c) for c in token]
+    return sum(model[a * len(secrets.ALPHABET) + b] for a, b in zip(at, at[1:]))
+
+
+def brute_random(text, model):
+    base = [tuple(map(int, x.split(":")[1:])) for x in brute_secrets(text)[4].split(",") if x]
+    out = []
+    for m in re.finditer("[A-Za-z0-9+/_=-]+", text or ""):
+        t = m[0] if re.search("[a-z]", m[0]) else m[0].lower()
+        free = all(e <= m.start() or b >= m.end() for b, e in base)
+        if len(t) >= 12 and free and plain_score(t, model) > max(16.0, len(t) - 1.0):
+            out.append(f"random:{m.start()}:{m.end()}")
+    return out
+
+
+def test_markov_models_find_random_tokens_only(spark, docs):
     rng = np.random.default_rng(1)
     letters = np.array(list(secrets.ALPHABET[:62]))
-    random = ["".join(rng.choice(letters, 32)) for _ in range(200)]
-    plain = [f"user_{a}_{b}_session_index" for a in ("profile", "account", "request", "history") for b in ("create", "update", "remove", "select")] * 10
-    samples = spark.createDataFrame([(x, True) for x in random[:150]] + [(x, False) for x in plain], "sample string, is_random boolean")
-    model = secrets.train(samples)
-    texts = [(i, f"see {x} here") for i, x in enumerate(random[150:])] + [(1000 + i, f"call {x}_2 now") for i, x in enumerate(plain[:16])]
-    got = {r["doc_id"]: r["spans"] for r in secrets.scan(spark.createDataFrame(texts, "doc_id bigint, text string"), ["doc_id"], model).collect()}
-    assert sum(bool(got[i]) for i in range(50)) >= 45 and not any(got[1000 + i] for i in range(16))
+    model = secrets.train(secrets.labelled_samples(docs))
+    random = ["".join(rng.choice(letters, n)) for n in [16, 20, 24, 32] * 25]
+    plain = ["articles/2023/10/05/index-html", "2024-01-15-to-2024-02-15-report", "user_profile_picture_128x128_thumbnail", "-" * 30, "ereeaouthndand", "THEANDTHATIONING"]
+    texts = [f"see é {x} here {x[:14]}, token={x}" for x in random] + [f"call {x} now" for x in plain] + ["k " * 70 + " ".join(random[:90])] + [r["text"] for r in docs.limit(60).collect()]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id int, text string")
+    got = {r["doc_id"]: [x for x in r["spans"].split(",") if x.startswith("random")] for r in secrets.scan(df, ["doc_id"], model).collect()}
+    assert got == {i: brute_random(t, model) for i, t in enumerate(texts)}
+    assert sum(bool(got[i]) for i in range(100)) >= 95 and not any(got[100 + i] for i in range(len(plain))) and len(got[106]) >= 80
+
+
+def test_models_without_samples(spark):
+    none = spark.createDataFrame([], "sample string, is_random boolean")
+    assert set(secrets.train(none)) == {0.0}
+    assert secrets.train(secrets.labelled_samples(spark.createDataFrame([], SCHEMA)))
 
 
 def test_redaction(spark):
-    df = spark.createDataFrame([(1, 'a token = "0123456789abcdef0123456789" b', "x"), (2, "clean", "x"), (3, None, "x")], SCHEMA)
-    out = {r["doc_id"]: r["text"] for r in secrets.redact(df, secrets.train(secrets.labelled_samples(df))).collect()}
-    assert out == {1: 'a [secret]" b', 2: "clean", 3: None}
+    schema = SCHEMA + ", _body string, _all string, _row int, _text int"
+    df = spark.createDataFrame([(1, 'a token = "0123456789abcdef0123456789" b', "x", "kept", "too", 1, 2), (2, "clean", "x", "kept", None, None, None), (3, None, "x", None, None, 3, 4)], schema)
+    model = secrets.train(secrets.labelled_samples(df))
+    rows = secrets.redact(df, model).collect()
+    assert {r["doc_id"]: r["text"] for r in rows} == {1: 'a [secret]" b', 2: "clean", 3: None}
+    assert sorted((r["doc_id"], r["_body"], r["_row"]) for r in rows) == [(1, "kept", 1), (2, "kept", None), (3, None, 3)] and rows[0].__fields__ == df.columns
+    assert secrets.redact(df.limit(0), model).count() == 0
+
+
+def test_redaction_of_long_texts(spark):
+    key = "0123456789abcdef" * 2
+    text = "ü" * 5000 + " ".join(f"w{i} {key} password={key}{i}" for i in range(700)) + "z" * 9000
+    spans = sorted((int(b), int(e)) for _, b, e in (x.split(":") for x in brute_secrets(text)[4].split(",")))
+    want, at = "", 0
+    for b, e in spans:
+        if b >= at:
+            want += text[at:b] + "[secret]"
+        at = max(at, e)
+    want += text[at:]
+    uniform = [0.0] * len(secrets.ALPHABET) ** 2
+    assert secrets.redact(spark.createDataFrame([(1, text, "x")], SCHEMA), uniform).first()["text"] == want
 
 
 # ---- html
