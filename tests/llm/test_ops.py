@@ -409,12 +409,71 @@ def test_linking(spark):
     assert json.loads(rows[(1, "c")]["json"])["arguments"] == {"prompt": "x", "turn": 2} and '"arguments":{"prompt":"x","turn":2},"conv_id":1' in rows[(1, "c")]["json"]
 
 
+def brute_levels(calls):
+    """Longest chain of needs by plain recursion over sets of calls on the way; -1 on or behind a cycle."""
+    known = {(c[0], c[2]): c for c in calls}
+
+    def of(conv, call, way):
+        if (conv, call) in way:
+            return None
+        below = [of(conv, n, way | {(conv, call)}) for n in (known[conv, call][5] or []) if (conv, n) in known]
+        return None if None in below else 1 + max(below, default=-1)
+
+    return {k: -1 if (v := of(*k, frozenset())) is None else v for k in known}
+
+
+CALLS = "conv_id bigint, turn bigint, call_id string, name string, arguments string, after array<string>"
+RESULTS = "conv_id bigint, turn bigint, call_id string, content string"
+
+
+def test_levels_equal_brute_force_both_ways(spark):
+    rng = np.random.default_rng(8)
+    calls = []
+    for conv in range(12):
+        n = int(rng.integers(1, 14))
+        for i in range(n):
+            after = [f"c{j}" for j in rng.choice(n + 1, int(rng.integers(0, 3)), replace=False) if j < i or rng.random() < 0.1]
+            calls.append((conv, int(rng.integers(0, 9)), f"c{i}", "answer", "{}", after))
+    calls += [(99, i, f"c{i}", "answer", "{}", [f"c{i - 1}"] if i else []) for i in range(40)]
+    calls += [(98, 0, "a", "answer", "{}", ["a"]), (98, 0, "b", "answer", "{}", ["a", "x"]), (98, 0, "d", "answer", "{}", None)]
+    df, none = spark.createDataFrame(calls, CALLS), spark.createDataFrame([], RESULTS)
+    want = brute_levels(calls)
+    for limit in (10_000, 0):
+        got = {(r["conv_id"], r["call_id"]): r["level"] for r in toolcalls.link(df, none, toolcalls.ANSWER, limit).collect()}
+        assert got == want
+    assert max(want.values()) == 39
+
+
+def test_arguments_of_any_kind(spark):
+    bad = ["[" * 3000 + "]" * 3000, '{"a":' * 100_000, '{"prompt": "x", "turn": 1e400}', "NaN", '{"turn": 1', "", "9" * 5000]
+    good = ['{"prompt": "\\ud800x", "turn": 1}', '{"turn": 3, "prompt": "[[[[ \\" ]"}', '{"prompt": "a", "turn": 1e2}']
+    df = spark.createDataFrame([(1, i, f"c{i}", "answer", a, None, "x") for i, a in enumerate(bad + good)], CALLS + ", level string")
+    rows = {r["call_id"]: r for r in toolcalls.link(df, spark.createDataFrame([], RESULTS), toolcalls.ANSWER).collect()}
+    assert all(rows[f"c{i}"]["errors"].startswith("$: not") for i in range(len(bad)))
+    assert all(rows[f"c{len(bad) + i}"]["errors"] == "" for i in range(len(good)))
+    assert all(json.loads(r["json"])["id"] == k for k, r in rows.items())
+    assert '"arguments":{"prompt":"a","turn":100}' in rows[f"c{len(bad) + 2}"]["json"] and json.loads(rows[f"c{len(bad)}"]["json"])["arguments"]["prompt"] == "\ud800x"
+    empty = spark.createDataFrame([], CALLS)
+    assert toolcalls.link(empty, spark.createDataFrame([], RESULTS), toolcalls.ANSWER).count() == 0
+
+
 def test_conversations_link(spark, sf):
     turns = table(spark, sf, "conversations").toPandas()
     want = {(r.conv_id, r.turn) for r in turns.itertuples() if r.role == "user"}
     answered = {(r.conv_id, r.turn - 1) for r in turns.itertuples() if r.role == "assistant"}
     got = queries.op8_tool_calls(spark, sf).toPandas()
     assert (got.status == "linked").sum() == len(want & answered) and len(got) == len(want | answered)
+    for r in got[got.status != "no_call"].itertuples():  # each call needs the call two turns earlier
+        chain = 0
+        while (r.conv_id, r.turn - 2 * (chain + 1)) in want:
+            chain += 1
+        assert r.level == chain
+    assert got.level.max() > 0
+    texts = {(r.conv_id, r.turn): r.text for r in turns.itertuples()}
+    for r in got.itertuples():
+        o = json.loads(r.json)
+        assert list(o) == sorted(o) and (r.status == "no_call" or o["arguments"] == {"prompt": texts[r.conv_id, r.turn], "turn": r.turn})
+        assert o["result"] == (texts[r.conv_id, r.turn + 1] if r.status == "linked" else texts[r.conv_id, r.turn] if r.status == "no_call" else None)
 
 
 def test_rows_with_null_keys_stay(spark):
