@@ -537,19 +537,35 @@ def test_norms_ties_and_odd_vectors(spark):
     rng = np.random.default_rng(4)
     x = rng.normal(size=(300, 8)) * rng.lognormal(0, 1, (300, 1))
     rows = [(i, v.tolist()) for i, v in enumerate(x)] + [(300 + i, x[7].tolist()) for i in range(25)]
-    rows += [(400, None), (420, [0.0] * 8), (440, [float("nan")] * 8), (460, [1.0, None] * 4), (480, [1.0] * 3), (500, [])]
+    few = [(1000 + 20 * i, v.tolist()) for i, v in enumerate(rng.normal(size=(30, 3)))]
+    odd = [(400, None), (420, [0.0] * 8), (440, [float("nan")] * 8), (460, [1.0, None] * 4), (500, [])]
+    df = spark.createDataFrame([(*r, "clash") for r in rows + few + odd], "vec_id bigint, embedding array<double>, id string")
+    got = mih.search(df, df.where("vec_id % 20 = 0"), least_rows=100).toPandas()
+    assert set(got.query_id) == {i for i, _ in rows + few if i % 20 == 0}
+    for good, least in ((rows, 0.9), (few, 0.9)):  # vectors of a rare length meet each other
+        ids, y = [i for i, _ in good], np.array([v for _, v in good])
+        want = brute_near(ids, y, [i for i in ids if i % 20 == 0], 20)
+        hits = sum(len(set(got[got.query_id == q].vec_id) & set(w)) for q, w in want.items())
+        assert hits / sum(map(len, want.values())) >= least
+        if good is rows:
+            same = got[got.query_id == 300].sort_values("rank").vec_id.tolist()
+            assert same == want[300] or len(set(same) & set(want[300])) >= 18
+    three = mih.search(df.where("vec_id in (0, 1, 2)"), df.where("vec_id = 0")).toPandas()
+    assert sorted(three.vec_id) == [1, 2] and mih.search(df.limit(0), df).count() == 0
+
+
+def test_repeated_ids_and_extreme_sizes(spark):
+    rng = np.random.default_rng(6)
+    rows = [(20, [1.0, 0.0]), (20, [0.0, 1.0]), *[(i, rng.normal(size=2).tolist()) for i in (1, 2, 3, 4, 4)]]
     df = spark.createDataFrame(rows, "vec_id bigint, embedding array<double>")
-    got = mih.search(df, df.where("vec_id % 20 = 0"), block_rows=100).toPandas()
-    good = [(i, v) for i, v in rows if i < 325]
-    ids, y = [i for i, _ in good], np.array([v for _, v in good])
-    want = brute_near(ids, y, [i for i in ids if i % 20 == 0], 20)
-    assert set(got.query_id) == set(want)
-    hits = sum(len(set(g.vec_id) & set(want[q])) for q, g in got.groupby("query_id"))
-    assert hits / (20 * len(want)) >= 0.9
-    same = got[got.query_id == 300].sort_values("rank").vec_id.tolist()
-    assert same == want[300] or len(set(same) & set(want[300])) >= 18
-    few = mih.search(df.where("vec_id in (0, 1, 2)"), df.where("vec_id = 0")).toPandas()
-    assert sorted(few.vec_id) == [1, 2] and mih.search(df.limit(0), df).count() == 0
+    got = mih.search(df, df.where("vec_id = 20")).orderBy("rank").collect()
+    want = sorted((-v[1], i) for i, v in rows if i != 20)  # the least of the two query vectors is (0, 1)
+    assert [(r["vec_id"], r["rank"]) for r in got] == [(i, k + 1) for k, (_, i) in enumerate(want)]
+    for size in (1e-200, 1e200, 5e-324):
+        x = rng.normal(size=(60, 5)).round(1) + 0.05
+        big = spark.createDataFrame([(i, (v * size).tolist()) for i, v in enumerate(x)], "vec_id bigint, embedding array<double>")
+        got = mih.search(big, big.where("vec_id % 20 = 0"), k=5).toPandas()
+        assert len(got) == 15 and (got.groupby("query_id")["rank"].max() == 5).all()
 
 
 # ---- pipeline
