@@ -40,7 +40,7 @@ def op5_best_fit_packing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op6_ngram_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return neardup.join_near(table(spark, sf_dir, "documents"))
+    return neardup.join_near(table(spark, sf_dir, "documents")).drop("digest")
 
 
 def op7_secret_scan(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -213,7 +213,7 @@ def brute_links(rows):
 def test_join_equals_all_pairs(docs, odd, spark):
     for df in (docs, odd.select("doc_id", "text")):
         rows = [(r["doc_id"], r["text"]) for r in df.collect()]
-        assert sorted(map(tuple, neardup.join_near(df).collect())) == brute_links(rows)
+        assert sorted(map(tuple, neardup.join_near(df).drop("digest").collect())) == brute_links(rows)
     assert neardup.join_near(docs.limit(0)).count() == 0
 
 
@@ -221,7 +221,7 @@ def test_large_group_is_tiled(spark):
     base = [f"w{i}" for i in range(120)]
     rows = [(i, " ".join([*base[: i % 40], f"x{i}", *base[i % 40 + 1 :]])) for i in range(90)]
     df = spark.createDataFrame(rows, "doc_id bigint, text string")
-    assert sorted(map(tuple, neardup.join_near(df, tile=16).collect())) == brute_links(rows)
+    assert sorted(map(tuple, neardup.join_near(df, tile=16).drop("digest").collect())) == brute_links(rows)
 
 
 def test_one_of_each_class_stays(docs, odd):
@@ -230,9 +230,43 @@ def test_one_of_each_class_stays(docs, odd):
     assert sorted(r["doc_id"] for r in neardup.keep_first(odd).collect()) == [1, 2, 3, 4, 5, 6, 7]
 
 
-def test_forest_depth():
-    d = neardup.forest_depth(24, 8, 0.8, 0.999)
-    assert 1 - (1 - 0.8**d) ** 24 >= 0.999 > 1 - (1 - 0.8 ** (d + 1)) ** 24
+def test_one_row_stays_where_ids_repeat(spark):
+    a, b = " ".join(f"a{i}" for i in range(30)), " ".join(f"b{i}" for i in range(30))
+    df = spark.createDataFrame([(1, a, "x"), (5, b, "y"), (5, a, "z"), (7, b, "y"), (7, b, "y"), (8, None, "n"), (8, None, "n"), (2, b + " c", "k")], "doc_id int, text string, _row string")
+    kept = sorted((r["doc_id"], r["text"] or "") for r in neardup.keep_first(df).collect())
+    assert kept == [(1, a), (2, b + " c"), (8, ""), (8, "")]
+    assert neardup.keep_first(df.limit(0)).count() == 0 and neardup.keep_first(df).columns == df.columns
+
+
+def test_prefixes_are_shortened_until_the_recall_is_measured(spark, monkeypatch):
+    rng = np.random.default_rng(3)
+    rows = []
+    for i in range(150):  # pairs close to the threshold
+        w = [f"w{i}_{j}" for j in range(104)]
+        v = w.copy()
+        for j in rng.choice(20, 2, replace=False):
+            v[5 * j + 2] = "other"
+        rows += [(2 * i, " ".join(w)), (2 * i + 1, " ".join(v))]
+    df = spark.createDataFrame(rows, "doc_id bigint, text string")
+    depths = []
+    plain = neardup._candidates
+    monkeypatch.setattr(neardup, "_candidates", lambda s, t, m, d: depths.append(d) or plain(s, t, m, d))
+    want = brute_links(rows)
+    assert sorted(map(tuple, neardup.join_near(df, trees=12, recall=0.5, measured_recall=0.999).drop("digest").collect())) == want
+    deepest = depths[0]
+    assert len(depths) > 1 and depths == list(range(deepest, deepest - len(depths), -1))
+    depths.clear()
+    neardup.join_near(df, trees=12, recall=0.5, measured_recall=0.0).count()
+    assert depths == [deepest]
+
+
+def test_labels_are_paths(spark):
+    texts = ["a b c d e f g", "a b c d e f g", "x y z u v w q"]
+    signed = neardup.signatures(spark.createDataFrame(list(enumerate(texts)), "doc_id int, text string"), "doc_id", "text", 4, 8)
+    rows = {r["doc_id"]: bytes(r["labels"]) for r in signed.collect()}
+    assert rows[0] == rows[1] != rows[2] and len(rows[0]) == 4 * 17 and [rows[0][17 * t] for t in range(4)] == [0, 1, 2, 3]
+    for depth in (8, 3):
+        assert neardup.nodes_of(signed, 4, 8, depth).distinct().count() == 8
 
 
 # ---- secrets
