@@ -1,31 +1,38 @@
 """Main text of a page by minimum-cut labelling.
 
-A page is read once into text blocks (runs of text between block-level tags).  A linear classifier gives each block a
-cost for each label; the costs become capacities from the source (content) and to the sink (boilerplate), and smoothness
-edges join blocks that follow each other and blocks under one parent element.  The minimum cut, found by maximum flow
-(Dinic), labels the blocks: the source side is content.
+A page is read once into text blocks (runs of text between block-level tags).  A logistic classifier gives each block a
+cost for each label, from the block's own text and the element that holds it; the costs become capacities from the source
+(content) and to the sink (boilerplate).  Smoothness edges join blocks that follow each other, blocks under one parent
+element, and all blocks of one region: the main or article element of the page is a node of its own on the source's side,
+and what lies outside it, where there is one, a node on the sink's side.  An edge across the border of a marked element
+(advert, menu, comments) holds a tenth.  The minimum cut, found by maximum flow (Dinic), labels the blocks: the source side
+is content.  So headings and short lines of an article, which are boilerplate by their own costs, are won back by it.
+
+The classifier's weights are fitted to the blocks of a bounded sample of the pages themselves: blocks inside a page's one
+main or article element are labelled content, the others boilerplate.  The fit is drawn towards given weights, which stand
+where no page has such an element.
 
 What is never text of an article (scripts, styles, form controls, templates, the head) is not turned into blocks at all.
-Blocks under a navigation, footer or aside element have their boilerplate cost raised far beyond what neighbours can
-outweigh.  A form, or a name of an advert, notice, comment list, menu or the like, is one finite feature of the
-classifier, which a main or article element inside it, long text and few links can outweigh.  Modifiers (``has-sidebar``)
-name nothing, and an element that holds the main or article element or most of the page's text is a wrapper, whose name
-or kind says nothing about its text.
-
-Defined results: null or blank html gives the empty text; unclosed and stray tags are tolerated as browsers do; a page
-without any content block gives the empty text; repeated rows are alike; empty input gives empty output.
+Names of adverts, notices, comment lists, menus and the like are finite features.  Modifiers (``has-sidebar``) name
+nothing, and an element that holds the main or article element or most of the page's text is a wrapper, whose name or kind
+says nothing about its text.
+
+Defined results: null or blank html gives the empty text; unclosed and stray tags and unclosed quotes are tolerated as
+browsers do; a page without any content block gives the empty text; repeated rows are alike; other columns are ignored;
+empty input gives empty output.  Reading takes time in proportion to a page's length, however deep its elements nest.
 """
 
 from __future__ import annotations
 
 import html as entities
-import math
 import re
-from collections import deque
+from collections import defaultdict, deque
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 # Roles of elements.
 UNREAD = frozenset("script style noscript template svg math head title select option datalist textarea button iframe object canvas audio video map input dialog".split())
@@ -41,181 +48,294 @@ MAIN = frozenset(["article", "main"])
 OUTSIDE = frozenset(["nav", "footer", "aside", "menu"])
 FORM = frozenset(["form", "fieldset", "label"])
 HEADINGS = frozenset(["h1", "h2", "h3", "h4", "h5", "h6"])
+#: Blocks that hold text, not other blocks: what is near in the page is what shares the element around them.
+LEAF = frozenset("p h1 h2 h3 h4 h5 h6 li dt dd td th pre caption figcaption summary legend".split())
 #: Elements that a new one of the same kind closes, and the elements that keep it open.
 CLOSES = {"p": ("p", BLOCK - {"p", "br", "hr"}), "li": ("li", frozenset(["ul", "ol", "menu"])), "td": ("td", frozenset(["tr", "table"])), "th": ("th", frozenset(["tr", "table"])),
           "tr": ("tr", frozenset(["table"])), "dt": ("dd", frozenset(["dl"])), "dd": ("dt", frozenset(["dl"])), "option": ("option", frozenset(["select"]))}
 #: Words of class, id and role names that mark what is not the article.
 FOREIGN = frozenset(
-    "ad ads adv advert adverts advertisement advertising adbox adslot banner sponsor sponsored promo promotion promoted comment comments disqus reply replies respond discussion "
-    "nav navbar navigation menu menubar breadcrumb breadcrumbs pagination pager toc sidebar side aside rail widget related recommended recommendations more popular trending "
-    "footer foot footnav header masthead topbar toolbar cookie cookies consent gdpr notice notification alert popup modal overlay newsletter subscribe subscription signup login "
-    "share sharing social follow tags tagcloud search form copyright legal disclaimer skip hidden complementary contentinfo".split()
+    "ad ads adv advert adverts advertisement advertising adbox adslot banner sponsor sponsored promo promotion promoted comment comments disqus respond "
+    "nav navbar navigation menubar breadcrumb breadcrumbs pagination pager toc sidebar rail widget footer footnav masthead topbar toolbar cookie cookies consent gdpr "
+    "popup modal overlay newsletter subscribe subscription signup login tagcloud copyright disclaimer complementary contentinfo".split()
 )
+#: Words that mark it only where they are the whole name, or stand before a word for a container or after one for a site.
+WEAK = frozenset("menu more legal notice notification notifications alert side aside share sharing social follow popular trending related recommended recommendations header foot tags search form skip hidden reply replies discussion".split())
+CONTAINER = frozenset("bar box list links link block section area container wrapper wrap panel module buttons button menu items posts articles stories".split())
+SITE = frozenset("site page cookie privacy global top main primary user reader".split())
 #: Words that make the next word of a name tell what a page or layout has, not what an element is.
 MODIFIERS = frozenset("has have no not with without is hide show".split())
 NATIVE = frozenset("article content main post entry story body text".split())
-TAG = re.compile(r"<(?:!--.*?(?:-->|\Z)|!\[CDATA\[.*?(?:\]\]>|\Z)|[!?][^>]*>|(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']|\"[^\"]*\"|'[^']*')*)>)", re.S)
-NAMES = re.compile(r"""\b(class|id|role|hidden|aria-hidden|style)\s*(?:=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+)))?""", re.I)
+TAG_NAME = re.compile(r"[a-zA-Z][^\s/>]*")
+ATTRIBUTE = re.compile(r"""[\s/]*([^\s/>][^\s/>=]*)\s*(=\s*)?""")
+BARE = re.compile(r"[^\s>]*")
 PARTS = re.compile(r"[a-z]+")
 CAMEL = re.compile(r"(?<=[a-z])(?=[A-Z])")
+HIDING = frozenset(["class", "id", "role", "hidden", "aria-hidden", "style"])
 
 
 class Block:
-    __slots__ = ("text", "linked", "parent", "main", "outside", "foreign", "heading", "paragraph", "header", "marks")
+    __slots__ = ("text", "linked", "parent", "main", "outside", "foreign", "heading", "paragraph", "header", "mark", "region")
 
-    def __init__(self, text: str, linked: int, parent: int, flags: tuple[bool, ...], marks: tuple[int, ...] = ()):
-        self.text, self.linked, self.parent, self.marks = text, linked, parent, marks
+    def __init__(self, text: str, linked: int, parent: int, flags: tuple[bool, ...], mark: int = 0, region: int = 0):
+        self.text, self.linked, self.parent, self.mark, self.region = text, linked, parent, mark, region
         self.main, self.outside, self.foreign, self.heading, self.paragraph, self.header = flags
 
+    @property
+    def apart(self) -> bool:
+        return self.foreign or self.outside or (self.header and not self.heading)
+
+
+def _marks(token: str) -> bool:
+    """Whether one name (of a class, an id or a role) marks what is not the article."""
+    parts = PARTS.findall(CAMEL.sub(" ", token).lower())
+    around = ["", *parts, ""]
+    for i, p in enumerate(parts):
+        before, after = around[i], around[i + 2]
+        if before in MODIFIERS:
+            continue
+        if p in FOREIGN or p in WEAK and (len(parts) == 1 or after in CONTAINER or before in SITE and not after):
+            return True
+    return False
+
 
-def _named(attributes: str) -> tuple[bool, bool, bool]:
+def _named(attributes: list[tuple[str, str]]) -> tuple[bool, bool, bool]:
     """Whether the names of an element mark it as foreign to the article, whether it is hidden, and whether only from readers aloud."""
     foreign = hidden = silent = False
-    for kind, a, b, c in NAMES.findall(attributes):
-        kind, value = kind.lower(), a or b or c
+    for kind, value in attributes:
         if kind == "aria-hidden":
             silent = silent or value == "true"
         elif kind == "hidden" or (kind == "style" and "display:none" in value.replace(" ", "").lower()):
             hidden = True
         elif kind in ("class", "id", "role"):
             for token in value.split():
-                parts = PARTS.findall(CAMEL.sub(" ", token).lower())
-                told = [p for p, before in zip(parts, ["", *parts]) if p in FOREIGN and before not in MODIFIERS]
-                foreign = foreign or bool(told) and not (kind == "class" and not MODIFIERS.isdisjoint(parts)) and not (kind == "class" and parts[0] in NATIVE and parts[-1] not in FOREIGN)
+                if not foreign and _marks(token):
+                    parts = PARTS.findall(CAMEL.sub(" ", token).lower())
+                    modified = kind == "class" and not MODIFIERS.isdisjoint(parts)
+                    native = kind == "class" and parts[0] in NATIVE and parts[-1] not in FOREIGN
+                    foreign = not modified and not native
     return foreign, hidden, silent
 
 
-def _unwrapped(blocks: list[Block], mains: list[list]) -> None:
-    """Keeps as foreign only what is under a marked element that is not a wrapper of the page.
+def _unwrapped(blocks: list[Block], mains: dict[int, list], above: dict[int, int], main_above: dict[int, int]) -> None:
+    """Keeps as foreign only what is under a marked element that is not a wrapper of the page, and names the page's region.
 
-    ``mains`` has size of text, name, mark and enclosing elements of each main or article element; where no main element
-    has text, the longest article without a mark is the page's own (others may be comments or teasers).
+    ``mains`` has size of text, name, mark and nearest marked element of each main or article element; where no main
+    element has text, the longest article without a mark is the page's own (others may be comments or teasers).
+    ``above`` leads from a marked element to the next one around it, ``main_above`` likewise for main elements.
     """
-    own = [m for m in mains if m[1] == "main" and m[0]] or sorted((m for m in mains if m[1] == "article" and m[0] and not m[2]), key=lambda m: -m[0])[:1]
-    holds_main = {number for m in own for number in m[3]}
-    size: dict[int, int] = {}
+    for number in sorted(mains, reverse=True):  # inner elements have the larger numbers
+        if main_above[number]:
+            mains[main_above[number]][0] += mains[number][0]
+    own = [n for n, m in mains.items() if m[1] == "main" and m[0]] or sorted((n for n, m in mains.items() if m[1] == "article" and m[0] and not m[2]), key=lambda n: -mains[n][0])[:1]
+    holds_main: set[int] = set()
+    for n in own:
+        mark = mains[n][3]
+        while mark and mark not in holds_main:
+            holds_main.add(mark)
+            mark = above[mark]
+    size: dict[int, int] = dict.fromkeys(above, 0)
     for b in blocks:
-        for m in b.marks:
-            size[m] = size.get(m, 0) + len(b.text)
+        if b.mark:
+            size[b.mark] += len(b.text)
+    for mark in sorted(above, reverse=True):
+        if above[mark]:
+            size[above[mark]] += size[mark]
     total = sum(len(b.text) for b in blocks)
+    bad = {0: False}
+    for mark in sorted(above):
+        bad[mark] = (mark not in holds_main and 2 * size[mark] <= total) or bad[above[mark]]
+    inside = set()
+    for n in sorted(mains):
+        if n in own or main_above[n] in inside:
+            inside.add(n)
     for b in blocks:
-        b.foreign = any(m not in holds_main and 2 * size[m] <= total for m in b.marks)
+        b.foreign = bad[b.mark]
+        b.main = b.region in inside
+
+
+def _attributes(page: str, at: int, last_quote: dict[str, int]) -> tuple[list[tuple[str, str]], int, bool]:
+    """The attributes of a tag whose name ends at ``at``, where the tag ends, and whether it closes itself.
+
+    As in browsers a quote opens a value only right after the equals sign; one that is never closed is an ordinary sign.
+    """
+    out: list[tuple[str, str]] = []
+    length = len(page)
+    while True:
+        found = ATTRIBUTE.match(page, at)
+        if not found:
+            end = page.find(">", at)
+            return (out, end + 1, page[end - 1] == "/") if end >= 0 else (out, length, False)
+        name, at = found[1].lower(), found.end()
+        value = ""
+        if found[2]:
+            quote = page[at : at + 1]
+            if quote in last_quote and at < last_quote[quote]:
+                stop = page.find(quote, at + 1)
+                value, at = page[at + 1 : stop], stop + 1
+            else:
+                bare = BARE.match(page, at)
+                value, at = bare[0], bare.end()
+        if name in HIDING:
+            out.append((name, entities.unescape(value)))
 
 
 def blocks_of(page: str, unread_names: frozenset[str] = UNREAD, unread_silent: bool = True) -> list[Block]:
     """Text blocks in page order, with what encloses them; text in hidden elements and those of ``unread_names`` is left out."""
     out: list[Block] = []
-    stack: list[tuple[str, bool, bool]] = []  # name, foreign, unread
+    stack: list[tuple[str, bool, bool, int]] = []  # name, marked, unread, number
+    places: defaultdict[str, list[int]] = defaultdict(list)  # of the open elements of a name in the stack
     mains: dict[int, list] = {}
-    numbers, serial = [0], 0
+    above: dict[int, int] = {}
+    main_above: dict[int, int] = {}
+    marks, regions, serial = [0], [0], 0
     text: list[str] = []
     linked = 0
-    unread = foreign = links = main = outside = header = 0
+    unread = 0
+    last_quote = {q: page.rfind(q) for q in "\"'"}
 
     def close_block() -> None:
         nonlocal linked
         if text:
             whole = " ".join(entities.unescape("".join(text)).split())
             if whole:
-                names = [n for n, _, _ in stack[-4:]]
-                top = stack[-1][0] if stack else ""
-                flags = (main > 0, outside > 0, foreign > 0, any(n in HEADINGS for n in names), top == "p" or "p" in names, header > 0)
-                marks = tuple(n for n, x in zip(numbers[1:], stack, strict=True) if x[1]) if foreign else ()
-                out.append(Block(whole, linked, numbers[-1], flags, marks))
-                for number in numbers if main else ():
-                    if number in mains:
-                        mains[number][0] += len(whole)
+                near = [x[0] for x in stack[-4:]]
+                holders = [x for x in stack[-8:] if x[0] in BLOCK]
+                holders = holders[:-1] if len(holders) > 1 and holders[-1][0] in LEAF else holders
+                outside = any(places[n] for n in OUTSIDE)
+                flags = (False, outside, False, any(n in HEADINGS for n in near), "p" in near, bool(places["header"]))
+                out.append(Block(whole, linked, holders[-1][3] if holders else 0, flags, marks[-1], regions[-1]))
+                if regions[-1]:
+                    mains[regions[-1]][0] += len(whole)
             text.clear()
         linked = 0
 
     def leave(depth: int) -> None:
-        nonlocal unread, foreign, links, main, outside, header
+        nonlocal unread
         while len(stack) > depth:
-            name, was_foreign, was_unread = stack.pop()
-            numbers.pop()
-            foreign -= was_foreign
+            name, marked, was_unread, number = stack.pop()
+            places[name].pop()
             unread -= was_unread
-            links -= name == "a"
-            main -= name in MAIN
-            outside -= name in OUTSIDE
-            header -= name == "header"
+            if marked:
+                marks.pop()
+            if name in MAIN:
+                regions.pop()
 
     at, length = 0, len(page)
     while at < length:
-        found = TAG.search(page, at)
-        stop = found.start() if found else length
+        stop = page.find("<", at)
+        stop = length if stop < 0 else stop
         if stop > at and not unread:
             piece = page[at:stop]
             text.append(piece)
-            if links:
+            if places["a"]:
                 linked += len(piece)
-        if not found:
+        if stop == length:
             break
-        at = found.end()
-        name = found[2].lower() if found[2] else ""
-        if not name:
+        at = stop + 1
+        if page.startswith("!--", at):
+            end = at + 2 if page.startswith((">", "->"), at + 3) else page.find("-->", at + 3)
+            at = length if end < 0 else page.find(">", end) + 1
             continue
-        if found[1]:
-            if name in BLOCK or name in UNREAD or name in unread_names:
-                close_block()
-            for depth in range(len(stack) - 1, -1, -1):
-                if stack[depth][0] == name:
-                    leave(depth)
-                    break
+        closing = page.startswith("/", at)
+        found = TAG_NAME.match(page, at + closing)
+        if not found:
+            if closing or page[at : at + 1] in ("!", "?"):  # a comment of the wrong kind
+                end = page.find(">", at)
+                at = length if end < 0 else end + 1
+            elif not unread:
+                text.append("<")
             continue
+        name = found[0].lower()
+        attributes, at, itself = _attributes(page, found.end(), last_quote)
         if name in BLOCK or name in UNREAD or name in unread_names:
             close_block()
+        if closing:
+            if places[name]:
+                leave(places[name][-1])
+            continue
         if name in VOID:
             continue
         for same, fence in (CLOSES[name],) if name in CLOSES else (CLOSES["p"],) if name in BLOCK else ():
-            for depth in range(len(stack) - 1, -1, -1):
-                if stack[depth][0] in (same, name if name in CLOSES else same):
-                    leave(depth)
-                    break
-                if stack[depth][0] in fence:
-                    break
-        if found[3].endswith("/") and name not in BLOCK:
+            last = max((places[n][-1] for n in {same, name if name in CLOSES else same} if places[n]), default=-1)
+            if last >= 0 and last > max((places[n][-1] for n in fence if places[n]), default=-1):
+                leave(last)
+        if itself and name not in BLOCK:
             continue
-        was_foreign, hidden, silent = _named(found[3]) if found[3] else (False, False, False)
-        was_foreign = (was_foreign or name in FORM) and name not in ("html", "body")
-        was_unread = name in unread_names or hidden or (silent and unread_silent)
-        stack.append((name, was_foreign, was_unread))
+        marked, hidden, silent = _named(attributes) if attributes else (False, False, False)
+        marked = (marked or name in FORM) and name not in ("html", "body")
+        is_unread = name in unread_names or hidden or (silent and unread_silent)
         serial += 1
-        numbers.append(serial)
         if name in MAIN:
-            mains[serial] = [0, name, was_foreign, tuple(numbers)]
-        foreign += was_foreign
-        unread += was_unread
-        links += name == "a"
-        main += name in MAIN
-        outside += name in OUTSIDE
-        header += name == "header"
-        if name in RAW and (name != "noscript" or was_unread):  # their content is not markup
-            end = re.compile(f"</{name}\\s*>", re.I).search(page, at)
+            mains[serial] = [0, name, marked, marks[-1]]
+            main_above[serial] = regions[-1]
+            regions.append(serial)
+        if marked:
+            above[serial] = marks[-1]
+            marks.append(serial)
+        places[name].append(len(stack))
+        stack.append((name, marked, is_unread, serial))
+        unread += is_unread
+        if name in RAW and (name != "noscript" or is_unread):  # their content is not markup
+            end = re.compile(f"</{name}(?=[\\s/>])", re.I).search(page, at)
             stop = end.start() if end else length
             if not unread:
                 text.append(page[at:stop])
             at = stop
     close_block()
-    _unwrapped(out, list(mains.values()))
+    _unwrapped(out, mains, above, main_above)
     return out
 
 
-def costs(block: Block, any_main: bool, n_headers: int = 0) -> tuple[float, float]:
-    """Cost of the label boilerplate and of the label content: the two sides of a logistic score, in nats."""
+#: Features of a block and the weights that a fit is drawn towards (log odds of content).
+FEATURES = ("bias", "words", "links", "paragraph", "heading", "sentence", "notice", "outside", "foreign")
+PRIOR = np.array([-0.5, 0.45, -4.0, 1.0, 0.8, 0.5, -3.0, -12.0, -10.0])
+
+
+def features(block: Block) -> list[float]:
     words = block.text.count(" ") + 1
     share = min(1.0, block.linked / max(1, len(block.text)))
-    score = -0.5 + 0.9 * math.log1p(words) / 2 - 4.0 * share
-    score += 1.0 * block.paragraph + 0.8 * block.heading + (6.0 if block.main else -6.0 if any_main else 0.0)
-    score += 0.5 * (block.text[-1:] in ".!?…")
-    if "©" in block.text[:40] or "all rights reserved" in block.text.lower():
-        score -= 3.0
-    if block.outside or (block.header and not block.heading):
-        score -= 60.0
-    if block.foreign:
-        score -= 10.0
-    score = max(-80.0, min(80.0, score))
-    return math.log1p(math.exp(score)), math.log1p(math.exp(-score))
+    notice = "©" in block.text[:40] or "all rights reserved" in block.text.lower()
+    apart = block.outside or (block.header and not block.heading)
+    return [1.0, float(np.log1p(words)), share, float(block.paragraph), float(block.heading), float(block.text[-1:] in ".!?…"), float(notice), float(apart), float(block.foreign)]
+
+
+def fit(x: np.ndarray, y: np.ndarray, prior: np.ndarray = PRIOR, pull: float = 25.0, rounds: int = 20) -> np.ndarray:
+    """Logistic weights by Newton's method, drawn towards ``prior`` as by ``pull`` observations of each weight."""
+    w = prior.copy()
+    for _ in range(rounds):
+        p = 0.5 * (1.0 + np.tanh(0.5 * (x @ w)))
+        slope = x.T @ (y - p) - pull * (w - prior)
+        move = np.linalg.solve((x * np.maximum(p * (1 - p), 1e-9)[:, None]).T @ x + pull * np.eye(len(w)), slope)
+        w = w + move
+        if np.abs(move).max() < 1e-9:
+            break
+    return w
+
+
+def fit_weights(pages: DataFrame, html: str = "html", sample_pages: int = 400) -> np.ndarray:
+    """Weights from about ``sample_pages`` pages (at most twice as many; documented bound), chosen by a hash of their html."""
+    every = max(1, pages.count() // sample_pages)
+    some = pages.where(F.pmod(F.xxhash64(html), F.lit(every)) == 0).select(html).limit(2 * sample_pages)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            rows: list[list[float]] = []
+            for page in batch.column(0).to_pylist():
+                blocks = blocks_of(page or "")
+                if any(b.main for b in blocks):
+                    rows += [[*features(b), float(b.main)] for b in blocks]
+            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.list_(pa.float64()))], ["row"])
+
+    held = [r["row"] for r in some.mapInArrow(run, "row array<double>").collect()]
+    m = np.array(held) if held else np.zeros((0, len(PRIOR) + 1))
+    return fit(m[:, :-1], m[:, -1])
+
+
+def costs(block: Block, weights: np.ndarray = PRIOR) -> tuple[float, float]:
+    """Cost of the label boilerplate and of the label content: the two sides of the logistic score, in nats."""
+    score = max(-80.0, min(80.0, float(np.dot(features(block), weights))))
+    return float(np.logaddexp(0.0, score)), float(np.logaddexp(0.0, -score))
 
 
 class Flow:
@@ -280,38 +400,46 @@ class Flow:
                 v = to[e]
 
 
-def label(blocks: list[Block], adjacency: float = 0.4, proximity: float = 0.8) -> list[bool]:
+def label(blocks: list[Block], weights: np.ndarray = PRIOR, adjacency: float = 0.4, proximity: float = 0.8, region: float = 6.0) -> list[bool]:
     """True for content: the source side of the minimum cut."""
     n = len(blocks)
     if not n:
         return []
-    flow = Flow(n + 2)
-    any_main = any(b.main and not b.foreign and not b.outside for b in blocks)
+    source, sink, inner, outer = n, n + 1, n + 2, n + 3
+    flow = Flow(n + 4)
+    any_main = any(b.main and not b.apart for b in blocks)
     last: dict[int, int] = {}
+    tie = lambda i, j, c: flow.edge(i, j, *[c if blocks[i].apart == blocks[j].apart else 0.1 * c] * 2)
+    flow.edge(source, inner, 1e9)
+    flow.edge(outer, sink, 1e9)
     for i, b in enumerate(blocks):
-        boilerplate, content = costs(b, any_main)
-        flow.edge(n, i, boilerplate)
-        flow.edge(i, n + 1, content)
+        boilerplate, content = costs(b, weights)
+        flow.edge(source, i, boilerplate)
+        flow.edge(i, sink, content)
+        if any_main:
+            near = inner if b.main else outer
+            flow.edge(near, i, region, region)
         if i:
-            flow.edge(i - 1, i, adjacency, adjacency)
+            tie(i - 1, i, adjacency)
         if b.parent in last:
-            flow.edge(last[b.parent], i, proximity, proximity)
+            tie(last[b.parent], i, proximity)
         last[b.parent] = i
-    return flow.cut(n, n + 1)[:n]
+    return flow.cut(source, sink)[:n]
 
 
-def main_text(page: str | None) -> str:
+def main_text(page: str | None, weights: np.ndarray = PRIOR) -> str:
     """The article's text: content blocks in page order, joined by one blank."""
     blocks = blocks_of(page or "")
-    return " ".join(b.text for b, keep in zip(blocks, label(blocks), strict=True) if keep)
+    return " ".join(b.text for b, keep in zip(blocks, label(blocks, weights), strict=True) if keep)
 
 
-def extract(pages: DataFrame, keep: list[str], html: str = "html") -> DataFrame:
+def extract(pages: DataFrame, keep: list[str], html: str = "html", weights: np.ndarray | None = None) -> DataFrame:
     """``keep`` columns with ``text`` and ``n_chars`` (code points); one Arrow pass, no shuffle."""
+    weights = fit_weights(pages, html) if weights is None else weights
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            texts = [main_text(x) for x in batch.column(batch.num_columns - 1).to_pylist()]
+            texts = [main_text(x, weights) for x in batch.column(batch.num_columns - 1).to_pylist()]
             columns = [batch.column(i) for i in range(batch.num_columns - 1)]
             yield pa.RecordBatch.from_arrays([*columns, pa.array(texts, pa.string()), pa.array([len(t) for t in texts], pa.int64())], [*keep, "text", "n_chars"])
 

@@ -4,6 +4,7 @@ import hashlib
 import html
 import json
 import re
+import time
 import zlib
 
 import numpy as np
@@ -382,7 +383,43 @@ def test_names_of_wrappers_do_not_empty_a_page():
     assert html_mincut.main_text('<article class="post has-comments"><p>All of the text is in here.</p></article>') == "All of the text is in here."
     assert html_mincut.main_text("<form><p>A page in one form, with its own words.</p></form>") == "A page in one form, with its own words."
     named = html_mincut.Block("words " * 2000 + "end.", 0, 0, (True, False, True, False, True, False))
-    assert html_mincut.label([named]) == [True]  # a name is outweighed by a main element and long text
+    plain = html_mincut.Block("words here.", 0, 0, (True, False, False, False, True, False))
+    assert html_mincut.label([named, plain]) == [True, True]  # a name is outweighed by a main element and long text
+    for name in ("post-more", "legal-history", "side-effects", "notice-of-intent", "share-holders", "follow-up", "entry-header-image"):
+        assert html_mincut.main_text(f"<article><p class={name}>Some words of the article stand here.</p></article><nav>x</nav>").startswith("Some words"), name
+    for name in ("more", "more-links", "site-notice", "cookie-notice", "share", "share-buttons", "side", "legal", "ad", "adBox", "reader-comments"):
+        assert html_mincut.main_text(f"<article><p>Some words of the article stand here.</p><p class={name}>Other words stand here.</p><p>And more of it.</p></article>") == "Some words of the article stand here. And more of it.", name
+
+
+def test_the_cut_changes_labels():
+    page = "<div><h2>Why</h2><p>The first paragraph goes on for quite a few words before it ends.</p><p>as said <a href=x>over there</a></p><p>The last paragraph goes on for quite a few words before it ends, too.</p></div>"
+    page += "<div><ul>" + "".join(f"<li><a href=/{i}>Link {i}</a></li>" for i in range(8)) + "<li>or more</li></ul></div>"
+    blocks = html_mincut.blocks_of(page)
+    own = [b < c for c, b in map(html_mincut.costs, blocks)]
+    cut = html_mincut.label(blocks)
+    assert own != cut and cut == [True] * 4 + [False] * 9  # the short line with a link is won, the last item of the menu lost
+    inside = html_mincut.blocks_of("<main><p>see <a href=x>there</a></p><p>A paragraph of words, as long as any other is.</p></main><p>And after it stands a line, as long as any other is.</p>")
+    assert html_mincut.label(inside) == [True, True, False] and [c > b for c, b in map(html_mincut.costs, inside)][2]
+
+
+def test_weights_are_fitted(spark, sf):
+    pages = table(spark, sf, "pages")
+    w = html_mincut.fit_weights(pages)
+    assert (w == html_mincut.fit_weights(pages.repartition(3))).all() or np.allclose(w, html_mincut.fit_weights(pages.repartition(3)))
+    assert np.abs(w - html_mincut.PRIOR).max() > 0.05 and (html_mincut.fit_weights(pages.limit(0)) == html_mincut.PRIOR).all()
+    assert html_mincut.extract(pages.limit(0), ["page_id"]).count() == 0
+
+
+def test_tags_are_read_as_browsers_read_them():
+    text = lambda page: " ".join(b.text for b in html_mincut.blocks_of(page))
+    assert text("<article><p title=it's>alpha beta.</p><p>We don't know.</p></article>") == "alpha beta. We don't know."
+    assert text('<p data-id="ad">one</p><p title="a > b">two</p><p title="x>three') == "one two three"
+    assert text("a < b <!--> c --> <!-- d -- > --> e <![CDATA[f]]> </1> &lt;g&gt; <script>x</scripty></script >h") == "a < b c --> e <g> h"
+    for n in (20_000,):
+        for page in ('<a title="x ' * n, "<b>" * n + "</i>" * n + "end", "<b>" * n + "<p>x</p>" * n, "<div class=ad>" * n + "<p>x</p>" * n, "<ul><li><ul>" + "<b>" * n + "<li>x</li>" * n, "<article>" * n + "<p>x</p>" * n):
+            began = time.perf_counter()
+            html_mincut.blocks_of(page)
+            assert time.perf_counter() - began < 5
 
 
 def test_cut_is_minimal():
