@@ -6,7 +6,8 @@ text are taken around the occurrences of the template's rarest words in that tex
 stands and as often as it stands there.
 
 Defined results: null and empty texts hold no notice; a template found twice in a text gives two rows; overlapping
-finds of one template keep the better covered; repeated rows are scanned alike; empty input gives empty output.
+finds of one template keep the better covered (ties: the shorter, then the earlier); repeated rows are scanned alike; other
+columns are ignored; empty input gives empty output.  Notices that share most of their words may be found side by side.
 """
 
 from __future__ import annotations
@@ -39,6 +40,22 @@ TEMPLATES = {
     "Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
     "isc": "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright "
     "notice and this permission notice appear in all copies.",
+    "bsd-conditions": "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: "
+    "Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. "
+    "Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other "
+    "materials provided with the distribution.",
+    "mpl-2.0-header": "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, "
+    "You can obtain one at https://mozilla.org/MPL/2.0/.",
+    "lgpl-2.1-header": "This library is free software; you can redistribute it and/or modify it under the terms of the GNU Lesser General Public License as published by the "
+    "Free Software Foundation; either version 2.1 of the License, or (at your option) any later version.",
+    "agpl-3.0-header": "This program is free software: you can redistribute it and/or modify it under the terms of the GNU Affero General Public License as published by the "
+    "Free Software Foundation, either version 3 of the License, or (at your option) any later version.",
+    "unlicense": "This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, "
+    "either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means.",
+    "cc-by-4.0-line": "This work is licensed under a Creative Commons Attribution 4.0 International License",
+    "cc-by-sa-4.0-line": "This work is licensed under a Creative Commons Attribution-ShareAlike 4.0 International License",
+    "boost-1.0-line": "Distributed under the Boost Software License, Version 1.0",
+    "bsd-style-line": "Use of this source code is governed by a BSD-style license that can be found in the LICENSE file",
 }
 
 

@@ -14,7 +14,7 @@
 
 Defined results: null, empty and blank texts have size 0 and are taken 0 words; a source without words gets target 0;
 repeated rows are separate documents; empty input gives empty output; the same seed gives the same mix whatever the
-partitioning.
+partitioning; columns of any name pass through :func:`mix`, where the caller's columns live in one struct.
 """
 
 from __future__ import annotations
@@ -104,7 +104,7 @@ def _taken_before(x: Column) -> Column:
     return (_ranked(k) * F.col("_len") + inside).cast("long")
 
 
-def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "source", text: str = "text", max_repeats: int = 3,
+def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "source", text: str | Column = "text", max_repeats: int = 3,
              block_words: int = 256, shard_docs: int = 512, max_shards: int = 65_536, shard_blocks: int = 32, common_block: bool = False, weights: tuple[int, ...] = WEIGHTS) -> DataFrame:
     """``keep`` columns with ``size, source_size, target, taken`` and the pieces of the shard's plan that :func:`mix` needs.
 
@@ -113,10 +113,10 @@ def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "sou
     one block whatever the corpus around a source; texts without words take no part and are spread over all shards.
     ``common_block`` cuts all sources by the length that suits the smallest one, as the SQL of ``op4`` does.
     """
-    id_col = keep[0]
+    id_col, body = keep[0], F.col(text) if isinstance(text, str) else text
     columns = list(dict.fromkeys([*keep, source]))
     narrow = list(dict.fromkeys([id_col, source]))
-    sizes = staged(docs.select(*narrow, n_words(F.col(text)).alias("size")), "sizes")
+    sizes = staged(docs.select(*narrow, n_words(body).alias("size")), "sizes")
     n_docs = sizes.count()
     shards = max(1, min(max_shards, -(-n_docs // shard_docs)))
     targets = staged(source_targets(sizes, source, weights=weights, max_repeats=max_repeats), "targets")
@@ -158,8 +158,9 @@ def plan_mix(docs: DataFrame, keep: list[str], seed: int = 7, source: str = "sou
     quotas = staged(quotas.withColumnRenamed(source, "_source").withColumnRenamed("_shard", "_in"), "quotas")
 
     wide = set(columns) - set(narrow)
-    placed = shard(docs.select(*columns, n_words(F.col(text)).alias("size")) if wide else sizes)
+    placed = shard(docs.select(*columns, n_words(body).alias("size")) if wide else sizes)
     stream = W.partitionBy(source, "_shard").orderBy("_order", id_col, "size", *sorted(wide))
+    # Equal ids are laid out by size, then by the rest of the row.
     placed = placed.withColumn("_end", F.sum("size").over(stream.rowsBetween(W.unboundedPreceding, 0)))
     df = placed.join(quotas, F.col(source).eqNullSafe(F.col("_source")) & (F.col("_shard") == F.col("_in")))  # one row a shard and source
     df = df.withColumn("_first", F.col("_end") - F.col("size"))
@@ -175,11 +176,12 @@ def mix(docs: DataFrame, id_col: str = "doc_id", source: str = "source", text: s
     it).  Texts are shuffled once, to their shard.
     """
     columns = docs.columns
-    rows = docs.select(F.col(id_col).alias("_id"), F.col(source).alias("_from"), F.col(text).alias("_text"), F.struct(*columns).alias("_row"))
-    plan = plan_mix(rows, ["_id", "_from", "_text", "_row"], source="_from", text="_text", **options).where(F.col("taken") > 0)
-    pieces = F.regexp_extract_all("_text", F.lit(f"[\\x20\\x09-\\x0D]*{WORD}"), F.lit(0))
+    rows = docs.select(F.col(f"`{id_col}`").alias("_id"), F.col(f"`{source}`").alias("_from"), F.struct(*[F.col(f"`{c}`") for c in columns]).alias("_row"))
+    plan = plan_mix(rows, ["_id", "_from", "_row"], source="_from", text=F.col("_row")[text], **options).where(F.col("taken") > 0)
+    body = F.col("_row")[text]
+    pieces = F.regexp_extract_all(body, F.lit(f"[\\x20\\x09-\\x0D]*{WORD}"), F.lit(0))
     part = F.array_join(F.filter(pieces, lambda _, i: _chosen(_block(F.col("_first") + i))), "")
     again = F.when(F.col("_rest") > 0, F.array(part)).otherwise(F.array().cast("array<string>"))
-    copies = F.filter(F.concat(F.array_repeat("_text", F.col("_all").cast("int")), again), lambda t: t != "")
+    copies = F.filter(F.concat(F.array_repeat(body, F.col("_all").cast("int")), again), lambda t: t != "")
     mixed = plan.select("_row", F.explode(copies).alias("_new"))
     return mixed.select(*[F.col("_new").alias(c) if c == text else F.col("_row")[c].alias(c) for c in columns])

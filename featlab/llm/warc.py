@@ -1,12 +1,15 @@
 """WARC derivatives: every response record gets a metadata record and a plain-text conversion record linked to it.
 
-Both derivatives name their response (``WARC-Refers-To``, its target URI and date), carry its HTTP headers and payload
-digest, and have digests and a record id of their own that depend only on their content, so reruns give equal records.
+Both derivatives name their response (``WARC-Refers-To``, its target URI and date), carry its HTTP status line and headers
+(in the metadata's fields, and as extension headers of the conversion) and its payload digest, and have digests and a record
+id of their own that depend only on their content, so reruns give equal records.  :func:`response_records` gives the
+responses themselves as records under the ids that the derivatives refer to.
 The conversion is all text that a browser may show, forms, controls and noscript included; hidden elements, scripts, styles,
 templates, the head and fallbacks of embedded media are left out.  One Arrow pass; nothing is shuffled.
 
 Defined results: null or blank html is a response with an empty payload, whose conversion is empty; null urls become the
-empty target; repeated rows give equal records (the response's id also covers its row id); empty input gives empty output.
+empty target; repeated rows give equal records (the response's id also covers its row id); line ends inside a title, link or
+header become blanks; other columns are ignored; empty input gives empty output.
 """
 
 from __future__ import annotations
@@ -58,6 +61,33 @@ def _record(kind: str, headers: list[tuple[str, str]], block: str) -> tuple[str,
     return rid, own, "WARC/1.1" + END + "".join(f"{k}: {v}{END}" for k, v in head) + END + block
 
 
+def _source_headers(http: str) -> list[str]:
+    """Status line and headers of a response, one a line."""
+    return [" ".join(x.split()) for x in http.split(END) if x.strip()] or ["HTTP/1.1 200"]
+
+
+def response_records(source: DataFrame, id_col: str = "page_id") -> DataFrame:
+    """``id, record_id, payload_digest, block_digest, record``: the responses as whole records, headers and payload."""
+    kind = dict(source.dtypes)[id_col]
+    names = [id_col, "record_id", "payload_digest", "block_digest", "record"]
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            out: list[list] = [[] for _ in names]
+            for key, uri, date, http, payload in zip(*[batch.column(i).to_pylist() for i in range(5)], strict=True):
+                uri, own = "".join(uri.split()), digest(payload.encode())
+                block = END.join(_source_headers(http)) + END + END + payload
+                rid, whole = record_id("response", str(key), uri, date, own), digest(block.encode())
+                head = [("WARC-Type", "response"), ("WARC-Record-ID", rid), ("WARC-Date", date), ("WARC-Target-URI", uri), ("WARC-Payload-Digest", own), ("WARC-Block-Digest", whole),
+                        ("Content-Type", "application/http; msgtype=response"), ("Content-Length", str(len(block.encode())))]
+                record = "WARC/1.1" + END + "".join(f"{k}: {v}{END}" for k, v in head) + END + block
+                for column, value in zip(out, (key, rid, own, whole, record), strict=True):
+                    column.append(value)
+            yield pa.RecordBatch.from_arrays([pa.array(out[0], batch.column(0).type), *[pa.array(c, pa.string()) for c in out[1:]]], names)
+
+    return source.select(id_col, "target_uri", "date", "http_headers", "payload").mapInArrow(run, f"`{id_col}` {kind}, record_id string, payload_digest string, block_digest string, record string")
+
+
 def derivatives(source: DataFrame, id_col: str = "page_id", links: bool = True) -> DataFrame:
     """Two rows per response: ``id, kind, record_id, refers_to, target_uri, source_digest, block_digest, n_bytes, content, record``."""
     names = [id_col, "kind", "record_id", "refers_to", "target_uri", "source_digest", "block_digest", "n_bytes", "content", "record"]
@@ -75,8 +105,9 @@ def derivatives(source: DataFrame, id_col: str = "page_id", links: bool = True)
                 visible = COMMENT.sub("", payload)
                 title, lang = TITLE.search(visible), LANG.search(visible)
                 fields = [("source-payload-digest", payload_digest), ("source-payload-length", str(len(data)))]
-                status, *lines = [x for x in http.split(END) if x]
+                status, *lines = _source_headers(http)
                 fields += [("source-status", status), *(("source-header", x) for x in lines)]
+                carried = [("X-Source-Status", status), *(("X-Source-Header", x) for x in lines)]
                 if title:
                     fields.append(("title", " ".join(entities.unescape(title[1]).split())))
                 if lang:
@@ -92,7 +123,7 @@ def derivatives(source: DataFrame, id_col: str = "page_id", links: bool = True)
                 text = "\n".join(b.text for b in blocks_of(payload, UNRENDERED, unread_silent=False))
                 for record_kind, mime, block, more in (
                     ("metadata", "application/warc-fields", meta, []),
-                    ("conversion", "text/plain; charset=utf-8", text, [("WARC-Source-Payload-Digest", payload_digest)]),
+                    ("conversion", "text/plain; charset=utf-8", text, [("WARC-Source-Payload-Digest", payload_digest), *carried]),
                 ):
                     rid, own, whole = _record(record_kind, [*common, *more, ("Content-Type", mime)], block)
                     for column, value in zip(out, (key, record_kind, rid, parent, uri, payload_digest, own, len(block.encode()), block, whole), strict=True):
@@ -115,7 +146,9 @@ def parse(data: str) -> list[tuple[dict[str, str], str]]:
     while at < len(raw):
         stop = raw.index(b"\r\n\r\n", at)
         lines = raw[at:stop].decode().split(END)
-        headers = dict(x.split(": ", 1) for x in lines[1:])
+        headers = {}
+        for name, value in (x.split(": ", 1) for x in lines[1:]):  # a header that repeats keeps all its values
+            headers[name] = f"{headers[name]}\n{value}" if name in headers else value
         size = int(headers["Content-Length"])
         out.append((headers, raw[stop + 4 : stop + 4 + size].decode()))
         at = stop + 8 + size

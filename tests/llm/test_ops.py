@@ -83,8 +83,9 @@ def test_mixed_texts_hold_the_words_taken(docs, odd):
         for r in mixing.plan_mix(df, ["doc_id"]).collect():
             plan[r["doc_id"]] = plan.get(r["doc_id"], 0) + r["taken"]
         got = {}
+        df = df.withColumn("_row", F.lit(1)).withColumn("_text", F.lit("x")).withColumn("_len", F.lit(2))
         mixed = mixing.mix(df)
-        assert mixed.columns == df.columns
+        assert mixed.columns == df.columns and not mixed.where("_row <> 1 or _text <> 'x' or _len <> 2").count()
         for r in mixed.collect():
             got[r["doc_id"]] = got.get(r["doc_id"], 0) + len(WORD.findall(r["text"]))
         assert got == {k: v for k, v in plan.items() if v}
@@ -457,6 +458,39 @@ def test_derivatives_link_and_round_trip(spark, sf, tmp_path):
     assert sorted(b for _, b in found) == sorted(r["content"] for r in rows) and all(h["WARC-Refers-To"].startswith("<urn:uuid:") for h, _ in found)
 
 
+def test_derivatives_equal_plain_ones(spark):
+    """Ids, digests and headers recomputed from the specification, not with the module's own helpers."""
+    import base64
+    import uuid
+
+    sha = lambda b: "sha1:" + base64.b32encode(hashlib.sha1(b).digest()).decode()
+    page = "<html lang=en><head><title>A\n title</title></head><body><p>Öne</p><a href='/x'>two</a></body></html>"
+    df = spark.createDataFrame([(7, "http://a/b", page, "clash"), (7, "http://a/b", page, "clash"), (8, None, None, None)], "page_id bigint, url string, html string, record string")
+    source = warc.responses(df)
+    whole = {r["page_id"]: r for r in warc.response_records(source).collect()}
+    rows = warc.derivatives(source).collect()
+    assert len(rows) == 6
+    for key, uri, html_text in ((7, "http://a/b", page), (8, "", "")):
+        own = sha(html_text.encode())
+        rid = "\x00".join(("response", str(key), uri, "2024-01-01T00:00:00Z", own)).encode()
+        parent = f"<urn:uuid:{uuid.UUID(bytes=hashlib.sha1(rid).digest()[:16], version=5)}>"
+        http = ["HTTP/1.1 200 OK", "Content-Type: text/html; charset=utf-8", f"Content-Length: {len(html_text.encode())}"]
+        [(head, block)] = warc.parse(whole[key]["record"] + "\r\n\r\n")
+        assert head["WARC-Record-ID"] == parent and head["WARC-Payload-Digest"] == own and block == "\r\n".join(http) + "\r\n\r\n" + html_text and head["WARC-Block-Digest"] == sha(block.encode())
+        for r in (r for r in rows if r["page_id"] == key):
+            [(head, block)] = warc.parse(r["record"] + "\r\n\r\n")
+            assert r["refers_to"] == head["WARC-Refers-To"] == parent and r["source_digest"] == own and head["WARC-Refers-To-Target-URI"] == uri
+            assert block == r["content"] and head["WARC-Block-Digest"] == r["block_digest"] == sha(block.encode()) and r["n_bytes"] == len(block.encode()) == int(head["Content-Length"])
+            if r["kind"] == "metadata":
+                fields = [x.split(": ", 1) for x in block.split("\r\n") if x]
+                assert [v for k, v in fields if k == "source-status"] == http[:1] and [v for k, v in fields if k == "source-header"] == http[1:]
+                if key == 7:
+                    assert ["title", "A title"] in fields and ["outlink", "http://a/x L a/@href"] in fields and ["language", "en"] in fields
+            else:
+                assert head["X-Source-Status"] == http[0] and head["X-Source-Header"].split("\n") == http[1:] and block == ("Öne\ntwo" if key == 7 else "")
+    assert warc.derivatives(source.limit(0)).count() == 0 and warc.response_records(source.limit(0)).count() == 0
+
+
 def test_conversion_keeps_text_of_forms(spark):
     page = """<head><title>T</title></head><body><form><p>Visible &amp; kept</p><label>Name</label><select><option>one<option>two</select><textarea>a &lt;b></textarea><button>Send</button>
     <dialog open>Dialog</dialog><noscript><p>No script</p></noscript><p aria-hidden=true>seen</p><p hidden>gone</p><script>gone()</script><template>gone</template></form>"""
@@ -578,6 +612,42 @@ def test_alignment_rises_and_matches():
         assert all(a[i] == b[j] for i, j in pairs) and all(x[0] < y[0] and x[1] < y[1] for x, y in zip(pairs, pairs[1:]))
 
 
+def common_rising(a, b):
+    """Longest common subsequence by dynamic programming."""
+    best = np.zeros((len(a) + 1, len(b) + 1), int)
+    for i in range(len(a)):
+        for j in range(len(b)):
+            best[i + 1, j + 1] = best[i, j] + 1 if a[i] == b[j] else max(best[i, j + 1], best[i + 1, j])
+    return best[-1, -1]
+
+
+def test_alignment_is_longest_where_words_are_unique():
+    rng = np.random.default_rng(4)
+    for _ in range(60):  # without repeats patience finds a longest common subsequence
+        a, b = rng.permutation(30)[:20].astype(str).tolist(), rng.permutation(30)[:20].astype(str).tolist()
+        assert len(licenses.align(a, b)) == common_rising(a, b)
+        pairs = sorted((int(x), int(y)) for x, y in zip(rng.permutation(15), rng.permutation(15)))
+        rising = licenses.rising(pairs)
+        assert len(rising) == common_rising([y for _, y in pairs], sorted(y for _, y in pairs))
+
+
+def test_license_query_finds_what_a_full_alignment_finds(spark, sf, docs):
+    got = {}
+    for r in queries.op9_license_scan(spark, sf).collect():
+        got.setdefault(r["doc_id"], set()).add(r["license"])
+    templates = {k: licenses.normal(v) for k, v in licenses.TEMPLATES.items()}
+    for r in docs.collect():
+        words, found = licenses.normal(r["text"]), set()
+        for name, t in templates.items():
+            present = [w in set(t) for w in words]
+            for i in np.flatnonzero(present):
+                part = words[i : i + len(t)]
+                if len(set(part) & set(t)) >= 0.8 * len(set(t)) and common_rising(part, t) >= 0.8 * len(t):
+                    found.add(name)
+        assert found <= got.get(r["doc_id"], set()), r["doc_id"]
+    assert got and licenses.scan(docs.limit(0)).count() == 0
+
+
 # ---- nearest neighbours
 
 
