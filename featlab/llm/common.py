@@ -46,7 +46,7 @@ def staged(df: DataFrame, label: str) -> DataFrame:
     """Writes ``df`` once as Parquet in the shared folder and returns the table read back.
 
     This cuts lineage: a lost executor costs a re-read, not a recomputation, and later jobs scan only the
-    columns they need.  :func:`discard` removes the table when nothing reads it any more, :func:`discard_all` what is left
+    columns they need.  :func:`discard` removes the table when nothing reads it any more, :func:`discard_since` what is left
     when a run has ended.
     """
     spark = df.sparkSession
@@ -71,9 +71,14 @@ def discard(*tables: DataFrame) -> None:
         _remove(t.sparkSession, [t.staged_path])
 
 
-def discard_all(spark: SparkSession, but: Iterable[DataFrame] = ()) -> None:
-    """Removes what this process has staged, but for the given tables; for the end of a run whose result has been written."""
-    kept = {t.staged_path for t in but}
+def standing() -> frozenset[str]:
+    """Names of the staged tables of this process that stand now."""
+    return frozenset(_staged)
+
+
+def discard_since(spark: SparkSession, before: frozenset[str], but: Iterable[DataFrame] = ()) -> None:
+    """Removes what was staged after ``before`` was taken, but for the given tables; for the end of a run whose result is written."""
+    kept = before | {t.staged_path for t in but}
     _remove(spark, [p for p in list(_staged) if p not in kept])
 
 

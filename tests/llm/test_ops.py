@@ -726,3 +726,36 @@ def test_pipeline_stages(spark, sf, docs):
             assert kept.count() == before.count() and not any(any(brute_secrets(r["text"])[:3]) for r in kept.collect())
     last = corpus_pipeline.STAGES[-1][1](spark, kept, sf)
     assert last.groupBy("sequence_id").agg(F.sum("length").alias("n")).agg(F.max("n")).first()[0] <= 2048
+
+
+def test_stages_take_odd_rows(spark, odd, sf, monkeypatch):
+    """Nulls, empties, ties, repeats, clashing names and empty tables, stage by stage."""
+    import corpus_pipeline
+
+    stages = dict(corpus_pipeline.STAGES)
+    wide = odd.drop("size").withColumn("_row", F.lit("r")).withColumn("_text", F.lit("t")).withColumn("kept", F.lit(False)).withColumn("digest", F.lit("d")).withColumn("_all", F.lit(0))
+    key = "Zk3" + "9qLw8xT0vB5nM2cR7yK1" * 2
+    long = spark.createDataFrame([(20, " ".join(f"w{i}" for i in range(200_000)) + f" password={key}", "a", "en", 1, "r", "t", False, "d", 0), (20, " ".join(f"w{i}" for i in range(200_000)) + " x", "a", "en", 1, "r", "t", False, "d", 0)], wide.schema)
+    rows = wide.unionByName(long)
+    quality_kept = stages["quality_rules"](spark, rows, sf).collect()
+    assert sorted(r["doc_id"] for r in quality_kept) == [20, 20] and all(r["kept"] is False and r["_row"] == "r" for r in quality_kept)
+    near = stages["near_duplicates"](spark, rows, sf).collect()
+    assert sorted(r["doc_id"] for r in near) == [1, 2, 3, 4, 5, 6, 7, 20]
+    clean = {(r["doc_id"], r["text"]) for r in stages["secret_scans"](spark, rows, sf).collect()}
+    assert len(clean) == 9 and any(t and t.endswith(" [secret]") for _, t in clean) and (1, None) in clean
+    mixed = stages["source_mix"](spark, rows, sf)
+    assert mixed.columns == rows.columns and {r["doc_id"] for r in mixed.select("doc_id").collect()} <= {4, 5, 6, 7, 20}
+    packed = stages["best_fit_packing"](spark, rows, sf).groupBy("doc_id").agg(F.sum("length").alias("n")).collect()
+    assert {r["doc_id"]: r["n"] for r in packed}[1] == 1 and len(packed) == 8
+    for name, stage in corpus_pipeline.STAGES:
+        got = stage(spark, wide.limit(0), sf)
+        assert got.count() == 0 and (name == "best_fit_packing" or got.columns == wide.columns)
+
+
+def test_a_run_leaves_one_table(spark, sf):
+    import corpus_pipeline
+    from featlab.llm import common
+
+    before = common.standing()
+    out = corpus_pipeline.run(spark, sf)
+    assert common.standing() - before == {out.staged_path} and out.count() > 0
