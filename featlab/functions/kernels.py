@@ -66,15 +66,33 @@ def fold(df: DataFrame, names: list[str], step: Callable[[np.ndarray | None, np.
         rows = [_packed(k, part, a) for k, a in held.items()]
         yield pa.RecordBatch.from_pylist(rows, pa.schema([("key", pa.int32()), ("part", pa.int32()), ("n_rows", pa.int32()), ("data", pa.binary())]))
 
+    narrow = df.select(*columns)
+    return meet_in_tree(narrow.mapInArrow(run, _SCHEMA), combine, leaves_of(narrow), fan)
+
+
+def leaves_of(df: DataFrame) -> float:
+    """Partitions that a scan of ``df`` may have, from the optimizer's own size estimate; no job runs."""
+    spark = df.sparkSession
+    size = float(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
+    split = float(spark._jsparkSession.sessionState().conf().filesMaxPartitionBytes())
+    return 4 * size / split + int(spark.conf.get("spark.sql.shuffle.partitions"))
+
+
+def meet_in_tree(partials: DataFrame, combine: Callable[[list[np.ndarray]], np.ndarray], leaves: float, fan: int = 64) -> dict[int, np.ndarray]:
+    """Meets the matrices of neighbouring partitions, ``fan`` at a time, level by level until at most ``fan`` per key are left for
+    the driver.  No task holds more than ``fan`` matrices (a little more where ``leaves`` was estimated too low).
+    """
+
     def meet(t: pa.Table) -> pa.Table:
         t = t.sort_by("part")
         a = combine([_unpacked(r, d) for r, d in zip(t["n_rows"].to_pylist(), t["data"].to_pylist(), strict=True)])
-        return pa.Table.from_pylist([_packed(t["key"][0].as_py(), t["part"][0].as_py(), a)], pa.schema([("key", pa.int32()), ("part", pa.int32()), ("n_rows", pa.int32()), ("data", pa.binary())]))
+        return pa.Table.from_pylist([_packed(t["key"][0].as_py(), t["part"][0].as_py() // fan, a)], pa.schema([("key", pa.int32()), ("part", pa.int32()), ("n_rows", pa.int32()), ("data", pa.binary())]))
 
-    partials = df.select(*columns).mapInArrow(run, _SCHEMA)
-    partials = partials.groupBy("key", F.pmod("part", F.lit(fan))).applyInArrow(meet, _SCHEMA)
+    levels = max(1, math.ceil(math.log(max(leaves, 2.0), fan)) - 1)
+    for _ in range(min(levels, 4)):
+        partials = partials.groupBy("key", F.floor(F.col("part") / fan)).applyInArrow(meet, _SCHEMA)
     out: dict[int, list] = {}
-    for r in sorted(partials.collect(), key=lambda r: (r["key"], r["part"])):  # at most fan matrices per key
+    for r in sorted(partials.collect(), key=lambda r: (r["key"], r["part"])):
         out.setdefault(r["key"], []).append(_unpacked(r["n_rows"], r["data"]))
     return {k: combine(v) for k, v in out.items()}
 
@@ -255,16 +273,37 @@ def leverage(df: DataFrame, columns: list[str], inverse: np.ndarray, out: str =
     return df.mapInArrow(run, ", ".join(f"`{n}` {t}" for n, t in df.dtypes if n in names) + f", `{out}` double")
 
 
-def sample_rows(df: DataFrame, score: Column, m: float, total: float, draw: str = "poisson", u: str = "draw", weight: str = "w") -> DataFrame:
+def with_draw(df: DataFrame, u: str = "draw") -> DataFrame:
+    """A uniform draw per row: the table's own column ``u``, or the hash of all its columns where it has none."""
+    if u in df.columns:
+        return df
+    h = F.conv(F.substring(F.md5(F.concat_ws("|", *[F.coalesce(F.col(f"`{c}`").cast("string"), F.lit("~")) for c in df.columns])), 1, 8), 16, 10)
+    return df.withColumn(u, h.cast("bigint") / 4294967296.0)
+
+
+def sample_rows(df: DataFrame, score: Column, m: float, total: float, draw: str = "poisson", u: str = "draw", weight: str = "w", trial: int = 0) -> DataFrame:
     """Rows drawn with probability proportional to ``score`` (which sums to ``total``), with the inverse probability as weight.
 
-    poisson: keep where u < min(1, m score / total), one narrow pass; exact_m: the m smallest -ln(1 - u) / score.
-    Draws hang on the row's own hash ``u``, so retries and repartitioning draw the same rows.
+    poisson: keep where u < min(1, m score / total), one narrow pass; exact_m: the m smallest -ln(1 - u) / score;
+    with_replacement: each row as often as a Poisson count of mean m score / total says (what m draws give in the limit),
+    weighed by that count over its mean.  Draws hang on the row's own hash ``u``, so retries and repartitioning draw the
+    same rows; ``trial`` gives independent draws.
     """
-    p = F.least(F.lit(1.0), score * (m / max(total, 1e-300)))
+    df = with_draw(df, u)
+    unit = F.col(u) if not trial else F.conv(F.substring(F.md5(F.concat_ws("|", F.col(u).cast("string"), F.lit(trial))), 1, 8), 16, 10).cast("bigint") / 4294967296.0
+    expected = score * (m / max(total, 1e-300))
+    p = F.least(F.lit(1.0), expected)
     if draw == "poisson":
-        return df.withColumn("_p", p).where(F.col(u) < F.col("_p")).withColumn(weight, 1.0 / F.col("_p")).drop("_p")
+        return df.withColumn("_p", p).withColumn("_u", unit).where("_u < _p").withColumn(weight, 1.0 / F.col("_p")).drop("_p", "_u")
     if draw == "exact_m":
-        kept = df.withColumn("_p", p).where(score > 0).withColumn("_k", -F.log(1.0 - F.col(u)) / score)
+        kept = df.withColumn("_p", p).where(score > 0).withColumn("_k", -F.log(1.0 - unit) / score)
         return kept.orderBy("_k").limit(int(m)).withColumn(weight, 1.0 / F.col("_p")).drop("_p", "_k")
+    if draw == "with_replacement":
+        # Inversion: the smallest k with P(count <= k) > u; above a mean of 30 the normal quantile is as good.
+        step = lambda acc, k: F.struct((acc["term"] * F.col("_e") / k).alias("term"), (acc["sum"] + acc["term"]).alias("sum"), F.when(acc["sum"] + acc["term"] <= F.col("_u"), k).otherwise(acc["n"]).alias("n"))
+        begin = F.struct(F.exp(-F.col("_e")).alias("term"), F.lit(0.0).alias("sum"), F.lit(0).alias("n"))
+        low = F.aggregate(F.sequence(F.lit(1), F.lit(100)), begin, step, lambda acc: acc["n"])
+        count = F.when(F.col("_e") > 30, F.round(F.col("_e"))).otherwise(low)
+        drawn = df.withColumn("_e", expected).withColumn("_u", unit).withColumn("_n", count).where("_n > 0")
+        return drawn.withColumn(weight, F.col("_n") / F.col("_e")).drop("_e", "_u", "_n")
     raise ValueError(draw)

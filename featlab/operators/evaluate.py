@@ -12,7 +12,7 @@ from ..functions import kernels as K
 from ..functions.losses import Loss, squared
 from ..plans import solvers
 from ..plans.blocks import Block, Task, folds
-from ..plans.strategies import run
+from ..plans.strategies import Solution, run
 
 
 def _long(df: DataFrame, names: list[str], prefix: str) -> DataFrame:
@@ -64,13 +64,15 @@ def batch(df: DataFrame, **aggregates) -> DataFrame:
     return df.agg(*[c.alias(n) for n, c in aggregates.items()])
 
 
-def cross_validate(df: DataFrame, features: tuple[str, ...], target: str, k: int = 5, loss: Loss = squared, fold: str = "fold") -> DataFrame:
-    """``fold, n, train_loss, held_out_loss`` (means).  Squared loss needs one fold-keyed pass and no second scan."""
-    spark = df.sparkSession
+def cross_validate(df: DataFrame, features: tuple[str, ...], target: str, k: int = 5, loss: Loss = squared, fold: str = "fold", strategy: str = "gram_shared", eps: float = 0.01, threads: int = 4) -> DataFrame:
+    """``fold, n, train_loss, held_out_loss`` (means).  Squared loss is one block of k tasks, run by ``strategy`` (``auto``: by
+    price); its held-out losses come from the folds' own factors, so there is no second scan.
+    """
+    spark, schema = df.sparkSession, "fold int, n bigint, train_loss double, held_out_loss double"
     if loss.name == "squared":
-        return spark.createDataFrame(cv_rows(df, [features], target, k, fold)[0], "fold int, n bigint, train_loss double, held_out_loss double")
+        return spark.createDataFrame(cv_rows(df, [features], target, k, fold, strategy, eps, threads)[0], schema)
     if loss.name == "logistic":
-        return spark.createDataFrame(solvers.logistic_cv(df, features, target, k, fold), "fold int, n bigint, train_loss double, held_out_loss double")
+        return spark.createDataFrame(solvers.logistic_cv(df, features, target, k, fold), schema)
     rows = []
     for i in range(k):
         train, test = df.where(F.col(fold) != i), df.where(F.col(fold) == i)
@@ -79,42 +81,51 @@ def cross_validate(df: DataFrame, features: tuple[str, ...], target: str, k: int
         score = lambda part: part.agg(F.count("*").alias("n"), F.avg(loss.column(z, F.col(target))).alias("l")).first()  # noqa: E731, B023
         a, b = score(train), score(test)
         rows.append((i, b["n"], a["l"], b["l"]))
-    return spark.createDataFrame(rows, "fold int, n bigint, train_loss double, held_out_loss double")
-
-
-def cv_rows(df: DataFrame, sets: list[tuple[str, ...]], target: str, k: int, fold: str = "fold") -> list[list[tuple]]:
-    """Per feature set the rows of :func:`cross_validate`, all from one pass: training Grams are sums of the other folds'."""
-    union = list(dict.fromkeys(f for s in sets for f in s))
-    columns = [*union, target]
-    parts = K.gram(df.dropna(subset=columns), columns, None, fold)
-    zero = np.zeros((len(columns) + 1,) * 2)
-    place = {c: i for i, c in enumerate(union)}
-    out = []
-    for s in sets:
-        chosen, rows = [place[f] for f in s], []
-        for i in range(k):
-            train = sum((g for j, g in sorted(parts.items()) if j != i), zero)
-            test = parts.get(i, zero)
-            x, rss = K.gram_solve(train, chosen, len(union))
-            held = test[len(union), len(union)] - 2 * x @ test[chosen, len(union)] + x @ test[np.ix_(chosen, chosen)] @ x
-            n = test[-1, -1]
-            rows.append((i, int(n), float(rss / max(train[-1, -1], 1)), float(max(held, 0.0) / max(n, 1))))
-        out.append(rows)
-    return out
-
-
-def score_sets(df: DataFrame, sets: list[tuple[str, ...]], target: str, score: str = "cv", loss: Loss = squared, k: int = 5, strategy: str = "gram_shared") -> list[float]:
-    """One number per feature set (smaller is better): loss, cv or aic, from one block."""
+    return spark.createDataFrame(rows, schema)
+
+
+def cv_block(df: DataFrame, sets: list[tuple[str, ...]], target: str, k: int, fold: str = "fold", eps: float = 0.01) -> Block:
+    """Every set on every training part, as one block."""
+    return Block(df, target, [Task(s, r, eps=eps, name=f"{j}@{r.label}") for j, s in enumerate(sets) for r in folds(k)], fold, k)
+
+
+def cv_rows(df: DataFrame, sets: list[tuple[str, ...]], target: str, k: int, fold: str = "fold", strategy: str = "gram_shared", eps: float = 0.01, threads: int = 4) -> list[list[tuple]]:
+    """Per feature set the rows of :func:`cross_validate`, all from one block."""
+    return cv_table(run(cv_block(df, sets, target, k, fold, eps), strategy, eps, threads), len(sets), k, df, target, fold)
+
+
+def cv_table(found: list[Solution], n_sets: int, k: int, df: DataFrame, target: str, fold: str = "fold") -> list[list[tuple]]:
+    """Rows of :func:`cross_validate` from the solutions of a :func:`cv_block`; strategies that share nothing are scored by one scan."""
+    if any(math.isnan(s.held_loss) for s in found):
+        _score_held(found, df, target, fold)
+    return [[(i, int(round(s.held_n)), float(s.rss / max(s.n, 1)), float(s.held_loss / max(s.held_n, 1))) for i, s in enumerate(found[j * k : j * k + k])] for j in range(n_sets)]
+
+
+def _score_held(found: list[Solution], df: DataFrame, target: str, fold: str) -> None:
+    union = list(dict.fromkeys(f for s in found for f in s.task.features))
+    g = K.gram(df.dropna(subset=[*union, target]), [*union, target], None, fold)
+    place, t = {c: i for i, c in enumerate(union)}, len(union)
+    for s in found:
+        part, at = g.get(s.task.rows.held_out, np.zeros((t + 2, t + 2))), [place[f] for f in s.task.features]
+        s.held_loss = max(0.0, float(part[t, t] - 2 * s.weights @ part[at, t] + s.weights @ part[np.ix_(at, at)] @ s.weights))
+        s.held_n = float(part[-1, -1])
+
+
+def score_sets(df: DataFrame, sets: list[tuple[str, ...]], target: str, score: str = "cv", loss: Loss = squared, k: int = 5, strategy: str = "auto", eps: float = 0.01, threads: int = 4,
+               start: list[np.ndarray] | None = None) -> list[float]:
+    """One number per feature set (smaller is better): loss, cv or aic, from one block that the planner serves.  Iterative fits
+    start from ``start`` (a model per set, such as the parent's) where it is given.
+    """
     if loss.name == "squared" and score == "cv":
-        return [sum(r[1] * r[3] for r in rows) / max(1, sum(r[1] for r in rows)) for rows in cv_rows(df, sets, target, k)]
+        return [sum(r[1] * r[3] for r in rows) / max(1, sum(r[1] for r in rows)) for rows in cv_rows(df, sets, target, k, strategy=strategy, eps=eps, threads=threads)]
     if loss.name == "squared":
-        block = Block(df, target, [Task(s, name=str(i)) for i, s in enumerate(sets)])
+        block = Block(df, target, [Task(s, eps=eps, name=str(i)) for i, s in enumerate(sets)])
         n = float(df.dropna(subset=[*block.union, target]).count())
-        found = run(block, strategy)
+        found = run(block, strategy, eps, threads)
         return [s.rss / max(n, 1) if score == "loss" else aic_ls(s.rss, n, len(s.task.features)) for s in found]
     if score == "cv":
         return [_mean_cv(cross_validate(df, s, target, k, loss)) for s in sets]
-    fits = solvers.irls(df, sets, target, ridge=1e-6)
+    fits = solvers.irls(df, sets, target, ridge=1e-6, start=start)
     nll = [min(t["loss_before"] for t in f.trace) for f in fits]
     return [x if score == "loss" else aic_logistic(x, len(s)) for x, s in zip(nll, sets, strict=True)]
 

@@ -2,14 +2,19 @@
 
 from __future__ import annotations
 
-from dataclasses import dataclass
+import math
+from dataclasses import dataclass, replace
 from itertools import combinations
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 
 from ..functions import kernels as K
 from ..functions.losses import Loss, squared
+from ..plans import cost
+from ..plans.blocks import Block, Task, measure
+from ..plans.strategies import materialize
 from .evaluate import aic_ls, score_sets
 
 
@@ -45,12 +50,12 @@ def step_drop(df: DataFrame, features: tuple[str, ...], target: str, score: str
     return Step(sets[i], tuple((f, s, j == i) for j, (f, s) in enumerate(zip(names, scores, strict=True))))
 
 
-def forward_select(df: DataFrame, start: tuple[str, ...], pool: list[str], target: str, most: int | None = None, score: str = "cv", loss: Loss = squared) -> list[Step]:
+def forward_select(df: DataFrame, start: tuple[str, ...], pool: list[str], target: str, most: int | None = None, score: str = "cv", loss: Loss = squared, **options) -> list[Step]:
     """Adds the best feature until the score stops falling or ``most`` features are in."""
     steps: list[Step] = []
-    features, best = start, score_sets(df, [start], target, score, loss)[0] if start else float("inf")
+    features, best = start, score_sets(df, [start], target, score, loss, **options)[0] if start else float("inf")
     while most is None or len(features) < most:
-        step = step_add(df, features, pool, target, score, loss)
+        step = step_add(df, features, pool, target, score, loss, **options)
         if not step.candidates:
             break
         low = min(s for _, s, _ in step.candidates)
@@ -61,11 +66,11 @@ def forward_select(df: DataFrame, start: tuple[str, ...], pool: list[str], targe
     return steps
 
 
-def backward_select(df: DataFrame, start: tuple[str, ...], target: str, fewest: int = 1, score: str = "cv", loss: Loss = squared) -> list[Step]:
+def backward_select(df: DataFrame, start: tuple[str, ...], target: str, fewest: int = 1, score: str = "cv", loss: Loss = squared, **options) -> list[Step]:
     steps: list[Step] = []
-    features, best = start, score_sets(df, [start], target, score, loss)[0]
+    features, best = start, score_sets(df, [start], target, score, loss, **options)[0]
     while len(features) > fewest:
-        step = step_drop(df, features, target, score, loss)
+        step = step_drop(df, features, target, score, loss, **options)
         if not step.candidates:
             break
         low = min(s for _, s, _ in step.candidates)
@@ -80,24 +85,71 @@ def subsets(features: list[str], min_size: int, max_size: int | None = None) ->
     return [c for k in range(min_size, (max_size or len(features)) + 1) for c in combinations(features, k)]
 
 
-def exhaustive(df: DataFrame, features: list[str], target: str, min_size: int, intercept: str | None = "one", max_size: int | None = None) -> DataFrame:
-    """AIC of every set of at least ``min_size`` features: one Gram, then all solves batched by set size.
+def set_counts(d: int, min_size: int, max_size: int) -> list[int]:
+    return [math.comb(d, k) for k in range(min_size, max_size + 1)]
 
-    Sets grow combinatorially but hang on features only; above a few thousand they are solved on the executors.
+
+def nth_set(rank: int, d: int, k: int) -> list[int]:
+    """The combination of ``k`` out of ``d`` with this rank in lexicographic order."""
+    out, at = [], 0
+    for left in range(k, 0, -1):
+        while (c := math.comb(d - at - 1, left - 1)) <= rank:
+            rank -= c
+            at += 1
+        out.append(at)
+        at += 1
+    return out
+
+
+def exhaustive(df: DataFrame, features: list[str], target: str, min_size: int, intercept: str | None = "one", max_size: int | None = None, strategy: str = "auto", eps: float = 0.01, chunk: int = 4096) -> DataFrame:
+    """AIC of every set of at least ``min_size`` features from one factor of the block that the planner chooses.
+
+    Sets are never listed on the driver: a row of the plan names a range of ranks, and the executors make its sets and solve
+    them, batched by size.  What is sent along is the factor, whose size depends on the number of features only.
     """
     fixed = [intercept] if intercept else []
-    columns = [*fixed, *features, target]
-    g = K.gram(df.dropna(subset=columns), columns)[0]
-    n, t, off = g[-1, -1], len(columns) - 1, len(fixed)
-    rows = []
-    for k in range(min_size, (max_size or len(features)) + 1):
-        combos = np.array([[*range(off), *[off + i for i in c]] for c in combinations(range(len(features)), k)])
-        for lo in range(0, len(combos), 4096):
-            part = combos[lo : lo + 4096]
-            a = g[part[:, :, None], part[:, None, :]]
-            c = g[part, t]
-            scale = np.sqrt(np.maximum(a[:, np.arange(a.shape[1]), np.arange(a.shape[1])], 1e-300))
-            x = np.linalg.solve(a / scale[:, :, None] / scale[:, None, :] + 1e-13 * np.eye(a.shape[1]), (c / scale)[:, :, None])[:, :, 0] / scale
-            rss = np.maximum(g[t, t] - 2 * (x * c).sum(1) + np.einsum("bi,bij,bj->b", x, a, x), 0.0)
-            rows += [(",".join(columns[i] for i in p[off:]), int(k), aic_ls(float(r), float(n), len(p))) for p, r in zip(part, rss, strict=True)]
-    return df.sparkSession.createDataFrame(rows, "features string, size int, aic double")
+    columns, most = [*fixed, *features, target], max_size or len(features)
+    whole = Block(df, target, [Task(tuple([*fixed, *features]), eps=eps, name="all")])
+    if strategy == "auto":
+        counts = set_counts(len(features), min_size, most)
+        s = measure(whole)
+        size = sum(c * k for c, k in zip(counts, range(min_size, most + 1), strict=True)) / sum(counts) + len(fixed)
+        stats = replace(s, f=sum(counts), d=size, k_f=(len(features) + len(fixed)) / size)
+        strategy = cost.choose(stats, eps, among=("qr", "coreset_qr", "coreset"))
+    made = materialize(whole, strategy, eps)
+    factor = next(iter(made.factors.values())) if made.factors else None
+    if factor is None:
+        made.kind = "gram"
+        factor = K.gram(made.frame, made.columns, made.weight)[0]
+    order = [made.columns.index(c) for c in columns]
+    g = factor[:, order].T @ factor[:, order] if made.kind == "qr" else factor[np.ix_(order, order)]
+    made.free()
+    n = float(measure(whole).n)
+    t, off, d = len(columns) - 1, len(fixed), len(features)
+    spark = df.sparkSession
+    rows = [(k, lo, min(lo + chunk, c)) for k, c in zip(range(min_size, most + 1), set_counts(d, min_size, most), strict=True) for lo in range(0, c, chunk)]
+
+    def solve(batches):
+        for batch in batches:
+            for k, lo, hi in zip(*[batch.column(i).to_pylist() for i in range(3)], strict=True):
+                combo, combos = nth_set(lo, d, k), []
+                for _ in range(hi - lo):
+                    combos.append([*range(off), *[off + i for i in combo]])
+                    i = k - 1
+                    while i >= 0 and combo[i] == d - k + i:
+                        i -= 1
+                    if i < 0:
+                        break
+                    combo[i] += 1
+                    for j in range(i + 1, k):
+                        combo[j] = combo[j - 1] + 1
+                part = np.array(combos)
+                a, c = g[part[:, :, None], part[:, None, :]], g[part, t]
+                scale = np.sqrt(np.maximum(a[:, np.arange(a.shape[1]), np.arange(a.shape[1])], 1e-300))
+                x = np.linalg.solve(a / scale[:, :, None] / scale[:, None, :] + 1e-13 * np.eye(a.shape[1]), (c / scale)[:, :, None])[:, :, 0] / scale
+                rss = np.maximum(g[t, t] - 2 * (x * c).sum(1) + np.einsum("bi,bij,bj->b", x, a, x), 0.0)
+                names = [",".join(columns[i] for i in p[off:]) for p in part]
+                yield pa.RecordBatch.from_arrays([pa.array(names), pa.array([k] * len(part), pa.int32()), pa.array([aic_ls(float(r), n, part.shape[1]) for r in rss])], ["features", "size", "aic"])
+
+    ranges = spark.createDataFrame(rows, "size int, low bigint, high bigint").repartition(max(1, min(len(rows), spark.sparkContext.defaultParallelism)))
+    return ranges.mapInArrow(solve, "features string, size int, aic double")

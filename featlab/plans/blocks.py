@@ -31,21 +31,39 @@ def folds(k: int) -> list[RowSubset]:
     return [RowSubset(f"not_{i}", None, i) for i in range(k)]
 
 
+@dataclass(frozen=True)
+class Penalty:
+    """lam (alpha |x|_1 + (1 - alpha) / 2 |x|^2) a row; the intercept ``one`` goes free."""
+
+    lam: float = 0.0
+    alpha: float = 1.0
+
+
 @dataclass(frozen=True)
 class Task:
-    """One regression: loss over the rows of ``rows``, of the features ``features``."""
+    """One regression: loss over the rows of ``rows``, of the features ``features``, to within ``eps`` of the least loss, by a
+    solver that ends on ``stop`` iterations, with an optional penalty.
+    """
 
     features: tuple[str, ...]
     rows: RowSubset = ALL
     loss: Loss = squared
     eps: float = 0.01
     name: str = ""
+    stop: int = 25
+    penalty: Penalty | None = None
 
     @property
     def task_id(self) -> str:
         return self.name or "+".join(self.features) + "@" + self.rows.label
 
 
+def within_tolerance(loss: float, best: float, task: Task, metric: str = "relative") -> bool:
+    """The goal test: whether a model's loss is near enough to the least one, as a share of it or as a difference."""
+    gap = abs(loss - best)
+    return gap <= task.eps * max(abs(best), 1e-300) if metric == "relative" else gap <= task.eps
+
+
 @dataclass
 class Block:
     """Tasks that share one data set and target."""
@@ -88,7 +106,10 @@ class Block:
 
 @dataclass(frozen=True)
 class BlockStats:
-    """Sizes in the cost model: N x D data, n rows and d features per task, f feature sets, r row subsets, overlaps."""
+    """Sizes in the cost model: N x D data, n rows and d features per task, f feature sets, r row subsets, overlaps.
+
+    ``passes``: how many row subsets need a pass of their own to be factored (0: all); folds share one keyed pass.
+    """
 
     N: int
     D: int
@@ -99,6 +120,7 @@ class BlockStats:
     k_f: float
     k_r: float
     component: int = 0
+    passes: int = 0
 
 
 def measure(block: Block) -> BlockStats:
@@ -114,7 +136,7 @@ def measure(block: Block) -> BlockStats:
     counts = [row[f"r{i}"] for i in range(len(subsets))]
     sets = list(dict.fromkeys(t.features for t in block.tasks))
     n, d = sum(counts) / len(counts), sum(map(len, sets)) / len(sets)
-    block.stats = BlockStats(row["N"], len(block.data.columns), n, d, len(sets), len(subsets), len(block.union) / max(d, 1e-9), row["u"] / max(n, 1e-9), max(map(len, overlap_components([set(s) for s in sets]))))
+    block.stats = BlockStats(row["N"], len(block.data.columns), n, d, len(sets), len(subsets), len(block.union) / max(d, 1e-9), row["u"] / max(n, 1e-9), max(map(len, overlap_components([set(s) for s in sets]))), 1 if block.by_folds else 0)
     return block.stats
 
 

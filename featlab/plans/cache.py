@@ -9,6 +9,7 @@ import numpy as np
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ..functions import kernels as K
 from ..functions.losses import Loss
 from .solvers import irls, total_loss
 
@@ -56,11 +57,16 @@ class ModelCache:
         return name, self.get(name).on(features)
 
     def pick(self, policy: str, features: tuple[str, ...], sample: DataFrame | None = None, target: str = "", loss: Loss | None = None, seed: int = 0) -> np.ndarray:
-        """Start by policy: random, lowest_loss, same, random_cached."""
+        """Start by policy: random, lowest_loss, same, random_cached, opt (the model whose run was recorded as the fastest, but for
+        one of the same set).
+        """
         if policy == "lowest_loss":
             found = self.best(features, sample, target, loss)
             if found:
                 return found[1]
+        others = [m for m in self.models.values() if set(m.features) != set(features)]
+        if policy == "opt" and others:
+            return min(others, key=lambda m: m.cost).on(features)
         if policy == "same":
             for m in reversed(self.models.values()):
                 if set(m.features) == set(features):
@@ -90,7 +96,7 @@ def warm_nearby(cache: "ModelCache", features: tuple[str, ...]) -> np.ndarray |
 def hashed_sample(df: DataFrame, rows: int = 10_000) -> DataFrame:
     """About ``rows`` rows by their own hash; the sample that cached models are scored on."""
     n = df.count()
-    return df.where(F.col("draw") < min(1.0, rows / max(1, n)))
+    return K.with_draw(df).where(F.col("draw") < min(1.0, rows / max(1, n)))
 
 
 def scenarios(features: tuple[str, ...], everything: tuple[str, ...], seed: int = 0) -> dict[str, tuple[str, ...]]:

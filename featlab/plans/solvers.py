@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions import kernels as K
 from ..functions.losses import Loss, logistic, sigmoid
-from ..sources.tables import stored
+from ..sources.tables import dropped, stored
 
 
 @dataclass
@@ -63,77 +63,164 @@ def total_loss(df: DataFrame, features: list[str], target: str, loss: Loss, weig
     return out.get(0, np.zeros((1, w.shape[1])))[0]
 
 
-def admm(df: DataFrame, sets: list[tuple[str, ...]], target: str, loss: Loss = logistic, rho: float | list[float] = 0.5, stop: Stop = Stop(10), start: list[np.ndarray] | None = None,
-         weight: str | None = None, checkpoint_every: int = 5, with_loss: bool = False) -> list[Fit]:
-    """Splits every task into a linear block and independent scalar problems; one triangle serves all tasks and iterations.
+def _flat_lists(q: np.ndarray) -> pa.Array:
+    """Rows of a matrix as lists, on one flat buffer."""
+    return pa.ListArray.from_arrays(pa.array(np.arange(0, q.size + 1, q.shape[1]), pa.int32()), pa.array(np.ascontiguousarray(q).ravel()))
+
+
+def _start_noise(seed: int, draw: np.ndarray, t: int) -> np.ndarray:
+    """A start of u per row and task from the row's own draw: uniform in [-1, 1), alike under retries and repartitioning."""
+    k = np.arange(1, t + 1)[None, :] * 0.6180339887498949 + seed * 0.7548776662466927
+    return 2.0 * np.mod(draw * 7919.0 + k, 1.0) - 1.0
 
-    Row state is one number per task, q = A x + u, from which z = prox(q) and u = q - z follow.  A pass reads the state
-    and the broadcast weights, writes the next state and nothing else; A'(z - u) is summed from that state.  The state is
-    written to the shared folder every ``checkpoint_every`` passes, which bounds lineage.
+
+def admm(df: DataFrame, sets: list[tuple[str, ...]], target: str, loss: Loss = logistic, rho: float | list[float] = 0.5, stop: Stop = Stop(10), start: list[np.ndarray] | None = None,
+         weight: str | None = None, checkpoint_every: int = 5, with_loss: bool = False, strategy: str = "qr", state: str = "auto", seed: int | None = None) -> list[Fit]:
+    """Splits every task into a linear block and independent scalar problems; all tasks share every pass.
+
+    With q = A x + u, z = prox(q) and u = q - z, the next step needs A'(z - u) only.  ``strategy`` says how the linear block
+    is served: ``qr`` factors once for all tasks and iterations, ``lazy`` forms each task's Gram again in each pass,
+    ``eager`` does so on a stored copy of the needed columns, ``coreset_qr`` works on a weighted sample that the caller has
+    drawn (``weight``).
+
+    ``state`` says where q lives.  ``replay`` stores nothing per row: q follows from the weights of the steps so far, which
+    a pass replays from the row itself, so the table is only ever read (work per row grows with the steps).  ``kept``
+    carries q, one number per row and task, and writes it to the shared folder every ``checkpoint_every`` passes.  ``auto``
+    replays up to 12 iterations.  ``seed`` starts u at random instead of zero (by the row's ``draw``).
     """
+    if strategy not in ("qr", "lazy", "eager", "coreset_qr"):
+        raise ValueError(strategy)
     union = list(dict.fromkeys(f for s in sets for f in s))
     rhos = np.asarray(rho if isinstance(rho, list) else [rho] * len(sets), "f8")
     d, t = len(union), len(sets)
     chosen = [[union.index(f) for f in s] for s in sets]
-    extra = [weight] if weight else []
-    df = df.select(*union, target, *extra).dropna()
-    r = K.tsqr(df, union, weight).get(0, np.zeros((d, d)))
-    factors = [K.triangle(r[:d][:, c])[: len(c)] for c in chosen]
+    extra = [*([weight] if weight else []), *(["draw"] if seed is not None else [])]
+    df = df.select(*[F.col(n).cast("double").alias(n) for n in (*union, target, *extra)]).dropna()
+    copy = stored(df, "admm") if strategy == "eager" else None
+    df = copy if copy is not None else df
+    factors = None
+    if strategy in ("qr", "coreset_qr"):
+        r = K.tsqr(df, union, weight).get(0, np.zeros((d, d)))
+        factors = [K.triangle(r[:d][:, c])[: len(c)] for c in chosen]
     x = np.zeros((d, t))
     for k, c in enumerate(chosen):
         if start is not None:
             x[c, k] = start[k]
     names = [*union, target, *extra]
-    kinds = ", ".join(f"`{n}` double" for n in names)
+    slabs = -(-d // t)  # a d x d matrix as slabs as wide as the other sums
+    begin = lambda m: _start_noise(seed, m[:, -1:], t) if seed is not None else 0.0
+
+    def sums(m: np.ndarray, q: np.ndarray, x: np.ndarray) -> np.ndarray:
+        a, b = m[:, :d], m[:, d : d + 1]
+        z = loss.prox(q, b, rhos)
+        v = 2 * z - q
+        w = m[:, d + 1 : d + 2] if weight else 1.0
+        out = [a.T @ (v * w), (loss.value(a @ x, b) * w).sum(axis=0, keepdims=True)]
+        if factors is None:  # each task's own products, again in every pass
+            for c in chosen:
+                wide = np.zeros((d, slabs * t))
+                wide[np.ix_(c, c)] = (a[:, c] * w).T @ a[:, c]
+                out += [wide[:, lo : lo + t] for lo in range(0, slabs * t, t)]
+        return np.vstack(out)
+
+    def solved(k: int, totals: np.ndarray) -> np.ndarray:
+        c = chosen[k]
+        if factors is not None:
+            return K.back_substitute(factors[k], _forward(factors[k], totals[c, k]))
+        at = d + 1 + k * slabs * d
+        wide = np.hstack([totals[at + i * d : at + (i + 1) * d] for i in range(slabs)])[:, :d]
+        g = np.zeros((len(c) + 1, len(c) + 1))
+        g[:-1, :-1], g[:-1, -1], g[-1, :-1] = wide[np.ix_(c, c)], totals[c, k], totals[c, k]
+        return K.gram_solve(g, list(range(len(c))), len(c))[0]
+
+    add = lambda ms: sum(ms[1:], ms[0].copy())
+    rows = d + 1 + (0 if factors is not None else t * slabs * d)
+    replay = state == "replay" or (state == "auto" and stop.iterations <= 12)
+    history: list[np.ndarray] = []
+
+    def replayed(acc, m, steps: tuple[np.ndarray, ...]):
+        a, b = m[:, :d], m[:, d : d + 1]
+        q = a @ steps[0] + begin(m)
+        for now in steps[1:]:
+            q = a @ now + q - loss.prox(q, b, rhos)
+        s = sums(m, q, steps[-1])
+        return s if acc is None else acc + s
 
     def advance(x: np.ndarray, first: bool):
         def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
             for batch in batches:
                 m = K.matrix(batch, names)
                 q = m[:, :d] @ x
-                if not first:
+                if first:
+                    q = q + begin(m)
+                else:
                     old = K.matrix(batch, ["q"])
                     q = q + old - loss.prox(old, m[:, d : d + 1], rhos)
-                out = pa.array(list(q), pa.list_(pa.float64()))
-                yield pa.RecordBatch.from_arrays([*[pa.array(m[:, i]) for i in range(len(names))], out], [*names, "q"])
+                yield pa.RecordBatch.from_arrays([*[batch.column(batch.schema.get_field_index(n)) for n in names], _flat_lists(q)], [*names, "q"])
 
         return run
 
-    def step(acc, m):
-        a, b, q = m[:, :d], m[:, d : d + 1], m[:, -t:]
-        z = loss.prox(q, b, rhos)
-        v = 2 * z - q
-        w = m[:, d + 1 : d + 2] if weight else 1.0
-        s = np.vstack([a.T @ (v * w), (loss.value(a @ x, b) * w).sum(axis=0, keepdims=True)])
+    def held_step(acc, m, x: np.ndarray):
+        s = sums(m[:, :-t], m[:, -t:], x)
         return s if acc is None else acc + s
 
+    kinds = ", ".join(f"`{n}` double" for n in names) + ", q array<double>"
     traces: list[list[dict]] = [[] for _ in sets]
-    state = df.select(*[F.col(n).cast("double").alias(n) for n in names]).mapInArrow(advance(x, True), f"{kinds}, q array<double>")
+    table = None if replay else df.mapInArrow(advance(x, True), kinds)
     held: DataFrame | None = None
+    files: DataFrame | None = None
     for i in range(1, stop.iterations + 1):
-        state = stored(state, "admm") if i % checkpoint_every == 0 else state.persist()
-        totals = K.fold(state, [*names, "q"], step, lambda ms: sum(ms[1:], ms[0].copy())).get(0, np.zeros((d + 1, t)))
-        if held is not None:
-            held.unpersist()
-        held = state
+        if replay:
+            history.append(x)
+            totals = K.fold(df, names, lambda acc, m, steps=tuple(history): replayed(acc, m, steps), add)
+        else:
+            was = files
+            if i % checkpoint_every == 0:
+                table = files = stored(table, "admm")
+            else:
+                table = table.persist()
+            totals = K.fold(table, [*names, "q"], lambda acc, m, x=x: held_step(acc, m, x), add)
+            if held is not None:
+                held.unpersist()
+            if was is not files and was is not None:
+                dropped(was)
+            held = table
+        totals = totals.get(0, np.zeros((rows, t)))
         new = np.zeros_like(x)
         for k, c in enumerate(chosen):
-            f = factors[k]
-            new[c, k] = K.back_substitute(f, _forward(f, totals[c, k]))
+            new[c, k] = solved(k, totals)
             traces[k].append({"iteration": i, "loss_before": float(totals[d, k]), "residual": float(np.abs(new[:, k] - x[:, k]).max(initial=0.0))})
         x = new
         if all(stop(tr) for tr in traces):
             break
-        state = state.mapInArrow(advance(x, False), f"{kinds}, q array<double>")
+        table = None if replay else table.mapInArrow(advance(x, False), kinds)
     if with_loss:
         final = total_loss(df, union, target, loss, x, weight)
         for k in range(t):
             traces[k].append({"iteration": len(traces[k]) + 1, "loss_before": float(final[k]), "residual": 0.0})
     if held is not None:
         held.unpersist()
+    dropped(*[f for f in (files, copy) if f is not None])
     return [Fit(s, x[c, k], traces[k]) for k, (s, c) in enumerate(zip(sets, chosen, strict=True))]
 
 
+def admm_elastic_net(g: np.ndarray, chosen: list[int], target: int, lam: float, alpha: float = 1.0, rho: float = 1.0, free: frozenset[int] = frozenset(), iterations: int = 2000, tolerance: float = 1e-12) -> np.ndarray:
+    """The same objective as :func:`coordinate_descent`, split into a ridge solve (factored once) and a soft threshold."""
+    n = max(g[-1, -1], 1.0)
+    a, c = g[np.ix_(chosen, chosen)] / n, g[chosen, target] / n
+    penalty = np.array([0.0 if j in free else lam for j in chosen])
+    low = np.linalg.cholesky(a + rho * np.eye(len(chosen)))
+    z, u = np.zeros(len(chosen)), np.zeros(len(chosen))
+    for _ in range(iterations):
+        x = np.linalg.solve(low.T, np.linalg.solve(low, c + rho * (z - u)))
+        old, q = z, x + u
+        z = np.sign(q) * np.maximum(np.abs(q) - penalty * alpha / rho, 0.0) / (1 + penalty * (1 - alpha) / rho)
+        u = q - z
+        if max(np.abs(z - old).max(initial=0.0), np.abs(x - z).max(initial=0.0)) < tolerance:
+            break
+    return z
+
+
 def _forward(r: np.ndarray, c: np.ndarray) -> np.ndarray:
     """Solves R' y = c."""
     y = np.zeros(len(c))

@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import math
 import time
 from concurrent.futures import ThreadPoolExecutor
 from dataclasses import dataclass, field
@@ -11,7 +12,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ..functions import kernels as K
-from ..sources.tables import stored
+from ..functions.losses import squared
+from ..sources.tables import dropped, stored
 from . import cost
 from .blocks import Block, RowSubset, Task, measure, split_components
 
@@ -24,6 +26,9 @@ class Solution:
     weights: np.ndarray
     rss: float
     n: float
+    held_loss: float = float("nan")  # squared loss on the held-out fold, and its rows
+    held_n: float = 0.0
+    strategy: str = ""
 
     def row(self) -> tuple:
         return (self.task.task_id, self.task.rows.label, self.rss, self.n)
@@ -40,31 +45,80 @@ class Materialized:
     weight: str | None = None
     rows: float = 0.0
     seconds: float = 0.0
+    samples: dict[RowSubset, DataFrame] = field(default_factory=dict)  # a sample of its own per row subset
+    folds: dict[int, np.ndarray] = field(default_factory=dict)  # factor of each fold, of which unions are made
+    counts: dict[int, float] = field(default_factory=dict)
+    copies: list[DataFrame] = field(default_factory=list)
 
-
-def _grams(block: Block, df: DataFrame, columns: list[str], weight: str | None = None) -> dict[RowSubset, np.ndarray]:
-    """One Gram per row subset: one fold-keyed pass where subsets are unions of folds (sums of other folds), else a pass each."""
-    if not block.by_folds:
-        return {s: _only(K.gram(s.apply(df, block.fold), columns, weight), len(columns)) for s in block.subsets}
-    if all(s.held_out is None for s in block.subsets):
-        return {s: _only(K.gram(df, columns, weight), len(columns)) for s in block.subsets}
-    parts = K.gram(df, columns, weight, block.fold)
-    zero = np.zeros((len(columns) + 1,) * 2)
-    return {s: sum((g for k, g in sorted(parts.items()) if k != s.held_out), zero) for s in block.subsets}
+    def free(self) -> None:
+        """Removes the stored copies when no task needs them any more."""
+        dropped(*self.copies)
+        self.copies = []
 
 
 def _only(found: dict[int, np.ndarray], d: int) -> np.ndarray:
     return found.get(0, np.zeros((d + 1, d + 1)))
 
 
-def _triangles(block: Block, df: DataFrame, columns: list[str], weight: str | None = None) -> dict[RowSubset, np.ndarray]:
+def _fill_grams(block: Block, made: Materialized, df: DataFrame) -> None:
+    """One Gram per row subset: one fold-keyed pass where subsets are unions of folds (sums of other folds), else a pass each."""
+    columns, weight = made.columns, made.weight
+    if made.samples:
+        made.factors = {s: _only(K.gram(sample, columns, weight), len(columns)) for s, sample in made.samples.items()}
+    elif not block.by_folds:
+        made.factors = {s: _only(K.gram(s.apply(df, block.fold), columns, weight), len(columns)) for s in block.subsets}
+    elif all(s.held_out is None for s in block.subsets):
+        g = _only(K.gram(df, columns, weight), len(columns))
+        made.factors = dict.fromkeys(block.subsets, g)
+    else:
+        made.folds = K.gram(df, columns, weight, block.fold)
+        zero = np.zeros((len(columns) + 1,) * 2)
+        made.factors = {s: sum((g for k, g in sorted(made.folds.items()) if k != s.held_out), zero) for s in block.subsets}
+        made.counts = {k: float(g[-1, -1]) for k, g in made.folds.items()}
+
+
+def _fill_triangles(block: Block, made: Materialized, df: DataFrame) -> None:
+    columns, weight = made.columns, made.weight
     zero = np.zeros((len(columns),) * 2)
-    if not block.by_folds:
-        return {s: K.tsqr(s.apply(df, block.fold), columns, weight).get(0, zero) for s in block.subsets}
-    if all(s.held_out is None for s in block.subsets):
-        return {s: K.tsqr(df, columns, weight).get(0, zero) for s in block.subsets}
-    parts = K.tsqr(df, columns, weight, block.fold)
-    return {s: K.union_triangles([r for k, r in sorted(parts.items()) if k != s.held_out] or [zero]) for s in block.subsets}
+    if made.samples:
+        made.factors = {s: K.tsqr(sample, columns, weight).get(0, zero) for s, sample in made.samples.items()}
+    elif not block.by_folds:
+        made.factors = {s: K.tsqr(s.apply(df, block.fold), columns, weight).get(0, zero) for s in block.subsets}
+    elif all(s.held_out is None for s in block.subsets):
+        made.factors = dict.fromkeys(block.subsets, K.tsqr(df, columns, weight).get(0, zero))
+    else:
+        made.folds = K.tsqr(df, columns, weight, block.fold)
+        made.factors = {s: K.union_triangles([r for k, r in sorted(made.folds.items()) if k != s.held_out] or [zero]) for s in block.subsets}
+        n = F.sum(weight) if weight else F.count("*")
+        made.counts = {r["k"]: float(r["n"]) for r in df.groupBy(F.col(block.fold).cast("int").alias("k")).agg(n.alias("n")).collect()}
+
+
+def _draw(df: DataFrame, union: list[str], target: str, m: float, draw: str, weighting: str, rows: float, boost: float | None) -> DataFrame:
+    """A stored importance sample: leverage of every row from one triangle, then rows by it.
+
+    ``boost`` is the chance of failure that is put up with: log2 of its inverse independent samples are drawn, a model of all
+    features is fitted to each, and the sample whose model has the least loss on a uniform sample of the rows stays.
+    """
+    inverse, rank = K.inverse_triangle(K.tsqr(df, union).get(0, np.zeros((len(union),) * 2)))
+    scored = K.leverage(K.with_draw(df), union, inverse)
+    trials = 1 if boost is None else max(1, math.ceil(math.log2(1 / boost)))
+    samples = []
+    for t in range(trials):
+        drawn = K.sample_rows(scored, F.col("leverage"), m, rank, draw, trial=t)
+        drawn = drawn.withColumn("w", F.lit(rows / m)) if weighting == "uniform" else drawn
+        samples.append(stored(drawn.drop("leverage"), "coreset"))
+    if trials == 1:
+        return samples[0]
+    columns = [*union, target]
+    zero = np.zeros((len(columns),) * 2)
+    x = np.column_stack([K.subset_solve(K.tsqr(s, columns, "w").get(0, zero), list(range(len(union))))[0] for s in samples])
+    from .solvers import total_loss
+
+    unit = F.conv(F.substring(F.md5(F.concat_ws("|", F.col("draw").cast("string"), F.lit("holdout"))), 1, 8), 16, 10).cast("bigint") / 4294967296.0
+    loss = total_loss(scored.where(unit < min(1.0, 10_000 / max(rows, 1.0))), union, target, squared, x)
+    best = int(np.argmin(loss))
+    dropped(*[s for i, s in enumerate(samples) if i != best])
+    return samples[best]
 
 
 def _narrow(block: Block, columns: list[str]) -> DataFrame:
@@ -76,7 +130,7 @@ def _narrow(block: Block, columns: list[str]) -> DataFrame:
     return df.dropna(subset=[*columns, block.target])
 
 
-def materialize(block: Block, strategy: str, eps: float | None = None, rho: float = 0.1, rule: str = "practical", weighting: str = "importance", draw: str = "poisson") -> Materialized:
+def materialize(block: Block, strategy: str, eps: float | None = None, rho: float = 0.1, rule: str = "practical", weighting: str = "importance", draw: str = "poisson", boost: float | None = None) -> Materialized:
     began = time.perf_counter()
     union, target = block.union, block.target
     columns = [*union, target]
@@ -86,72 +140,123 @@ def materialize(block: Block, strategy: str, eps: float | None = None, rho: floa
         out = Materialized("scan" if strategy == "lazy" else "per_task", columns, frame=df)
     elif strategy == "eager":
         kept = df if any(s.predicate for s in block.subsets) else df.select(*dict.fromkeys([*columns, *([block.fold] if block.fold in df.columns else [])]))
-        out = Materialized("scan", columns, frame=stored(kept, "eager"))
+        copy = stored(kept, "eager")
+        out = Materialized("scan", columns, frame=copy, copies=[copy])
     elif strategy == "naive":
-        out = Materialized("scan", columns, frame=stored(df.where(F.col("draw") < rho), "sample"))
+        copy = stored(K.with_draw(df).where(F.col("draw") < rho), "sample")
+        out = Materialized("scan", columns, frame=copy, copies=[copy])
     elif strategy in ("coreset", "coreset_qr"):
         m = cost.coreset_rows(len(union), eps, rule)
         stats = measure(block)
         if m >= stats.n:
             raise ValueError(f"a coreset of {m:.0f} rows is no smaller than the data ({stats.n:.0f})")
-        if any(s.predicate for s in block.subsets):
-            raise ValueError("row subsets of a coreset must be unions of folds")
-        whole = K.tsqr(df, union).get(0)
-        inverse, rank = K.inverse_triangle(whole)
-        scored = K.leverage(df, union, inverse)
-        drawn = K.sample_rows(scored, F.col("leverage"), m, rank, draw)
-        if weighting == "uniform":
-            drawn = drawn.withColumn("w", F.lit(stats.N / m))
-        sample = stored(drawn.drop("leverage"), "coreset")
-        out = Materialized("qr" if strategy == "coreset_qr" else "scan", columns, frame=sample, weight="w", rows=m)
+        out = Materialized("qr" if strategy == "coreset_qr" else "scan", columns, weight="w", rows=m)
+        if any(s.predicate for s in block.subsets):  # subsets may overlap or leave rows out: each has a sample of its own
+            for s in block.subsets:
+                own = s.apply(df, block.fold)
+                out.samples[s] = _draw(own, union, target, m, draw, weighting, stats.n, boost)
+            out.copies = list(out.samples.values())
+        else:
+            out.frame = _draw(df, union, target, m, draw, weighting, stats.N, boost)
+            out.copies = [out.frame]
         if strategy == "coreset_qr":
-            out.factors = _triangles(block, sample, columns, "w")
+            _fill_triangles(block, out, out.frame)
     elif strategy == "qr":
-        out = Materialized("qr", columns, _triangles(block, df, columns))
+        out = Materialized("qr", columns)
+        _fill_triangles(block, out, df)
     elif strategy == "gram_shared":
-        out = Materialized("gram", columns, _grams(block, df, columns))
+        out = Materialized("gram", columns)
+        _fill_grams(block, out, df)
     else:
         raise ValueError(strategy)
     out.seconds = time.perf_counter() - began
     return out
 
 
+def _alone(block: Block, df: DataFrame) -> dict[str, np.ndarray]:
+    """A Gram per task, each from its own columns and rows: one pass reads, but nothing that is computed is shared."""
+    names = list(dict.fromkeys([*block.union, block.target]))
+    place = {c: i for i, c in enumerate(names)}
+    subsets = block.subsets
+    flags = [f"_s{i}" for i in range(len(subsets))]
+    cond = lambda s: F.expr(s.predicate) if s.predicate else F.col(block.fold) != s.held_out if s.held_out is not None else F.lit(True)
+    df = df.select(*[F.col(c).cast("double").alias(c) for c in names], *[F.coalesce(cond(s), F.lit(False)).cast("double").alias(f) for s, f in zip(subsets, flags, strict=True)])
+    work = [([place[c] for c in (*t.features, block.target)], len(names) + subsets.index(t.rows)) for t in block.tasks]
+    every = [s.predicate is None and s.held_out is None for s in subsets]
+
+    def step(acc, m):
+        out = []
+        for own, flag in work:
+            a = m[:, own] if every[flag - len(names)] else m[m[:, flag] == 1.0][:, own]
+            a = np.hstack([a, np.ones((len(a), 1))])
+            out.append((a.T @ a).ravel())
+        flat = np.concatenate(out)[None, :]
+        return flat if acc is None else acc + flat
+
+    sizes = [(len(own) + 1) ** 2 for own, _ in work]
+    flat = K.fold(df, [*names, *flags], step, lambda ms: sum(ms[1:], ms[0].copy())).get(0, np.zeros((1, sum(sizes))))[0]
+    parts = np.split(flat, np.cumsum(sizes)[:-1])
+    return {t.task_id: g.reshape(int(math.isqrt(len(g))), -1) for t, g in zip(block.tasks, parts, strict=True)}
+
+
+#: Elements of all tasks' matrices up to which one pass carries them; beyond it tasks go in several passes.
+ALONE_LIMIT = 8_000_000
+
+
 def solve(block: Block, made: Materialized, threads: int = 4) -> list[Solution]:
     """Every task of the block from what was materialized; scans happen here only for the strategies that postpone them."""
     place = {c: i for i, c in enumerate(made.columns)}
     target = place[block.target]
     if made.kind == "per_task":
-
-        def alone(t: Task) -> Solution:
-            own = [*t.features, block.target]
-            g = _only(K.gram(t.rows.apply(made.frame, block.fold), own), len(own))
-            x, rss = K.gram_solve(g, list(range(len(t.features))), len(t.features))
-            return Solution(t, x, rss, g[-1, -1])
-
+        groups, room = [[]], ALONE_LIMIT
+        for t in block.tasks:
+            room -= (len(t.features) + 2) ** 2
+            if room < 0 and groups[-1]:
+                groups.append([])
+                room = ALONE_LIMIT
+            groups[-1].append(t)
         with ThreadPoolExecutor(threads) as pool:
-            return list(pool.map(alone, block.tasks))
-    grams = made.factors if made.kind == "gram" else _grams(block, made.frame, made.columns, made.weight) if made.kind == "scan" else {}
+            found = {k: g for part in pool.map(lambda ts: _alone(block.with_tasks(ts), made.frame), groups) for k, g in part.items()}
+        out = []
+        for t in block.tasks:
+            g = found[t.task_id]
+            x, rss = K.gram_solve(g, list(range(len(t.features))), len(t.features))
+            out.append(Solution(t, x, rss, g[-1, -1]))
+        return out
+    if made.kind == "scan":
+        _fill_grams(block, made, made.frame)
+    qr = made.kind == "qr"
+    total = sum(made.counts.values())
     out = []
     for t in block.tasks:
         chosen = [place[f] for f in t.features]
-        if made.kind == "qr":
-            x, rss = K.subset_solve(made.factors[t.rows], chosen)
-            n = float("nan")
-        else:
-            g = grams[t.rows]
-            x, rss = K.gram_solve(g, chosen, target)
-            n = g[-1, -1]
-        out.append(Solution(t, x, rss, n))
+        factor = made.factors[t.rows]
+        x, rss = K.subset_solve(factor, chosen) if qr else K.gram_solve(factor, chosen, target)
+        n = total - made.counts.get(t.rows.held_out, 0.0) if made.counts else float("nan") if qr else factor[-1, -1]
+        s = Solution(t, x, rss, n)
+        if t.rows.held_out is not None and made.counts:
+            part = made.folds.get(t.rows.held_out)
+            if part is not None:
+                miss = float(((part[:, chosen] @ x - part[:, target]) ** 2).sum()) if qr else float(part[target, target] - 2 * x @ part[chosen, target] + x @ part[np.ix_(chosen, chosen)] @ x)
+                s.held_loss, s.held_n = max(miss, 0.0), made.counts.get(t.rows.held_out, 0.0)
+        out.append(s)
     return out
 
 
-def run(block: Block, strategy: str = "auto", **options) -> list[Solution]:
-    """Chooses (where asked), materializes and solves."""
+def run(block: Block, strategy: str = "auto", eps: float | None = None, threads: int = 4, disabled: frozenset[str] = frozenset(), **options) -> list[Solution]:
+    """Chooses (where asked), materializes and solves; copies made on the way are removed."""
     if strategy == "auto":
-        strategy = cost.choose(measure(block), block.tasks[0].eps)
-    if strategy == "eager_split":
-        return [s for part in split_components(block) for s in solve(part, materialize(part, "eager", **options))]
-    return solve(block, materialize(block, strategy, **options))
+        strategy = cost.choose(measure(block), block.tasks[0].eps if eps is None else eps, threads, disabled=disabled)
+    parts = split_components(block) if strategy == "eager_split" else [block]
+    out = []
+    for part in parts:
+        made = materialize(part, "eager" if strategy == "eager_split" else strategy, eps, **options)
+        out += solve(part, made, threads)
+        made.free()
+    for s in out:
+        s.strategy = strategy
+    place = {t.task_id: i for i, t in enumerate(block.tasks)}
+    return sorted(out, key=lambda s: place[s.task.task_id])
 
 
 def weights_frame(spark, solutions: list[Solution], digits: int = 6) -> DataFrame:

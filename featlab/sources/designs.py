@@ -6,13 +6,16 @@ draws and folds are stable under retries and repartitioning and any engine can r
 
 from __future__ import annotations
 
+from collections.abc import Iterator
 from functools import reduce
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 from pyspark.sql import Window as W
 
-from .tables import read
+from .tables import kept, read
 
 LINE16 = ["qty", "price", "disc", "tax", "lineno", "p_size", "p_retail", "s_bal", "c_bal", "o_total", "delay_days", "ship_month", "ship_dow", "order_month", "is_return", "is_open"]
 EVENT10 = ["hour", "dow", "lag1", "run_mean", "run_count", "k", "is_click", "is_error", "is_purchase", "is_signup"]
@@ -52,8 +55,8 @@ def star_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return df.join(t["customer"], F.col("o_custkey") == F.col("c_custkey"))
 
 
-def line(spark: SparkSession, sf_dir: str, wide: bool = False) -> DataFrame:
-    """16 features, the derived target ``net`` and the planted targets ``y`` and ``y01``."""
+def line_rows(spark: SparkSession, sf_dir: str, wide: bool = False) -> DataFrame:
+    """The 16 features of a line as one plan over the five tables, without targets."""
     d = lambda c: F.col(c).cast("double")
     base = star_join(spark, sf_dir)
     extra = ["l_returnflag", "l_linestatus", "o_orderstatus", "o_orderpriority", "c_mktsegment", "p_type", "p_brand", "s_nationkey"] if wide else []
@@ -65,12 +68,17 @@ def line(spark: SparkSession, sf_dir: str, wide: bool = False) -> DataFrame:
         (F.col("l_returnflag") == "R").cast("double").alias("is_return"), (F.col("l_linestatus") == "O").cast("double").alias("is_open"),
         F.col("l_orderkey"), F.col("l_partkey"), F.col("l_suppkey"), F.col("l_linenumber"), cents("l_extendedprice").alias("_c"), *extra,
     )
-    df = with_row_hash(df, *[F.col(c) for c in ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "_c")]).drop("_c")
+    return with_row_hash(df, *[F.col(c) for c in ("l_orderkey", "l_partkey", "l_suppkey", "l_linenumber", "_c")]).drop("_c")
+
+
+def line(spark: SparkSession, sf_dir: str, wide: bool = False) -> DataFrame:
+    """16 features, the derived target ``net`` and the planted targets ``y`` and ``y01``; the join is done once a session."""
+    df = kept(spark, "line_wide" if wide else "line", sf_dir, lambda: line_rows(spark, sf_dir, wide))
     df = planted(df, {"qty": 3.0, "disc": -2.0, "p_size": 1.0, "delay_days": 0.5}, 2.0, "y")
     return df.withColumn("net", F.col("price") * (1 - F.col("disc")) * (1 + F.col("tax"))).withColumn("y01", (F.col("y") > 0).cast("double")).withColumn("ypm", 2 * F.col("y01") - 1)
 
 
-def events(spark: SparkSession, sf_dir: str) -> DataFrame:
+def event_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = read(spark, sf_dir, "events")
     user = W.partitionBy("user_id").orderBy("ts", "event_id")
     past = user.rowsBetween(W.unboundedPreceding, -1)
@@ -79,7 +87,12 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
         F.coalesce(F.avg("value").over(past), F.lit(0.0)).alias("run_mean"), F.count("value").over(past).cast("double").alias("run_count"),
         F.get_json_object("props", "$.k").cast("double").alias("k"), *[(F.col("event_type") == t).cast("double").alias(f"is_{t}") for t in ("click", "error", "purchase", "signup")], "value",
     )
-    return planted(with_row_hash(df, F.col("event_id")), {"hour": 1.5, "k": 1.0, "lag1": -1.0}, 1.5, "y")
+    return with_row_hash(df, F.col("event_id"))
+
+
+def events(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """10 features of an event from its user's past, and the planted target; the windows are computed once a session."""
+    return planted(kept(spark, "events", sf_dir, lambda: event_rows(spark, sf_dir)), {"hour": 1.5, "k": 1.0, "lag1": -1.0}, 1.5, "y")
 
 
 def embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -98,23 +111,35 @@ def text_ratios(text: Column) -> dict[str, Column]:
             "newline_ratio": count("\n") / n, "log_chars": F.log1p(n), "distinct_ratio": F.size(F.array_distinct(words)) / F.greatest(F.size(words), F.lit(1))}
 
 
-def hashed_tokens(text: Column, buckets: int) -> Column:
-    """Array of token counts by hash bucket, inside the engine."""
+def with_hashed_tokens(df: DataFrame, text: str, buckets: int) -> DataFrame:
+    """Adds ``t_0`` .. : counts of a text's lower-case words by hash bucket, counted per Arrow batch in one pass over its words."""
     words = F.filter(F.split(F.lower(text), r"\s+"), lambda w: w != "")
-    at = F.transform(words, lambda w: F.pmod(F.xxhash64(w), F.lit(buckets)).cast("int"))
-    sorted_at = F.sort_array(at)
-    return F.transform(F.sequence(F.lit(0), F.lit(buckets - 1)), lambda b: F.size(F.filter(sorted_at, lambda x: x == b)).cast("double"))
+    df = df.withColumn("_at", F.transform(words, lambda w: F.pmod(F.xxhash64(w), F.lit(buckets)).cast("int")))
+    names = [c for c in df.columns if c != "_at"]
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            at, n = batch.column(batch.schema.get_field_index("_at")), batch.num_rows
+            lengths = np.diff(np.asarray(at.offsets)) if n else np.zeros(0, int)
+            counts = np.bincount(np.repeat(np.arange(n), lengths) * buckets + np.asarray(at.flatten()), minlength=n * buckets).reshape(n, buckets).astype("f8")
+            yield pa.RecordBatch.from_arrays([*[batch.column(c) for c in names], *[pa.array(counts[:, j]) for j in range(buckets)]], [*names, *[f"t_{j}" for j in range(buckets)]])
 
-def documents(spark: SparkSession, sf_dir: str, buckets: int = 0) -> DataFrame:
-    """Labelled documents: 7 text ratios (and ``buckets`` hashed token counts), targets ``quality`` and ``toxic``."""
+    kinds = dict(df.dtypes)
+    return df.mapInArrow(run, ", ".join([*[f"`{c}` {kinds[c]}" for c in names], *[f"t_{j} double" for j in range(buckets)]]))
+
+
+def document_rows(spark: SparkSession, sf_dir: str, buckets: int = 0) -> DataFrame:
     df = read(spark, sf_dir, "documents").select("doc_id", "text").join(read(spark, sf_dir, "labels"), "doc_id")
     df = df.select("doc_id", "text", F.col("quality").cast("double").alias("quality"), F.col("toxic").cast("double").alias("toxic")).withColumns(text_ratios(F.col("text")))
-    if buckets:
-        df = df.withColumn("_t", hashed_tokens(F.col("text"), buckets)).withColumns({f"t_{i}": F.col("_t")[i] for i in range(buckets)}).drop("_t")
+    df = with_hashed_tokens(df, "text", buckets) if buckets else df
     return with_row_hash(df.drop("text"), F.col("doc_id")).withColumn("y01", F.col("quality")).withColumn("ypm", 2 * F.col("quality") - 1)
 
 
+def documents(spark: SparkSession, sf_dir: str, buckets: int = 0) -> DataFrame:
+    """Labelled documents: 7 text ratios (and ``buckets`` hashed token counts), targets ``quality`` and ``toxic``; derived once a session."""
+    return kept(spark, f"documents_{buckets}", sf_dir, lambda: document_rows(spark, sf_dir, buckets))
+
+
 def document_stats(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Uneven leverage: lengths and counts, and ``rare``, which is 1 on one row only."""
     df = read(spark, sf_dir, "documents")
@@ -165,18 +190,19 @@ def one_hot(df: DataFrame, columns: list[str], limit: int = 200) -> tuple[DataFr
 
 
 def line_wide(spark: SparkSession, sf_dir: str, width: int = 161) -> tuple[DataFrame, list[str]]:
-    """The 16 features, one-hot levels, and ordered products up to ``width`` features (all standardized)."""
+    """The 16 features, one-hot levels, and ordered products up to ``width`` features (numeric ones standardized)."""
     df, hot = one_hot(line(spark, sf_dir, wide=True), ["l_returnflag", "l_linestatus", "o_orderstatus", "o_orderpriority", "c_mktsegment", "p_type", "p_brand", "s_nationkey"])
     plain = {h: "h_" + "".join(ch if ch.isalnum() else "_" for ch in h) for h in hot}
     df = df.select(*[c for c in df.columns if c not in plain], *[F.col(f"`{h}`").alias(n) for h, n in plain.items()])
     df = standardized(df, LINE16)
     base = ["z_" + c for c in LINE16]
-    names = [*base, *plain.values()]
-    pairs = [(a, b) for i, a in enumerate(base) for b in base[i:]]
-    for a, b in pairs[: max(0, width - len(names))]:
-        names.append(f"{a}_x_{b[2:]}")
-    df = df.withColumns({f"{a}_x_{b[2:]}": F.col(a) * F.col(b) for a, b in pairs[: max(0, width - len(plain) - 16)]})
-    return df, names[:width]
+    # A 0/1 feature times itself is itself, and the two that come from one-hot columns repeat them: no products of those.
+    numeric = [b for b in base if b not in ("z_is_return", "z_is_open")]
+    pairs = [(a, b) for i, a in enumerate(numeric) for b in numeric[i:]]
+    names = [*base[:14], *plain.values()]
+    pairs = pairs[: max(0, width - len(names))]
+    df = df.withColumns({f"{a}_x_{b[2:]}": F.col(a) * F.col(b) for a, b in pairs})
+    return df, [*names, *[f"{a}_x_{b[2:]}" for a, b in pairs]][:width]
 
 
 def scale_grid(spark: SparkSession, sf_dir: str, rows: int, width: int, seed: int = 1) -> tuple[DataFrame, list[str]]:

@@ -4,6 +4,7 @@ from __future__ import annotations
 
 import tempfile
 import uuid
+from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession
 
@@ -37,9 +38,11 @@ def run_only(df: DataFrame) -> None:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """``spark.checkpoint.dir``; a new local folder where it is unset (tests)."""
+    """``spark.checkpoint.dir``; a new local folder where it is unset and the session is one process (tests)."""
     found = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
     if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
         found = tempfile.mkdtemp(prefix="featlab-")
         spark.sparkContext.setCheckpointDir(found)
     return found.rstrip("/")
@@ -49,4 +52,28 @@ def stored(df: DataFrame, label: str) -> DataFrame:
     """Writes once to the shared folder and reads back: cuts lineage, survives lost executors, keeps columns prunable."""
     path = f"{shared_dir(df.sparkSession)}/stored/{label}-{uuid.uuid4().hex}"
     df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out.stored_path = path
+    return out
+
+
+def dropped(*copies: DataFrame) -> None:
+    """Removes stored copies that nothing reads any more."""
+    for df in copies:
+        spark, place = df.sparkSession, df.sparkSession._jvm.org.apache.hadoop.fs.Path(df.stored_path)
+        place.getFileSystem(spark._jsc.hadoopConfiguration()).delete(place, True)
+
+
+#: Designs kept for a session: (application, name, directory) -> stored copy.
+_designs: dict[tuple, DataFrame] = {}
+
+
+def kept(spark: SparkSession, name: str, directory: str, build: Callable[[], DataFrame]) -> DataFrame:
+    """The design ``name`` of a directory, joined and derived once a session and read from its stored copy afterwards.
+
+    All regressions on one table share it; each pass then scans only the columns it needs, without the joins.
+    """
+    key = (spark.sparkContext.applicationId, name, directory)
+    if key not in _designs:
+        _designs[key] = stored(build(), name)
+    return _designs[key]

@@ -77,20 +77,27 @@ def test_lasso_meets_its_optimality_conditions(line):
 
 
 def test_plans_push_columns_and_never_shuffle_rows(spark, sf, line, capsys):
-    D.line(spark, sf).select("qty", "y", "fold").explain("formatted")
+    D.line_rows(spark, sf).select("qty", "fold").explain("formatted")
     text = capsys.readouterr().out
     assert "l_tax" not in text.split("ReadSchema")[1].split("\n")[0]
 
 
 def test_session_modes_and_merge(spark, line):
-    batch = Session(spark, "batch")
+    batch = Session(spark, "batch", threads=1)
     ds = batch.dataset(line, "y", exclude=("l_orderkey",))
     batch.add_cross_validation("cv", ds, features(*Z), 3)
     batch.add_block("one", ds, [Task(Z[:3], name="few")])
     batch.call("host", lambda done: len(done["cv"]), ("cv",))
-    assert any(names == ["cv", "one"] or len(names) == 1 for names, _, _ in batch.plan())
+    planned = batch.plan()
+    assert [names for names, _, _ in planned] == [["cv", "one"]]  # one block, one factor
     out = batch.final()
-    assert out["host"] == 3 and len(out["one"]) == 1
+    assert out["host"] == 3 and len(out["one"]) == 1 and [r[0] for r in batch.report] == [["cv", "one"]]
+    alone = Session(spark, threads=1)
+    alone.add_cross_validation("cv", ds, features(*Z), 3)
+    alone.add_block("one", ds, [Task(Z[:3], name="few")])
+    assert sum(r[3] for r in alone.report) > sum(r[3] for r in batch.report)  # scans
+    for a, b in zip([*out["cv"], *out["one"]], [*alone.results["cv"], *alone.results["one"]]):
+        assert np.allclose(a.weights, b.weights, atol=1e-9)
     blocks = multiblock.merge([Block(line, "y", [Task(Z, r)]) for r in folds(3)])
     assert len(blocks) == 1 and len(blocks[0].tasks) == 3
     assert Session(spark).least_squares(features(*Z), ds, "qr")[0].rss > 0
@@ -145,3 +152,89 @@ def test_warm_starts(line):
     assert warm_nearby(cache, ("one", "z_qty", "z_disc")).tolist() == [0.0, 2.0, 0.0]
     assert warm_from_parent(CachedModel(("one", "z_qty"), (0.0, 2.0)), ("z_qty",)).tolist() == [2.0]
     assert warm_from_sample(line, ("one", "z_qty"), "y01", 2000)[1] == pytest.approx(2.2, abs=0.4)
+
+
+def test_program_with_steps_runs_wave_by_wave(spark, line):
+    """A step's outcome feeds the next one; the answers are those of the operators called one by one."""
+    from featlab.operators import explore
+    from featlab.plans import compile as compiler
+    from featlab.plans.matopt import LinearIO
+
+    s = Session(spark, "batch", threads=2, io=LinearIO(1.0, 0.01))
+    ds = s.dataset(line, "y", exclude=("l_orderkey",))
+    start = ("one", "z_qty", "z_disc", "z_p_size", "z_tax", "z_lineno")
+    s.add_step("first", "step_drop", ds, features(*start))
+    s.add_step("second", "step_drop", ds, "first", score="cv")
+    s.add_step("third", "step_add", ds, "second", pool=("z_price", "z_delay_days"), score="loss")
+    s.call("size", lambda done: len(done["third"].features), ("third",))
+    assert compiler.features_of(s.log[1]) is None and compiler.features_of(s.log[0]) == start
+    out = s.final()
+    one = explore.step_drop(line, start, "y", "aic", strategy="gram_shared")
+    two = explore.step_drop(line, one.features, "y", "cv", strategy="gram_shared")
+    three = explore.step_add(line, two.features, ["z_price", "z_delay_days"], "y", "loss", strategy="gram_shared")
+    assert [out[k].features for k in ("first", "second", "third")] == [one.features, two.features, three.features] and out["size"] == len(three.features)
+    assert "z_delay_days" in three.features and len(s.report) == 3
+    with pytest.raises(ValueError):
+        compiler.build_graph([compiler.Op("a", "cv", features="b"), compiler.Op("b", "host")])
+
+
+def test_coreset_of_row_subsets_and_draws(spark, line):
+    tasks = [Task(Z, RowSubset("big", "qty > 25"), name="big", eps=0.15), Task(Z, RowSubset("small", "qty <= 30"), name="small", eps=0.15)]
+    plain = line.drop("draw")  # a table without draws of its own
+    for options in ({}, {"draw": "with_replacement"}, {"boost": 0.2}):
+        for s in strategies.run(Block(plain, "y", tasks), "coreset_qr", **options):
+            x, rss = baselines.numpy_reference(s.task.rows.apply(plain), list(Z), "y")
+            loss = s.task.rows.apply(plain).agg(F.sum((sum(F.col(c) * float(w) for c, w in zip(Z, s.weights)) - F.col("y")) ** 2)).first()[0]
+            assert rss <= loss * (1 + 1e-9) and loss <= rss * 1.15
+
+
+def test_weighted_draws_are_unbiased(spark, line):
+    n = line.count()
+    for draw in ("poisson", "with_replacement"):
+        total = K.sample_rows(line.withColumn("s", F.lit(1.0)), F.col("s"), 1500, float(n), draw).agg(F.sum("w")).first()[0]
+        assert total == pytest.approx(n, rel=0.1)
+
+
+def test_admm_ways_agree(line):
+    sets = [("one", "z_qty", "z_disc"), ("one", "z_p_size")]
+    fits = [solvers.admm(line, sets, "ypm", logistic, 0.5, solvers.Stop(6), strategy=s, state=w, checkpoint_every=2) for s, w in (("qr", "replay"), ("qr", "kept"), ("lazy", "replay"), ("eager", "kept"))]
+    for fit in fits[1:]:
+        assert all(np.allclose(a.weights, b.weights, atol=1e-9) for a, b in zip(fits[0], fit))
+    random = solvers.admm(line, sets[:1], "ypm", logistic, 0.5, solvers.Stop(40), seed=3)[0]
+    best = solvers.irls(line, sets[:1], "y01")[0]
+    assert solvers.total_loss(line, list(sets[0]), "ypm", logistic, random.weights)[0] <= 1.05 * solvers.total_loss(line, list(sets[0]), "ypm", logistic, best.weights)[0]
+
+
+def test_exhaustive_sets_are_all_there(spark, line):
+    from itertools import combinations
+
+    from featlab.operators import explore
+
+    names = [f"z_{c}" for c in D.LINE16[:7]]
+    rows = explore.exhaustive(line, names, "y", 2, chunk=5, strategy="qr").collect()
+    assert sorted(r["features"] for r in rows) == sorted(",".join(c) for k in range(2, 8) for c in combinations(names, k))
+    x, rss = baselines.numpy_reference(line, ["one", *names[:3]], "y")
+    got = next(r["aic"] for r in rows if r["features"] == ",".join(names[:3]))
+    assert got == pytest.approx(evaluate.aic_ls(rss, line.count(), 4), rel=1e-9)
+
+
+def test_lasso_ways_and_goal(line):
+    from featlab.plans.blocks import within_tolerance
+
+    g = K.gram(line, [*Z, "y"])[0]
+    a, b = solvers.coordinate_descent(g, [0, 1, 2, 3], 5, 0.2, 0.7, free=frozenset([0])), solvers.admm_elastic_net(g, [0, 1, 2, 3], 5, 0.2, 0.7, free=frozenset([0]))
+    assert np.allclose(a, b, atol=1e-8)
+    t = Task(Z, eps=0.01)
+    assert within_tolerance(100.9, 100.0, t) and not within_tolerance(101.1, 100.0, t) and not within_tolerance(100.9, 100.0, t, "absolute")
+
+
+def test_warm_session(spark, line):
+    s = Session(spark, threads=1)
+    ds = s.dataset(line, "ypm")
+    first = s.logistic(features("one", "z_qty"), ds)
+    again = s.logistic(features("one", "z_qty"), ds)
+    assert again.trace[0]["loss_before"] <= first.trace[-1]["loss_before"] * 1.01
+    for warm in ("nearby", "none"):
+        assert len(s.logistic(features("one", "z_qty", "z_disc"), ds, warm=warm).weights) == 3
+    assert s.logistic(features("one", "z_qty"), s.dataset(line, "y01"), "irls", warm="sample").weights[1] == pytest.approx(2.2, abs=0.5)
+    assert s.cache.pick("opt", ("one", "z_p_size")).shape == (2,)

@@ -29,12 +29,67 @@ def test_naive_only_on_request():
     assert cost.choose(s, 0.5, allow_naive=True, disabled=frozenset(cost.CHOOSABLE)) == "naive"
 
 
-def test_qr_beats_per_task_scans_and_lasts_over_iterations():
-    s = stats(d=100, f=100, k=1.01)
-    assert sum(cost.estimate("qr", s)) < sum(cost.estimate("lazy_per_task", s))
-    once = {n: cost.estimate(n, s) for n in ("lazy", "qr")}
-    assert once["lazy"][0] + once["lazy"][1] < sum(once["qr"])
-    assert 10 * once["lazy"][1] > once["qr"][0] + 10 * once["qr"][1]
+def published(name, f=None):
+    from featlab.plans.workloads import PUBLISHED
+
+    n, d = PUBLISHED[name]
+    size = {"fund": 12.5, "house": 5.0}.get(name, d - 1)
+    return BlockStats(n, d, n, size, f or {"fund": 2517, "house": 968}.get(name, min(d, 200)), 1, d / size, 1.0)
+
+
+def test_choices_at_the_published_sizes():
+    """Sampling before QR for the two tall sets, QR for the others, at the usual tolerance; crossovers differ by data set."""
+    got = {name: [cost.choose(published(name), e) for e in (0.001, 0.01, 0.1, 0.5)] for name in ("kdd", "census", "music", "fund", "house")}
+    assert got["census"] == got["kdd"] == ["qr", "qr", "qr", "coreset_qr"]
+    assert got["fund"] == got["house"] == ["qr", "coreset_qr", "coreset_qr", "coreset_qr"]
+    assert got["music"][1] == "qr" and got["music"][3] == "coreset_qr"
+
+
+def test_relations_between_strategies():
+    ratio = lambda a, b, s, **o: cost.price(a, s, **o) / cost.price(b, s, **o)
+    census = published("census")
+    assert 1.2 < ratio("qr", "coreset_qr", census, eps=0.5) < 1.6  # loose tolerance
+    assert ratio("coreset", "qr", census, eps=0.1) > 1.2 and ratio("lazy_per_task", "qr", census) > 1.2
+    assert 1.2 < ratio("qr", "coreset_qr", stats(d=9, f=10, k=10 / 9, D=161), eps=0.1) < 2.0  # few features
+    apart = BlockStats(109_000, 161, 109_000, 16, 10, 1, 10.0, 1.0)
+    assert ratio("coreset_qr", "lazy_per_task", apart, eps=0.5) > 10  # no overlap
+    assert ratio("lazy_per_task", "coreset_qr", stats(d=100, f=6, k=1.01), eps=0.5) > 2.5  # much overlap
+    assert ratio("coreset_qr", "lazy_per_task", stats(d=100, f=20, k=1.01), eps=0.5, threads=20) > 1.5  # threads for all
+    assert ratio("lazy_per_task", "coreset_qr", stats(d=100, f=22, k=1.01), eps=0.5) > 9  # one thread
+    one = stats(d=100, f=1, k=1.0)
+    assert ratio("qr", "lazy_per_task", one) > 2 and ratio("lazy_per_task", "qr", one, executions=10) > 3  # iterations
+
+
+def test_every_strategy_is_chosen_somewhere():
+    assert cost.choose(stats(d=20, f=1, k=1.0)) == "lazy_per_task"
+    assert cost.choose(stats(d=20, f=4, k=4.0, D=4000), layout="row") == "eager"
+    assert cost.choose(stats(d=100, f=100, k=1.01)) == "qr"
+    assert cost.choose(stats(n=10**7, d=20, f=40, k=1.0), 0.1) == "coreset_qr"
+    # A sample that is not factored pays where factoring is not on offer: few tasks would go to the rows themselves.
+    assert cost.choose(stats(n=10**7, d=20, f=40, k=1.0), 0.1, disabled=frozenset(["coreset_qr"])) == "coreset"
+    with pytest.raises(ValueError):
+        cost.choose(stats(), disabled=frozenset(cost.CHOOSABLE))
+
+
+def test_calibrated_coefficients_are_seconds(spark):
+    c = cost.calibrate(spark, 20_000, 16)
+    assert c.slow >= 1 and 0 < c.flop < 1e-4 and c.job > 0
+    assert cost.choose(stats(d=100, f=100, k=1.01), c=c) in cost.CHOOSABLE
+    assert cost.state_bytes(6e11, 200) > 9e14
+
+
+def test_tree_meets_many_partials(spark):
+    from featlab.functions import kernels as K
+
+    n, fan, sizes = 10_000, 8, []
+
+    def add(ms):
+        sizes.append(len(ms))
+        return sum(ms[1:], ms[0].copy())
+
+    rows = spark.range(n).selectExpr("cast(id % 2 as int) as key", "cast(id as int) as part", "1 as n_rows", "unhex('000000000000F03F') as data")
+    got = K.meet_in_tree(rows, add, n, fan)
+    assert {k: v.tolist() for k, v in got.items()} == {0: [[5000.0]], 1: [[5000.0]]} and max(sizes) <= 2 * fan
 
 
 def chain(seed):
