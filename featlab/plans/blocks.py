@@ -121,6 +121,7 @@ class BlockStats:
     k_r: float
     component: int = 0
     passes: int = 0
+    tasks: int = 0  # 0: every set on every row subset
 
 
 def measure(block: Block) -> BlockStats:
@@ -136,7 +137,7 @@ def measure(block: Block) -> BlockStats:
     counts = [row[f"r{i}"] for i in range(len(subsets))]
     sets = list(dict.fromkeys(t.features for t in block.tasks))
     n, d = sum(counts) / len(counts), sum(map(len, sets)) / len(sets)
-    block.stats = BlockStats(row["N"], len(block.data.columns), n, d, len(sets), len(subsets), len(block.union) / max(d, 1e-9), row["u"] / max(n, 1e-9), max(map(len, overlap_components([set(s) for s in sets]))), 1 if block.by_folds else 0)
+    block.stats = BlockStats(row["N"], len(block.data.columns), n, d, len(sets), len(subsets), len(block.union) / max(d, 1e-9), row["u"] / max(n, 1e-9), max(map(len, overlap_components([set(s) for s in sets]))), 1 if block.by_folds else 0, len(block.tasks))
     return block.stats
 
 
