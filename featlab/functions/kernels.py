@@ -297,7 +297,7 @@ def sample_rows(df: DataFrame, score: Column, m: float, total: float, draw: str
         return df.withColumn("_p", p).withColumn("_u", unit).where("_u < _p").withColumn(weight, 1.0 / F.col("_p")).drop("_p", "_u")
     if draw == "exact_m":
         kept = df.withColumn("_p", p).where(score > 0).withColumn("_k", -F.log(1.0 - unit) / score)
-        return kept.orderBy("_k").limit(int(m)).withColumn(weight, 1.0 / F.col("_p")).drop("_p", "_k")
+        return kept.orderBy("_k").limit(int(round(m))).withColumn(weight, 1.0 / F.col("_p")).drop("_p", "_k")
     if draw == "with_replacement":
         # Inversion: the smallest k with P(count <= k) > u; above a mean of 30 the normal quantile is as good.
         step = lambda acc, k: F.struct((acc["term"] * F.col("_e") / k).alias("term"), (acc["sum"] + acc["term"]).alias("sum"), F.when(acc["sum"] + acc["term"] <= F.col("_u"), k).otherwise(acc["n"]).alias("n"))

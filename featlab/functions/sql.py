@@ -27,6 +27,16 @@ def _prox_logistic(q: pd.Series, b: pd.Series, rho: pd.Series) -> pd.Series:
     return pd.Series(losses.prox_logistic(q.to_numpy("f8"), b.to_numpy("f8"), rho.to_numpy("f8")))
 
 
+def _gram_sum(a: pd.Series, b: pd.Series) -> float:
+    return float((a.to_numpy("f8") * b.to_numpy("f8")).sum())
+
+
+def gram_agg():
+    """A grouped aggregate: the product sum of two columns, one vectorized call a group (for small groups; large ones go through kernels)."""
+    _gram_sum.__annotations__ = {"a": pd.Series, "b": pd.Series, "return": float}
+    return F.pandas_udf(_gram_sum, "double")
+
+
 class SubsetTable:
     """All subsets of a size range."""
 
@@ -54,6 +64,7 @@ def register(spark: SparkSession) -> None:
     """Functions are made here, with a session at hand, so that importing the package needs none."""
     spark.udf.register("featlab_sigmoid", F.pandas_udf(_sigmoid, "double"))
     spark.udf.register("featlab_prox_logistic", F.pandas_udf(_prox_logistic, "double"))
+    spark.udf.register("featlab_gram", gram_agg())
     spark.udtf.register("featlab_subsets", F.udtf(SubsetTable, returnType="size: int, members: array<string>"))
     spark.udtf.register("featlab_leave_one_out", F.udtf(LeaveOneOut, returnType="dropped: string, members: array<string>"))
     spark.udtf.register("featlab_lambda_path", F.udtf(LambdaPath, returnType="step: int, value: double"))

@@ -70,3 +70,26 @@ def unpivot(df: DataFrame, ids: list[str], values: list[str], name: str = "featu
 
 def top_rows(df: DataFrame, order: Column, k: int) -> DataFrame:
     return df.orderBy(order).limit(k)
+
+
+def cross(df: DataFrame, small: DataFrame, rows: int = 10_000) -> DataFrame:
+    """Every row with every row of a table of checked size (models to score, a grid of parameters)."""
+    if small.limit(rows + 1).count() > rows:
+        raise ValueError(f"the right side has more than {rows} rows")
+    return df.crossJoin(F.broadcast(small))
+
+
+def ranked(df: DataFrame, by: list[str], order: list[Column], tiles: int = 4) -> DataFrame:
+    """Adds ``rank``, ``dense_rank`` and ``tile`` per group."""
+    w = W.partitionBy(*by).orderBy(*order)
+    return df.withColumns({"rank": F.rank().over(w), "dense_rank": F.dense_rank().over(w), "tile": F.ntile(tiles).over(w)})
+
+
+def quantiles(df: DataFrame, column: str, at: list[float], by: list[str] | None = None, exact: bool = True, accuracy: int = 10_000) -> DataFrame:
+    """Quantiles per group, exact (all values of a group meet) or approximate (a bounded sketch)."""
+    f = F.percentile(column, F.array(*[F.lit(x) for x in at])) if exact else F.percentile_approx(column, at, accuracy)
+    return df.groupBy(*(by or [])).agg(f.alias("q")).select(*(by or []), F.posexplode("q").alias("at", "value"))
+
+
+def model_as_map(names: list[str], weights: list[float]) -> Column:
+    return F.map_from_arrays(F.array(*[F.lit(n) for n in names]), F.array(*[F.lit(float(w)) for w in weights]))

@@ -7,6 +7,7 @@ from collections.abc import Callable
 
 import numpy as np
 from pyspark.sql import DataFrame
+from pyspark.sql import functions as F
 
 from ..functions import kernels as K
 from .blocks import Block, measure, overlap_components
@@ -53,6 +54,27 @@ def distortion(full: np.ndarray, sample: np.ndarray, chosen: list[int], target:
     return max(abs(ls_loss(sample, chosen, target, x) / ls_loss(full, chosen, target, x) - 1) for x in points)
 
 
+def distortion_trials(df: DataFrame, columns: list[str], target: str, eps: float, trials: int = 10, points: int = 20, rule: str = "theory") -> list[float]:
+    """Distortion of independent coresets of the size that the tolerance asks for, over random models and the optimum."""
+    from . import cost
+
+    names = [*columns, target]
+    chosen, t = list(range(len(columns))), len(columns)
+    inverse, rank = K.inverse_triangle(K.tsqr(df, columns)[0])
+    scored = K.leverage(K.with_draw(df), columns, inverse)
+    whole = K.gram(df, names)[0]
+    rng = np.random.default_rng(0)
+    models = [K.gram_solve(whole, chosen, t)[0], *rng.normal(size=(points, len(columns)))]
+    m = cost.coreset_rows(len(columns), eps, rule)
+    return [distortion(whole, K.gram(K.sample_rows(scored, F.col("leverage"), m, rank, trial=i + 1), names, "w")[0], chosen, t, models) for i in range(trials)]
+
+
+def time_to(trace: list[dict], best: float, within: float, seconds: float) -> float | None:
+    """Seconds until the loss is within a share of the best, a run's time being spread evenly over its iterations."""
+    hit = iterations_to(trace, best, within)
+    return None if hit is None else seconds * hit / max(1, len(trace))
+
+
 def iterations_to(trace: list[dict], best: float, within: float) -> int | None:
     """Iterations until the loss is within a share of the best; the deterministic proxy of time."""
     for t in trace:

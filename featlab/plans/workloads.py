@@ -60,13 +60,16 @@ def release(blocks: dict[str, list[Block]]) -> None:
         b.data.unpersist()
 
 
+def published_stats(name: str) -> BlockStats:
+    """Block statistics at a published size: all drops of one feature, or all large subsets of the two tall sets."""
+    n, d = PUBLISHED[name]
+    size, sets = {"fund": (12.5, 2517), "house": (5.0, 968)}.get(name, (d - 1.0, min(d, 200)))
+    return BlockStats(n, d, n, size, sets, 1, d / size, 1.0)
+
+
 def error_sweep(spark: SparkSession, sf_dir: str, eps: tuple[float, ...] = (0.001, 0.01, 0.1, 0.5)) -> DataFrame:
     """Coreset rows over data rows at the published sizes, and what the planner chooses."""
-    rows = []
-    for name, (n, d) in PUBLISHED.items():
-        s = BlockStats(n, d, n, d - 1, min(d, 200), 1, d / (d - 1), 1.0)
-        for x in eps:
-            rows.append((name, x, round(cost.coreset_rows(d, x) / n, 9), cost.choose(s, x)))
+    rows = [(name, x, round(cost.coreset_rows(d, x) / n, 9), cost.choose(published_stats(name), x)) for name, (n, d) in PUBLISHED.items() for x in eps]
     return spark.createDataFrame(rows, "program string, eps double, coreset_share double, choice string")
 
 

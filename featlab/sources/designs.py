@@ -159,9 +159,10 @@ def pages(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def turns(spark: SparkSession, sf_dir: str) -> DataFrame:
-    c = read(spark, sf_dir, "conversations")
-    return with_row_hash(c.select(F.col("conv_id"), F.col("turn").cast("double").alias("turn"), F.length("text").cast("double").alias("text_len"),
-                         F.size(F.split("text", " ")).cast("double").alias("n_words"), (F.col("role") == "assistant").cast("double").alias("y01")), F.col("conv_id"), F.col("turn"), F.md5("text"))
+    c = read(spark, sf_dir, "conversations").withColumn("_m", F.md5("text"))
+    df = c.select("conv_id", "_m", F.col("turn").cast("double").alias("turn"), F.length("text").cast("double").alias("text_len"),
+                  F.size(F.split("text", " ")).cast("double").alias("n_words"), (F.col("role") == "assistant").cast("double").alias("y01"))
+    return with_row_hash(df, F.col("conv_id"), F.col("turn"), F.col("_m")).drop("_m")
 
 
 def benchmark_overlap(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -17,7 +17,14 @@ def read_events(spark: SparkSession, path: str, files_per_trigger: int | None =
     """Events as a stream; the time is cast to an instant (UTC), which watermarks need."""
     reader = spark.readStream.schema(EVENT_SCHEMA)
     reader = reader.option("maxFilesPerTrigger", files_per_trigger) if files_per_trigger else reader
-    return reader.parquet(path).withColumn("ts", F.col("ts").cast("timestamp"))
+    # The stored time has no zone and means UTC, whatever the session's zone is.
+    return reader.parquet(path).withColumn("ts", F.convert_timezone(F.lit("UTC"), F.current_timezone(), "ts").cast("timestamp"))
+
+
+def rate(spark: SparkSession, rows_per_second: int = 100) -> DataFrame:
+    """Rows at a fixed rate, for load tests: ``ts`` and a made-up ``value``."""
+    stream = spark.readStream.format("rate").option("rowsPerSecond", rows_per_second).load()
+    return stream.select(F.col("timestamp").alias("ts"), F.col("value").alias("event_id"), (F.col("value") % 100).cast("double").alias("value"))
 
 
 def products(columns: list[str]) -> list:
@@ -73,13 +80,24 @@ def running_gram(stream: DataFrame, columns: list[str], key: str) -> DataFrame:
 
 
 def incremental_refit(stream: DataFrame, features: list[str], target: str, checkpoint: str, seen: Callable[[int, np.ndarray], None]):
-    """Adds each trigger's Gram to the total and refits; ``seen`` gets the number of rows and the weights."""
-    columns = [*features, target]
-    total = np.zeros((len(columns) + 1,) * 2)
+    """Adds each trigger's Gram to the total and refits; ``seen`` gets the number of rows and the weights.
 
-    def each(df: DataFrame, _: int) -> None:
-        nonlocal total
-        total = total + K.gram(df.dropna(subset=columns), columns).get(0, np.zeros_like(total))
+    The total of every trigger is written beside the checkpoint under the trigger's number, so a restart goes on from the
+    total before the trigger that it repeats.
+    """
+    columns = [*features, target]
+    spark, width = stream.sparkSession, len(columns) + 1
+    totals = f"{checkpoint}/totals"
+
+    def before(number: int) -> np.ndarray:
+        if number == 0:
+            return np.zeros((width, width))
+        row = spark.read.parquet(f"{totals}/{number - 1}").first()
+        return np.array(row["gram"]).reshape(width, width)
+
+    def each(df: DataFrame, number: int) -> None:
+        total = before(number) + K.gram(df.dropna(subset=columns), columns).get(0, np.zeros((width, width)))
+        spark.createDataFrame([(total.ravel().tolist(),)], "gram array<double>").coalesce(1).write.mode("overwrite").parquet(f"{totals}/{number}")
         seen(int(total[-1, -1]), K.gram_solve(total, list(range(len(features))), len(features))[0])
 
     return stream.writeStream.foreachBatch(each).option("checkpointLocation", checkpoint).trigger(availableNow=True).start()
