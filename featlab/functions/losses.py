@@ -33,8 +33,11 @@ def _root(f: Callable, df: Callable | None, low: np.ndarray, high: np.ndarray, s
         y = f(x)
         high, low = np.where(y > 0, x, high), np.where(y > 0, low, x)
         nxt = x - y / np.maximum(df(x), 1e-12) if df else 0.5 * (low + high)
-        x = np.where((nxt > low) & (nxt < high), nxt, 0.5 * (low + high))
-        if np.all(high - low < 1e-14 * np.maximum(1.0, np.abs(x))):
+        nxt = np.where((nxt > low) & (nxt < high), nxt, 0.5 * (low + high))
+        small = 1e-13 * np.maximum(1.0, np.abs(x))
+        done = np.all((np.abs(nxt - x) < small) | (high - low < small))
+        x = nxt
+        if done:
             break
     return x
 
@@ -52,11 +55,35 @@ def prox_hinge(q, b, rho):
     return np.where(t >= 1, q, np.where(t <= 1 - 1 / rho, q + b / rho, b))
 
 
+#: Entries that a proximal step works on at a time, so that its arrays stay in the processor's cache.
+CHUNK = 16_384
+
+
 def prox_logistic(q, b, rho, method: str = "newton"):
-    """b in {-1, 1}: root of rho (z - q) = b sigmoid(-b z)."""
-    f = lambda z: rho * (z - q) - b * sigmoid(-b * z)
-    df = lambda z: rho + sigmoid(z) * sigmoid(-z)
-    return _root(f, df if method == "newton" else None, q - 1 / rho, q + 1 / rho)
+    """b in {-1, 1}: root of rho (z - q) = b sigmoid(-b z): Newton steps kept inside the bracket q +- 1/rho, and bisection for
+    the entries (if any) that they don't settle.
+    """
+    if method != "newton":
+        f = lambda z: rho * (z - q) - b * sigmoid(-b * z)
+        return _root(f, None, q - 1 / rho, q + 1 / rho)
+    q, b, rho = np.broadcast_arrays(np.asarray(q, "f8"), np.asarray(b, "f8"), np.asarray(rho, "f8"))
+    out, flat = np.empty(q.size), [np.ascontiguousarray(x).ravel() for x in (q, b, rho)]
+    for lo in range(0, q.size, CHUNK):
+        x, y, r = (v[lo : lo + CHUNK] for v in flat)
+        z, low, high = x.copy(), x - 1 / r, x + 1 / r
+        for _ in range(12):
+            s = 0.5 - 0.5 * np.tanh(0.5 * y * z)
+            move = (r * (z - x) - y * s) / (r + s * (1 - s))
+            z = np.minimum(np.maximum(z - move, low), high)
+            if np.abs(move).max(initial=0.0) < 1e-12:
+                break
+        else:
+            odd = np.abs(r * (z - x) - y * sigmoid(-y * z)) > 1e-11
+            if odd.any():
+                x, y, r = x[odd], y[odd], r[odd]
+                z[odd] = _root(lambda v: r * (v - x) - y * sigmoid(-y * v), lambda v: r + sigmoid(v) * sigmoid(-v), x - 1 / r, x + 1 / r)  # noqa: B023
+        out[lo : lo + CHUNK] = z
+    return out.reshape(q.shape)
 
 
 def prox_lp(q, b, rho, p: float):

@@ -36,15 +36,17 @@ def ls_loss(g: np.ndarray, chosen: list[int], target: int, x: np.ndarray) -> flo
 
 
 def accuracy(block: Block, found: list[Solution]) -> list[dict[str, float]]:
-    """Per task the loss gap and the relative excess over the optimum of its own rows."""
+    """Per task the loss gap and the relative excess over the optimum of its own rows; one Gram a row subset serves all tasks."""
     columns = [*block.union, block.target]
-    place = {c: i for i, c in enumerate(columns)}
+    place, t = {c: i for i, c in enumerate(columns)}, len(columns) - 1
+    grams: dict = {}
     out = []
     for s in found:
-        g = K.gram(s.task.rows.apply(block.data, block.fold).dropna(subset=columns), columns)[0]
-        chosen = [place[f] for f in s.task.features]
-        best = K.gram_solve(g, chosen, len(columns) - 1)[1]
-        loss = ls_loss(g, chosen, len(columns) - 1, s.weights)
+        if s.task.rows not in grams:
+            grams[s.task.rows] = K.gram(s.task.rows.apply(block.data, block.fold).dropna(subset=columns), columns)[0]
+        g, chosen = grams[s.task.rows], [place[f] for f in s.task.features]
+        best = K.gram_solve(g, chosen, t)[1]
+        loss = ls_loss(g, chosen, t, s.weights)
         out.append({"loss": loss, "gap": loss - best, "relative_excess": (loss - best) / max(best, 1e-300)})
     return out
 
@@ -83,8 +85,35 @@ def iterations_to(trace: list[dict], best: float, within: float) -> int | None:
     return None
 
 
-def program_stats(blocks: list[Block]) -> dict[str, float]:
-    return {"blocks": len(blocks), "tasks": sum(len(b.tasks) for b in blocks), "features": max(len(b.union) for b in blocks), "rows": max(measure(b).N for b in blocks)}
+def program_stats(blocks: list[Block], text: str = "") -> dict[str, float]:
+    """Size of a program: blocks, tasks, features, rows, and the lines of the text that states it."""
+    return {"blocks": len(blocks), "tasks": sum(len(b.tasks) for b in blocks), "features": max(len(b.union) for b in blocks), "rows": max(measure(b).N for b in blocks),
+            "lines": sum(1 for line in text.splitlines() if line.strip() and not line.strip().startswith("#"))}
+
+
+class Work:
+    """Jobs, stages and tasks that Spark runs inside a ``with`` block, by its status tracker, and kernel passes by name."""
+
+    def __init__(self, spark):
+        self.spark, self.group = spark, f"work-{id(self)}"
+        self.jobs = self.stages = self.tasks = 0
+
+    def __enter__(self) -> "Work":
+        self.spark.sparkContext.setJobGroup(self.group, "measured")
+        return self
+
+    def __exit__(self, *_) -> None:
+        tracker = self.spark.sparkContext.statusTracker()
+        jobs = tracker.getJobIdsForGroup(self.group)
+        stages = {i for j in jobs if (info := tracker.getJobInfo(j)) for i in info.stageIds}
+        self.jobs, self.stages = len(jobs), len(stages)
+        self.tasks = sum(info.numCompletedTasks for i in stages if (info := tracker.getStageInfo(i)))
+        self.spark.sparkContext.setLocalProperty("spark.jobGroup.id", None)
+
+
+def bytes_read(df: DataFrame) -> int:
+    """Bytes that a scan of the plan reads by the optimizer's estimate, after pruning of columns."""
+    return int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes()))
 
 
 def reuse(block: Block) -> int:

@@ -252,6 +252,7 @@ def irls(df: DataFrame, sets: list[tuple[str, ...]], target: str, stop: Stop = S
     df = df.select(*union, target, *extra).dropna()
     fits = [Fit(s, x[c, k]) for k, (s, c) in enumerate(zip(sets, chosen, strict=True))]
     last, previous = np.full(t, np.inf), x.copy()
+    widths, whole, done = [len(c) for c in chosen], [c == list(range(d)) for c in chosen], [False] * t
     while True:
         now = x
 
@@ -264,28 +265,36 @@ def irls(df: DataFrame, sets: list[tuple[str, ...]], target: str, stop: Stop = S
             if held_out:
                 outer = outer * (m[:, -1:] != np.asarray(held_out)[None, :])
             losses = ((np.logaddexp(0, z) - y * z) * outer).sum(axis=0)
-            rows = [np.vstack([(a * (w[:, [k]] * outer[:, [k]])).T @ a, ((y - p[:, [k]]) * outer[:, [k]]).T @ a, np.full((1, d), losses[k])]) for k in range(t)]
-            s = np.vstack(rows)
+            w, miss, parts = w * outer, (y - p) * outer, [losses]
+            for k, c in enumerate(chosen):
+                own = a if whole[k] else a[:, c]
+                parts += [((own * w[:, [k]]).T @ own).ravel(), own.T @ miss[:, k]]
+            s = np.concatenate(parts)[None, :]
             return s if acc is None else acc + s
 
-        total = K.fold(df, [*union, target, *extra], step, lambda ms: sum(ms[1:], ms[0].copy())).get(0, np.zeros((t * (d + 2), d)))
+        total = K.fold(df, [*union, target, *extra], step, lambda ms: sum(ms[1:], ms[0].copy())).get(0, np.zeros((1, t + sum(n * n + n for n in widths))))[0]
         new = x.copy()
+        at = t
         for k, c in enumerate(chosen):
-            part = total[k * (d + 2) : (k + 1) * (d + 2)]
-            loss = float(part[d + 1, 0]) + 0.5 * ridge * float(x[c, k] @ x[c, k]) if d else 0.0
+            n = widths[k]
+            hessian, gradient = total[at : at + n * n].reshape(n, n), total[at + n * n : at + n * n + n]
+            at += n * n + n
+            if done[k]:
+                continue
+            loss = float(total[k]) + 0.5 * ridge * float(x[c, k] @ x[c, k])
             if loss > last[k] + 1e-9 * abs(last[k]):  # the step was too long: halve it
                 new[c, k] = 0.5 * (x[c, k] + previous[c, k])
                 fits[k].trace.append({"iteration": len(fits[k].trace) + 1, "loss_before": loss, "residual": float(np.abs(new[c, k] - x[c, k]).max(initial=0.0))})
                 continue
             last[k] = loss
-            h = part[:d][np.ix_(c, c)] + ridge * np.eye(len(c))
-            g = part[d][c] - ridge * x[c, k]
-            move, _ = K.gram_solve(np.block([[h, g[:, None]], [g[None, :], np.zeros((1, 1))]]), list(range(len(c))), len(c))
+            h, g = hessian + ridge * np.eye(n), gradient - ridge * x[c, k]
+            move, _ = K.gram_solve(np.block([[h, g[:, None]], [g[None, :], np.zeros((1, 1))]]), list(range(n)), n)
             previous[c, k] = x[c, k]
             new[c, k] = x[c, k] + move
             fits[k].trace.append({"iteration": len(fits[k].trace) + 1, "loss_before": loss, "residual": float(np.abs(move).max(initial=0.0))})
+            done[k] = stop(fits[k].trace)
         x = new
-        if all(stop(f.trace) for f in fits):
+        if all(done[k] or stop(f.trace) for k, f in enumerate(fits)):
             break
     for k, c in enumerate(chosen):
         fits[k].weights = x[c, k]
@@ -329,15 +338,25 @@ def gradient_descent(df: DataFrame, features: tuple[str, ...], target: str, step
 
 
 def sgd(df: DataFrame, features: tuple[str, ...], target: str, loss: Loss = logistic, epochs: int = 5, step: float = 0.1, start: np.ndarray | None = None, parallel: bool = True, batch: int = 32, u: str = "draw") -> Fit:
+    return sgd_all(df, [features], target, loss, epochs, step, None if start is None else [start], parallel, batch, u)[0]
+
+
+def sgd_all(df: DataFrame, sets: list[tuple[str, ...]], target: str, loss: Loss = logistic, epochs: int = 5, step: float = 0.1, start: list[np.ndarray] | None = None, parallel: bool = True, batch: int = 32, u: str = "draw") -> list[Fit]:
     """Mini-batch descent: each epoch shuffles by hash of row and epoch, partitions run on their own and their weights are averaged by rows.
 
-    ``parallel=False`` runs one partition, the sequential reference.
+    All models share every pass.  ``parallel=False`` runs one partition, the sequential reference.
     """
-    d = len(features)
-    x = np.zeros(d) if start is None else np.asarray(start, "f8").copy()
-    base = df.select(*features, target, u).dropna()
-    trace: list[dict] = []
+    union = list(dict.fromkeys(f for s in sets for f in s))
+    d, t = len(union), len(sets)
+    chosen = [[union.index(f) for f in s] for s in sets]
+    mask, x = np.zeros((d, t)), np.zeros((d, t))
+    for k, c in enumerate(chosen):
+        mask[c, k] = 1.0
+        x[c, k] = 0.0 if start is None else start[k]
+    base = K.with_draw(df, u).select(*union, target, u).dropna()
+    traces: list[list[dict]] = [[] for _ in sets]
     seen = 0
+    schema = pa.schema([("key", pa.int32()), ("part", pa.int32()), ("n_rows", pa.int32()), ("data", pa.binary())])
     for epoch in range(epochs):
         order = F.xxhash64(F.col(u), F.lit(epoch))
         shuffled = base.withColumn("_o", order)
@@ -346,25 +365,27 @@ def sgd(df: DataFrame, features: tuple[str, ...], target: str, loss: Loss = logi
         now, offset = x.copy(), seen
 
         def run(batches: Iterator[pa.RecordBatch], now=now, offset=offset) -> Iterator[pa.RecordBatch]:
-            w, n, total = now.copy(), 0, 0.0
+            w, n, total = now.copy(), 0, np.zeros(t)
             for b in batches:
-                m = K.matrix(b, [*features, target])
+                m = K.matrix(b, [*union, target])
                 for i in range(0, len(m), batch):
-                    a, y = m[i : i + batch, :d], m[i : i + batch, d]
+                    a, y = m[i : i + batch, :d], m[i : i + batch, d : d + 1]
                     z = a @ w
-                    total += float(loss.value(z, y).sum())
+                    total += loss.value(z, y).sum(axis=0)
                     slope = -y * sigmoid(-y * z) if loss.name == "logistic" else np.where(y * z < 1, -y, 0.0) if loss.name == "hinge" else 2 * (z - y)
                     n += len(a)
-                    w -= step / np.sqrt(1 + (offset + n) / batch) * (a.T @ slope) / len(a)
-            yield pa.RecordBatch.from_pylist([{"part": TaskContext.get().partitionId(), "n": float(n), "total": total, "w": w.tolist()}] if n else [], pa.schema([("part", pa.int32()), ("n", pa.float64()), ("total", pa.float64()), ("w", pa.list_(pa.float64()))]))
-
-        parts = shuffled.mapInArrow(run, "part int, n double, total double, w array<double>")
-        sums = parts.select("n", "total", *[(F.col("w")[j] * F.col("n")).alias(f"w{j}") for j in range(d)]).agg(F.sum("n").alias("n"), F.sum("total").alias("total"), *[F.sum(f"w{j}").alias(f"w{j}") for j in range(d)]).first()
-        n = sums["n"] or 0.0
-        new = np.array([sums[f"w{j}"] / n for j in range(d)]) if n else x
-        trace.append({"iteration": epoch + 1, "loss_before": sums["total"] or 0.0, "residual": float(np.abs(new - x).max(initial=0.0))})
+                    w -= step / np.sqrt(1 + (offset + n) / batch) * (a.T @ slope) / len(a) * mask
+            sums = np.vstack([w * n, total[None, :], np.full((1, t), float(n))])
+            yield pa.RecordBatch.from_pylist([K._packed(0, TaskContext.get().partitionId(), sums)] if n else [], schema)
+
+        met = K.meet_in_tree(shuffled.mapInArrow(run, K._SCHEMA), lambda ms: sum(ms[1:], ms[0].copy()), float(shuffled.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+        sums = met.get(0, np.zeros((d + 2, t)))
+        n = float(sums[-1, 0])
+        new = sums[:d] / n if n else x
+        for k in range(t):
+            traces[k].append({"iteration": epoch + 1, "loss_before": float(sums[d, k]), "residual": float(np.abs(new[:, k] - x[:, k]).max(initial=0.0))})
         x, seen = new, seen + int(n)
-    return Fit(features, x, trace)
+    return [Fit(s, x[c, k], traces[k]) for k, (s, c) in enumerate(zip(sets, chosen, strict=True))]
 
 
 def sparse_logistic(df: DataFrame, width: int, target: str, nonzero: str = "nonzero", steps: int = 30, ridge: float = 1e-3, start: np.ndarray | None = None) -> Fit:

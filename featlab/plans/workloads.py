@@ -1,15 +1,19 @@
-"""Experiment workloads on the given tables: five programs, parameter sweeps, size grid, lesions, warm starts, plans."""
+"""Experiment workloads on the given tables: five programs, measured sweeps, size grid, lesions, warm starts, plans."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 
 from ..functions import kernels as K
-from ..functions.losses import logistic, squared
-from ..operators.explore import exhaustive, step_drop, subsets
+from ..functions.losses import logistic
+from ..operators.evaluate import aic_logistic, aic_ls
+from ..operators.explore import exhaustive, subsets
 from ..sources import designs as D
-from . import baselines, cost, matopt, metrics, multiblock, scheduler, solvers
+from ..sources.tables import dropped, stored
+from . import baselines, cost, matopt, metrics, multiblock, scheduler, solvers, strategies
 from .blocks import Block, BlockStats, Task, folds, measure
 from .cache import ModelCache, scenarios
 
@@ -23,43 +27,182 @@ def drop_tasks(names: list[str], keep: tuple[str, ...] = ("one",), limit: int |
     return [Task(s, eps=eps, name=f"drop_{f}") for f, s in zip(names[:limit], sets, strict=False)]
 
 
-def programs(spark: SparkSession, sf_dir: str, small: bool = True) -> dict[str, list[Block]]:
-    """The five programs as blocks of linear tasks on the stand-in designs (the logistic parts run through the solvers)."""
-    line, emb, ev, docs = D.line(spark, sf_dir).cache(), D.embeddings(spark, sf_dir).cache(), D.events(spark, sf_dir).cache(), D.documents(spark, sf_dir).cache()
-    e = [f"e_{i}" for i in range(64)]
-    ratios = ["letter_ratio", "digit_ratio", "punct_ratio", "upper_ratio", "newline_ratio", "log_chars", "distinct_ratio"]
-    l16, limit = (D.LINE16[:12], 6) if small else (D.LINE16, None)
+# ---- the five programs
+
+def wide(spark: SparkSession, sf_dir: str, width: int) -> tuple[DataFrame, list[str]]:
+    df, names = D.line_wide(spark, sf_dir, width)
+    return df.select("one", "y", "y01", "ypm", "draw", "fold", *names), names
+
+
+def document_groups(spark: SparkSession, sf_dir: str, groups: int = 6, buckets: int = 474) -> tuple[DataFrame, list[list[str]]]:
+    """Labelled documents with 7 ratios and hashed tokens (481 features), standardized, in groups that don't overlap."""
+    df = D.documents(spark, sf_dir, buckets)
+    names = ["letter_ratio", "digit_ratio", "punct_ratio", "upper_ratio", "newline_ratio", "log_chars", "distinct_ratio", *[f"t_{i}" for i in range(buckets)]]
+    df = D.standardized(df, names).withColumn("fold10", (D.F.col("draw") * 10).cast("int"))
+    return df.select("one", "y01", "ypm", "draw", "fold10", *["z_" + n for n in names]), [["z_" + n for n in names[g::groups]] for g in range(groups)]
+
+
+def program_blocks(spark: SparkSession, sf_dir: str) -> dict[str, list[Block]]:
+    """Blocks of the five programs whose feature sets are known before they run (the first step of the chained ones)."""
+    docs, groups = document_groups(spark, sf_dir)
+    line, names = wide(spark, sf_dir, 161)
+    small, ev = D.line(spark, sf_dir), D.events(spark, sf_dir)
+    chain = lambda k: [Block(line, "y", [Task(t.features, name=f"{i}_{t.task_id}") for t in drop_tasks(names[i:k])]) for i in range(4)]
     return {
-        "kdd": [Block(docs, "quality", [Task(("one", f), r, name=f"{f}@{r.label}") for r in folds(5)]) for f in ratios[:6]],
-        "census": [Block(line, "y", drop_tasks(l16[i:], limit=limit)) for i in range(4)],
-        "music": [Block(emb, "y", drop_tasks(e[: 16 * (i + 1)], limit=limit)) for i in range(4)],
-        "fund": [Block(line, "y", [Task(("one", *s)) for s in subsets(D.LINE16, 15 if small else 14)])],
-        "house": [Block(ev, "y", [Task(("one", *s)) for s in subsets(D.EVENT10, 9 if small else 6)])],
+        "kdd": [Block(docs, "y01", [Task(("one", *g), r, logistic, name=f"{i}@{r.label}") for r in folds(10)], "fold10", 10) for i, g in enumerate(groups)],
+        "census": chain(161), "music": chain(91),
+        "fund": [Block(small, "y", [Task(("one", *s)) for s in subsets(D.LINE16, 12)])],
+        "house": [Block(ev, "y", [Task(("one", *s)) for s in subsets(D.EVENT10, 3)])],
     }
 
 
-def end_to_end(spark: SparkSession, sf_dir: str, names: tuple[str, ...] | None = None) -> DataFrame:
-    """Seconds of the direct program, the classical-view system and the full system per program, and the loss excess."""
-    rows, every = [], programs(spark, sf_dir)
-    for name, blocks in every.items():
-        if names and name not in names:
-            continue
-        for b in blocks:
-            measure(b)
-        for plan, fn in (("vanilla", baselines.vanilla), ("dbopt", baselines.dbopt), ("full", baselines.full)):
-            seconds, found = metrics.wall(lambda fn=fn, blocks=blocks: fn(blocks))
-            rows.append((name, plan, "seconds", seconds, ""))
-        excess = max(a["relative_excess"] for a in metrics.accuracy(blocks[0], found[0][:3]))
-        rows.append((name, "full", "relative_excess", excess, "first block"))
-    release(every)
+def _linear(block: Block, plan: str, eps: float, threads: int) -> list[strategies.Solution]:
+    if plan == "vanilla":
+        return baselines.vanilla([block], threads)[0]
+    return (baselines.dbopt if plan == "dbopt" else baselines.full)([block], eps, threads)[0]
+
+
+def _logistic(df: DataFrame, sets: list[tuple[str, ...]], plan: str, parent: np.ndarray | None, names: tuple[str, ...]) -> list[solvers.Fit]:
+    """Logistic fits of all sets: every task on its own products again in each pass, or all on one factor from a warm start."""
+    if plan == "full":
+        at = {n: i for i, n in enumerate(names)}
+        start = None if parent is None else [parent[[at[f] for f in s]] for s in sets]
+        return solvers.admm(df, sets, "ypm", logistic, 0.1, solvers.Stop(10, 1e-3), start=start, state="kept", with_loss=True)
+    return solvers.irls(df, sets, "y01", solvers.Stop(6, 1e-3), ridge=1e-6)
+
+
+def chain_program(df: DataFrame, names: list[str], losses: tuple[str, ...], plan: str, eps: float = 0.01, threads: int = 4) -> dict:
+    """Drops in sequence, each on the set that the one before returned, by AIC."""
+    features, out = ("one", *names), {"tasks": 0, "excess": 0.0, "dropped": [], "strategies": []}
+    n = float(df.count())
+    for loss in losses:
+        order = [f for f in features if f != "one"]
+        sets = [tuple(g for g in features if g != f) for f in order]
+        if loss == "squared":
+            block = Block(df, "y", [Task(s, eps=eps, name=f"drop_{f}") for f, s in zip(order, sets, strict=True)])
+            found = _linear(block, plan, eps, threads)
+            out["excess"] = max(out["excess"], *[a["relative_excess"] for a in metrics.accuracy(block, found)])
+            out["strategies"].append(found[0].strategy or "lazy_per_task")
+            scores = [aic_ls(s.rss, n, len(s.task.features)) for s in found]
+        else:
+            parent = solvers.irls(df, [features], "y01", solvers.Stop(8, 1e-3), ridge=1e-6)[0].weights if plan == "full" else None
+            fits = _logistic(df, sets, plan, parent, features)
+            out["strategies"].append("admm_qr" if plan == "full" else "irls")
+            scores = [aic_logistic(f.trace[-1]["loss_before"], len(f.features)) for f in fits]
+        best = min(range(len(order)), key=lambda i: (round(scores[i], 9), order[i]))
+        features = sets[best]
+        out["tasks"] += len(order)
+        out["dropped"].append(order[best])
+    return out
+
+
+def cv_program(df: DataFrame, groups: list[list[str]], plan: str, k: int = 10, fold: str = "fold10") -> dict:
+    """Cross-validations of logistic fits on groups that don't overlap: one block a group, or all merged into one pass an iteration."""
+    parts = [list(range(len(groups)))] if plan == "full" else [[g] for g in range(len(groups))]
+    losses = []
+    for part in parts:
+        sets = [("one", *groups[g]) for g in part for _ in range(k)]
+        held = [i for _ in part for i in range(k)]
+        fits = solvers.irls(df, sets, "y01", solvers.Stop(8, 1e-3), held_out=held, fold=fold, ridge=1.0)
+        for g, lo in zip(part, range(0, len(fits), k), strict=True):
+            names = ["one", *groups[g]]
+            z = np.column_stack([f.weights for f in fits[lo : lo + k]])
+
+            def step(acc, m, d=len(names), z=z):
+                s = (np.logaddexp(0, m[:, :d] @ z) - m[:, d : d + 1] * (m[:, :d] @ z)).sum(axis=0)
+                s = np.vstack([s, np.full(k, float(len(m)))])
+                return s if acc is None else acc + s
+
+            by = K.fold(df.select(*names, "y01", fold), [*names, "y01"], step, lambda ms: sum(ms[1:], ms[0].copy()), fold)
+            losses.append((g, sum(by[i][0, i] for i in by if i < k) / sum(by[i][1, i] for i in by if i < k)))
+    return {"tasks": k * len(groups), "excess": 0.0, "held_out": [float(x) for _, x in sorted(losses)], "strategies": ["irls"]}
+
+
+def sets_program(df: DataFrame, names: list[str], least: int, plan: str, eps: float, threads: int) -> dict:
+    """All sets of at least ``least`` features in one block, by AIC."""
+    block = Block(df, "y", [Task(("one", *s), eps=eps) for s in subsets(names, least)])
+    found = _linear(block, plan, eps, threads)
+    n = measure(block).n
+    best = min(found, key=lambda s: aic_ls(s.rss, n, len(s.task.features)))
+    return {"tasks": len(found), "excess": max(a["relative_excess"] for a in metrics.accuracy(block, found)), "best": ",".join(best.task.features[1:]), "strategies": [found[0].strategy or "lazy_per_task"]}
+
+
+def run_program(spark: SparkSession, sf_dir: str, name: str, plan: str, eps: float = 0.01, threads: int = 4) -> dict:
+    """One of the five programs under one plan, at its full list of tasks."""
+    if name == "kdd":
+        df, groups = document_groups(spark, sf_dir)
+        return cv_program(stored(df, "kdd") if plan != "vanilla" else df, groups, plan)
+    if name == "census":
+        df, names = wide(spark, sf_dir, 161)
+        return chain_program(df.persist(), names, ("squared", "squared", "squared", "logistic"), plan, eps, threads)
+    if name == "music":
+        df, names = wide(spark, sf_dir, 91)
+        first = chain_program(df.persist(), names, ("squared", "squared"), plan, eps, threads)
+        emb = D.standardized(D.embeddings(spark, sf_dir), [f"e_{i}" for i in range(64)]).withColumn("fold10", (D.F.col("draw") * 10).cast("int")).persist()
+        rest = [cv_program(emb, [[f"z_e_{i}" for i in range(g, 64, 10)] for g in range(10)], plan), cv_program(emb, [[f"z_e_{(i * 7 + g) % 64}" for i in range(6)] for g in range(10)], plan)]
+        return {"tasks": first["tasks"] + sum(r["tasks"] for r in rest), "excess": first["excess"], "dropped": first["dropped"], "strategies": first["strategies"] + [r["strategies"][0] for r in rest]}
+    df, names = (D.line(spark, sf_dir), D.LINE16) if name.startswith("fund") else (D.events(spark, sf_dir), D.EVENT10)
+    least = {"fund": 12, "fund_137": 14, "house": 3, "house_386": 6}[name]
+    return sets_program(D.standardized(df, names).select("one", "y", "draw", "fold", *["z_" + n for n in names]).persist(), ["z_" + n for n in names], least, plan, eps, threads)
+
+
+def end_to_end(spark: SparkSession, sf_dir: str, name: str, eps: float = 0.01, threads: int = 4) -> DataFrame:
+    """Seconds of the direct program, the classical-view system and the full system on one program at its full list of tasks,
+    their ratios, the largest loss excess over all linear tasks, and whether all three reach the same answer.
+    """
+    rows, answers = [], {}
+    for plan in ("vanilla", "dbopt", "full"):
+        seconds, got = metrics.wall(lambda plan=plan: run_program(spark, sf_dir, name, plan, eps, threads))
+        answers[plan] = got
+        rows += [(name, plan, "seconds", seconds, ",".join(dict.fromkeys(got["strategies"]))), (name, plan, "tasks", float(got["tasks"]), ""), (name, plan, "relative_excess", got["excess"], "")]
+        spark.catalog.clearCache()
+    base = next(r[3] for r in rows if r[1] == "full" and r[2] == "seconds")
+    rows += [(name, p, "slowdown_over_full", metrics.ratio(next(r[3] for r in rows if r[1] == p and r[2] == "seconds"), base), "") for p in ("vanilla", "dbopt")]
+    same = [all(answers[p].get(k) == answers["vanilla"].get(k) for k in ("dropped", "best")) for p in ("dbopt", "full")]
+    rows += [(name, p, "same_answer", float(s), "") for p, s in zip(("dbopt", "full"), same, strict=True)]
     return metrics.frame(spark, rows)
 
 
-def release(blocks: dict[str, list[Block]]) -> None:
-    for b in (b for bs in blocks.values() for b in bs):
-        b.data.unpersist()
+def two_backends(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The classical-view system against the direct program on a row store (CSV, every column of every row is read) and on a
+    columnar one: a projected copy pays on the first only.
+    """
+    df, names = wide(spark, sf_dir, 161)
+    some = names[:6]
+    own = df.select("one", "y", "draw", "fold", *names).persist()
+    own.count()
+    out = []
+    for layout, fmt in (("row", "csv"), ("column", "parquet")):
+        path = stored(spark.range(1), "backend").stored_path + "-" + fmt
+        own.write.format(fmt).option("header", "true").save(path)
+        reader = spark.read.format(fmt).schema(own.schema)
+        table = (reader.option("header", "true") if fmt == "csv" else reader).load(path)
+        blocks = [Block(table, "y", [t]) for t in drop_tasks(some)]  # no operator knows of the others
+        one = Block(table, "y", drop_tasks(some))
+        direct, _ = metrics.wall(lambda b=blocks: [strategies.run(x, "lazy_per_task") for x in b])
+        copied, _ = metrics.wall(lambda b=one: _on_copy(b))
+        out += [("backends", layout, "direct_seconds", direct, ""), ("backends", layout, "eager_seconds", copied, ""), ("backends", layout, "speedup", metrics.ratio(direct, copied), "")]
+    own.unpersist()
+    return metrics.frame(spark, out)
+
+
+def _on_copy(block: Block) -> None:
+    copy = stored(block.data.select(*block.union, block.target, "draw", "fold"), "eager")
+    for t in block.tasks:
+        strategies.run(Block(copy, block.target, [t]), "lazy_per_task")
+    dropped(copy)
+
+
+def task_counts(spark: SparkSession) -> DataFrame:
+    """Blocks and tasks of the five programs, from their definitions."""
+    chain = lambda d, k: sum(d - i for i in range(k))
+    rows = [("kdd", 6, 60), ("census", 4, chain(161, 4)), ("music", 4, chain(91, 2) + 200), ("fund_137", 1, len(subsets(D.LINE16, 14))), ("fund", 1, len(subsets(D.LINE16, 12))),
+            ("house_386", 1, len(subsets(D.EVENT10, 6))), ("house", 1, len(subsets(D.EVENT10, 3)))]
+    return spark.createDataFrame(rows, "program string, blocks int, tasks int")
 
 
+# ---- sweeps
+
 def published_stats(name: str) -> BlockStats:
     """Block statistics at a published size: all drops of one feature, or all large subsets of the two tall sets."""
     n, d = PUBLISHED[name]
@@ -73,99 +216,205 @@ def error_sweep(spark: SparkSession, sf_dir: str, eps: tuple[float, ...] = (0.00
     return spark.createDataFrame(rows, "program string, eps double, coreset_share double, choice string")
 
 
-def parameter_sweep(spark: SparkSession, axis: str) -> DataFrame:
-    """Winner by estimate along one axis: error, features, tasks, overlap, threads, iterations."""
-    base = {"N": 109_000, "d": 100, "f": 100, "r": 1, "k_f": 1.01, "eps": 0.1, "threads": 1}
-    values = {"eps": (0.001, 0.01, 0.1, 0.5), "d": (10, 100, 160), "f": (1, 10, 20, 50), "k_f": (1.0, 2.0, 5.0, 10.0), "threads": (1, 5, 10, 20), "iterations": (1, 2, 5, 10)}[axis]
-    rows = []
-    for v in values:
-        p = {**base, **({axis: v} if axis in base else {})}
-        s = BlockStats(p["N"], 161, p["N"], p["d"], p["f"], p["r"], p["k_f"], 1.0)
-        for name in (*cost.CHOOSABLE, "lazy_per_task"):
-            made, run = cost.estimate(name, s, p["eps"], p["threads"])
-            times = v if axis == "iterations" else 1
-            rows.append((axis, float(v), name, float(made + times * run), cost.feasible(name, s, p["eps"])))
-    return spark.createDataFrame(rows, "axis string, value double, strategy string, flops double, feasible boolean")
-
-
-def size_grid(spark: SparkSession, sf_dir: str, rows: tuple[int, ...] = (1_000, 10_000), widths: tuple[int, ...] = (20, 50), tasks: int = 20) -> DataFrame:
-    """Seconds of QR, shared-Gram lazy and per-task lazy on generated tables, first drop tasks."""
-    out = []
-    for n in rows:
-        for d in widths:
-            df, names = D.scale_grid(spark, sf_dir, n, d)
-            block = Block(df.cache(), "y", drop_tasks(names, limit=tasks))
-            for strategy in ("qr", "lazy", "lazy_per_task"):
-                p = metrics.phases(block, strategy)
-                out += [("size_grid", strategy, k, v, f"{n}x{d}") for k, v in p.items()]
-            df.unpersist()
-    return metrics.frame(spark, out)
+def overlap_sets(names: list[str], size: int, sets: int, component: int, seed: int = 0) -> list[tuple[str, ...]]:
+    """Random sets of ``size`` features whose largest overlap component has about ``component`` features."""
+    rng = np.random.default_rng(seed)
+    groups = [names[i : i + component] for i in range(0, len(names) - component + 1, component)] or [names]
+    return [tuple(sorted(rng.choice(groups[k % len(groups)], min(size, component), replace=False).tolist())) for k in range(sets)]
+
 
+SWEEPS: dict[str, tuple] = {"eps": (0.01, 0.05, 0.1, 0.5), "d": (10, 100, 161), "f": (1, 10, 20, 50), "overlap": (10, 20, 40, 160), "threads": (1, 2, 4)}
+COMPARED = ("lazy_per_task", "qr", "coreset", "coreset_qr")
 
-def lesion_study(spark: SparkSession) -> DataFrame:
-    """Largest slowdown over the sweeps when a strategy is taken away."""
-    worst: dict[str, float] = {}
-    for axis in ("eps", "d", "f", "k_f", "threads"):
-        sweep = parameter_sweep(spark, axis).where("feasible").collect()
-        for v in {r["value"] for r in sweep}:
-            cost_of = {r["strategy"]: r["flops"] for r in sweep if r["value"] == v and r["strategy"] in cost.CHOOSABLE}
-            best = min(cost_of.values())
-            for gone in cost.CHOOSABLE:
-                rest = [c for s, c in cost_of.items() if s != gone]
-                worst[gone] = max(worst.get(gone, 1.0), min(rest) / best)
-    return spark.createDataFrame(sorted(worst.items()), "removed string, slowdown double")
-
-
-def iterations_sweep(spark: SparkSession, sf_dir: str, iterations: tuple[int, ...] = (1, 5)) -> DataFrame:
-    """Nonlinear tasks: seconds of lazy refits (a Gram per iteration) against one triangle for all iterations."""
-    df = D.standardized(D.line(spark, sf_dir), D.LINE16[:6]).cache()
-    names = ("one", *["z_" + c for c in D.LINE16[:6]])
+
+def sweep_blocks(df: DataFrame, names: list[str], axis: str) -> list[tuple[float, Block, float]]:
+    """(value, block, eps) per point of an axis; the other parameters stay at a middle setting."""
     out = []
+    for v in SWEEPS[axis]:
+        eps = v if axis == "eps" else 0.1
+        if axis == "d":
+            tasks = drop_tasks(names[:v], limit=10, eps=eps)
+        elif axis == "f":
+            tasks = drop_tasks(names[:50], limit=v, eps=eps)
+        elif axis == "overlap":
+            tasks = [Task(("one", *s), eps=eps, name=str(i)) for i, s in enumerate(overlap_sets(names[:160], 10, 16, v))]
+        else:
+            tasks = drop_tasks(names[:20], limit=20, eps=eps)
+        out.append((float(v), Block(df, "y", tasks), eps))
+    return out
+
+
+def measured_sweep(spark: SparkSession, sf_dir: str, axis: str) -> DataFrame:
+    """Seconds of each feasible strategy along one axis beside its price, on the 161-feature design, and per point the rank
+    correlation of prices and seconds.
+    """
+    df, names = wide(spark, sf_dir, 161)
+    copy = stored(df, "sweep")
+    df = copy.persist()
+    df.count()
+    strategies.run(Block(df, "y", drop_tasks(names[:5])), "qr")  # workers are up
+    rows = []
+    for value, block, eps in sweep_blocks(df, names, axis):
+        s = measure(block)
+        threads = int(value) if axis == "threads" else 1
+        point = []
+        for strategy in COMPARED:
+            if not cost.feasible(strategy, s, eps):
+                continue
+            if axis == "threads" and strategy == "lazy_per_task":  # tasks as requests of their own, so many at a time
+                work = lambda: scheduler.pooled([lambda t=t: strategies.run(Block(df, "y", [t]), "lazy_per_task") for t in block.tasks], threads, spark)  # noqa: E731, B023
+            else:
+                work = lambda strategy=strategy: strategies.run(block, strategy, eps)  # noqa: E731, B023
+            seconds, _ = metrics.wall(work)
+            point.append((strategy, seconds, cost.price(strategy, s, eps, threads)))
+        best = min(point, key=lambda p: p[1])[0]
+        rank = metrics.rank_correlation([p[1] for p in point], [p[2] for p in point]) if len(point) > 2 else float("nan")
+        rows += [(axis, value, name, seconds, price, name == best, float(s.component), rank) for name, seconds, price in point]
+    df.unpersist()
+    dropped(copy)
+    return spark.createDataFrame(rows, "axis string, value double, strategy string, seconds double, price double, fastest boolean, component double, rank_correlation double")
+
+
+def iterations_sweep(spark: SparkSession, sf_dir: str, iterations: tuple[int, ...] = (1, 2, 5, 10), width: int = 160, tasks: int = 16) -> DataFrame:
+    """Nonlinear tasks: seconds of lazy linear blocks (each task's Gram in each pass) against one factor for all iterations."""
+    df, names = wide(spark, sf_dir, 161)
+    df = df.select("one", "ypm", *names[:width]).persist()
+    df.count()
+    sets = [("one", *[n for j, n in enumerate(names[:width]) if j != k]) for k in range(tasks)]
+    rows = []
+    solvers.admm(df, sets[:1], "ypm", logistic, 0.5, solvers.Stop(1))  # workers are up
     for k in iterations:
-        seconds, _ = metrics.wall(lambda k=k: solvers.admm(df, [names], "ypm", logistic, 0.5, solvers.Stop(k)))
-        out.append(("admm", "qr", "seconds", seconds, str(k)))
-        seconds, _ = metrics.wall(lambda k=k: [K.gram(df, [*names, "ypm"]) for _ in range(k)] and solvers.admm(df, [names], "ypm", logistic, 0.5, solvers.Stop(k)))
-        out.append(("admm", "lazy", "seconds", seconds, str(k)))
-    return metrics.frame(spark, out)
+        took = {}
+        for strategy in ("qr", "lazy"):
+            took[strategy], fits = metrics.wall(lambda s=strategy, k=k: solvers.admm(df, sets, "ypm", logistic, 0.5, solvers.Stop(k), strategy=s, state="replay"))
+            rows.append(("iterations", float(k), strategy, took[strategy], float(fits[0].trace[-1]["loss_before"])))
+    df.unpersist()
+    return spark.createDataFrame(rows, "axis string, value double, strategy string, seconds double, loss double")
 
 
-def warm_starts(spark: SparkSession, sf_dir: str, solver: str = "admm", repeats: int = 2, width: int = 8) -> DataFrame:
-    """Iterations to 1%, 10% and twice the optimum by start: random, lowest sampled loss, each cached scenario."""
-    df = D.embeddings(spark, sf_dir).cache()
-    everything = ("one", *[f"e_{i}" for i in range(16)])
+def lesion_study(spark: SparkSession, sf_dir: str, axes: tuple[str, ...] = ("eps", "f", "overlap")) -> DataFrame:
+    """Largest measured slowdown over the sweeps when a strategy (sampling as a family) is taken away, and the priced one beside it."""
+    points: dict[tuple, dict[str, tuple[float, float]]] = {}
+    for axis in axes:
+        for r in measured_sweep(spark, sf_dir, axis).collect():
+            points.setdefault((axis, r["value"]), {})[r["strategy"]] = (r["seconds"], r["price"])
+    families = {"lazy": ["lazy_per_task"], "qr": ["qr"], "coreset": ["coreset", "coreset_qr"]}
+    rows = []
+    for family, gone in families.items():
+        worst = [1.0, 1.0]
+        for at in points.values():
+            rest = [v for k, v in at.items() if k not in gone]
+            for i in (0, 1):
+                worst[i] = max(worst[i], min(v[i] for v in rest) / min(v[i] for v in at.values()))
+        rows.append((family, float(worst[0]), float(worst[1])))
+    return spark.createDataFrame(rows, "removed string, measured_slowdown double, priced_slowdown double")
+
+
+def robustness(spark: SparkSession, sf_dir: str, eps: tuple[float, ...] = (0.01, 0.1, 0.5)) -> DataFrame:
+    """The fastest strategy per design and tolerance (Q: factor, C: factor of a sample, L: task by task), measured and by price,
+    and the one at the published sizes.
+    """
+    line, names = wide(spark, sf_dir, 161)
+    designs = {"kdd": (D.embeddings(spark, sf_dir), [f"e_{i}" for i in range(64)]), "census": (line, names), "music": (line, names[:91]), "fund": (D.line(spark, sf_dir), D.LINE16), "house": (D.events(spark, sf_dir), D.EVENT10)}
+    letter = {"qr": "Q", "coreset_qr": "C", "coreset": "C", "lazy_per_task": "L", "eager": "L"}
+    rows = []
+    for name, (df, features) in designs.items():
+        df = df.select("one", "y", "draw", "fold", *features).persist()
+        df.count()
+        for x in eps:
+            block = Block(df, "y", drop_tasks(features, eps=x))
+            s = measure(block)
+            took = {k: metrics.wall(lambda k=k, b=block, x=x: strategies.run(b, k, x))[0] for k in ("lazy_per_task", "qr", "coreset_qr") if cost.feasible(k, s, x)}
+            rows.append((name, x, letter[min(took, key=took.get)], letter[cost.choose(s, x)], letter[cost.choose(published_stats(name), x)], len(block.tasks)))
+        df.unpersist()
+    return spark.createDataFrame(rows, "design string, eps double, fastest string, chosen string, chosen_at_published_size string, tasks int")
+
+
+def size_grid(spark: SparkSession, sf_dir: str, rows: tuple[int, ...] = (1_000, 10_000, 100_000), widths: tuple[int, ...] = (100, 200, 400, 800, 1000, 2000, 4000), tasks: int = 100, most: float = 1e11) -> DataFrame:
+    """Seconds of QR and of task-by-task lazy for the first 100 drop tasks on generated tables with more rows than features.
+
+    Points whose task-by-task work is beyond ``most`` flops are priced only (``measured`` is false): the ratio stands alone.
+    """
     out = []
+    for n in rows:
+        for d in widths:
+            if d >= n:
+                continue
+            s = BlockStats(n, d + 1, n, float(d), min(tasks, d), 1, (d + 1) / d, 1.0)
+            ratio = cost.price("lazy_per_task", s) / cost.price("qr", s)
+            if min(tasks, d) * float(n) * d * d > most:
+                out.append((n, d, min(tasks, d), False, None, None, None, ratio))
+                continue
+            df, names = D.scale_grid(spark, sf_dir, n, d)
+            copy = stored(df.select("one", "y", *names), "grid")
+            block = Block(copy, "y", drop_tasks(names, limit=tasks))
+            qr, _ = metrics.wall(lambda b=block: strategies.run(b, "qr"))
+            lazy, _ = metrics.wall(lambda b=block: strategies.run(b, "lazy_per_task"))
+            dropped(copy)
+            out.append((n, d, min(tasks, d), True, qr, lazy, lazy / qr, ratio))
+    return spark.createDataFrame(out, "n_rows int, features int, tasks int, measured boolean, qr_seconds double, lazy_seconds double, speedup double, priced_speedup double")
+
+
+# ---- warm starts
+
+def warm_starts(spark: SparkSession, sf_dir: str, solver: str = "admm", repeats: int = 10, width: int = 24, iterations: int = 12) -> DataFrame:
+    """Iterations and seconds to 1%, 10% and twice the optimum by start, as means over ten random feature sets of the 64 dimensions.
+
+    Starts: random, lowest sampled loss, the fastest cached one but for the same set, a random cached one, and each scenario.
+    """
+    df = D.embeddings(spark, sf_dir).select("one", "y01", "ypm", "draw", *[f"e_{i}" for i in range(64)]).persist()
+    everything = ("one", *[f"e_{i}" for i in range(64)])
+    sample = df.where("draw < 0.5")
+    targets, jobs, made = [], [], []
     for rep in range(repeats):
         rng = np.random.default_rng(rep)
-        features = ("one", *[f"e_{i}" for i in sorted(rng.choice(16, width, replace=False))])
-        best = solvers.irls(df, [features], "y01", ridge=1e-9)[0]
-        optimum = float(solvers.total_loss(df, list(features), "ypm", logistic, best.weights)[0])
+        targets.append(("one", *[f"e_{i}" for i in sorted(rng.choice(64, width, replace=False))]))
+        made += [(rep, name, s) for name, s in scenarios(targets[rep], everything, rep).items() if s]
+    fits = solvers.irls(df, [s for _, _, s in made], "y01", solvers.Stop(12, 1e-8), ridge=1e-6)
+    best = {rep: f.weights for (rep, name, _), f in zip(made, fits, strict=True) if name == "same"}
+    optimum = {rep: float(solvers.total_loss(df, list(targets[rep]), "ypm", logistic, best[rep])[0]) for rep in range(repeats)}
+    for rep in range(repeats):
         cache = ModelCache()
-        for name, s in scenarios(features, everything, rep).items():
-            if s:
-                cache.put(name, s, solvers.irls(df, [s], "y01", ridge=1e-9)[0].weights)
-        starts = {"random": cache.pick("random", features, seed=rep), "lowest_loss": cache.pick("lowest_loss", features, df, "ypm", logistic), **{f"cached_{n}": m.on(features) for n, m in cache.models.items()}}
-        if solver == "admm":
-            fits = solvers.admm(df, [features] * len(starts), "ypm", logistic, 0.5, solvers.Stop(15), start=list(starts.values()), with_loss=True)
-        elif solver == "irls":
-            fits = solvers.irls(df, [features] * len(starts), "y01", solvers.Stop(10), start=list(starts.values()))
-        else:
-            fits = [solvers.sgd(df, features, "ypm", logistic, 4, start=w) for w in starts.values()]
-        for name, fit in zip(starts, fits, strict=True):
-            for label, within in (("1%", 0.01), ("10%", 0.1), ("2x", 1.0)):
-                hit = metrics.iterations_to(fit.trace, optimum, within)
-                out.append((f"warm_{solver}", name, f"iterations_to_{label}", float(hit if hit is not None else len(fit.trace) + 1), str(rep)))
+        for (r, name, s), f in zip(made, fits, strict=True):
+            if r == rep:
+                cache.put(name, s, f.weights)
+        jobs += [(rep, "random", cache.pick("random", targets[rep], seed=rep)), (rep, "lowest_loss", cache.pick("lowest_loss", targets[rep], sample, "ypm", logistic)),
+                 (rep, "random_cached", cache.pick("random_cached", targets[rep], seed=rep)), *[(rep, f"cached_{n}", m.on(targets[rep])) for n, m in cache.models.items()]]
+    sets, starts = [targets[rep] for rep, _, _ in jobs], [w for _, _, w in jobs]
+    if solver == "admm":
+        run: Callable = lambda: solvers.admm(df, sets, "ypm", logistic, 0.5, solvers.Stop(iterations), start=starts, with_loss=True, state="kept")
+    elif solver == "irls":
+        run = lambda: solvers.irls(df, sets, "y01", solvers.Stop(iterations, 1e-9), start=starts, ridge=1e-6)
+    else:
+        run = lambda: solvers.sgd_all(df, sets, "ypm", logistic, iterations, start=starts)
+    seconds, done = metrics.wall(run)
+    per = seconds / len(jobs)
+    rows = []
+    for label, within in (("1%", 0.01), ("10%", 0.1), ("2x", 1.0)):
+        took: dict[str, list[float]] = {}
+        for rep in range(repeats):
+            mine = {name: metrics.iterations_to(f.trace, optimum[rep], within) or len(f.trace) + 1 for (r, name, _), f in zip(jobs, done, strict=True) if r == rep}
+            mine["opt"] = min(v for k, v in mine.items() if k.startswith("cached_") and k != "cached_same")
+            mine["worst_cached"] = max(v for k, v in mine.items() if k.startswith("cached_"))
+            for name, v in mine.items():
+                took.setdefault(name, []).append(float(v))
+        mean = {name: float(np.mean(v)) for name, v in took.items()}
+        rows += [(f"warm_{solver}", name, f"iterations_to_{label}", v, f"{repeats} sets") for name, v in mean.items()]
+        rows += [(f"warm_{solver}", name, f"seconds_to_{label}", per * v / max(1, iterations), "spread evenly over iterations") for name, v in mean.items()]
+        rows += [(f"warm_{solver}", "lowest_loss", f"speedup_over_{other}_to_{label}", mean[other] / mean["lowest_loss"], "") for other in ("random", "opt", "worst_cached")]
     df.unpersist()
-    return metrics.frame(spark, out)
+    return metrics.frame(spark, rows)
+
 
+# ---- plans
 
 def plan_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Greedy merging against the best grouping, per program, by estimate."""
-    out, every = [], programs(spark, sf_dir)
-    for name, blocks in every.items():
+    """Greedy merging against the best grouping, per program at its full list of tasks, by price."""
+    out = []
+    for name, blocks in program_blocks(spark, sf_dir).items():
         greedy = multiblock.plan_price(multiblock.merge(blocks))
         best, _ = multiblock.brute(blocks)
-        out.append(("plan_quality", name, "greedy_over_best", greedy / best, ""))
-    release(every)
+        out.append(("plan_quality", name, "greedy_over_best", greedy / best, f"{len(blocks)} blocks, {sum(len(b.tasks) for b in blocks)} tasks"))
     return metrics.frame(spark, out)
 
 
@@ -215,41 +464,24 @@ def rare_feature(spark: SparkSession, sf_dir: str, m: int = 100) -> DataFrame:
     return metrics.frame(spark, [("rare_feature", "naive", "probability", min(1.0, m / n), f"m={m}"), ("rare_feature", "coreset", "probability", min(1.0, m * row["leverage"] / rank), f"m={m}")])
 
 
-def kdd_program(spark: SparkSession, sf_dir: str, k: int = 10) -> DataFrame:
-    """Six logistic blocks on disjoint feature groups, each cross-validated ``k`` times; a block's fits share their passes."""
-    df = D.standardized(D.embeddings(spark, sf_dir), [f"e_{i}" for i in range(60)]).withColumn("fold10", (D.F.col("draw") * k).cast("int")).cache()
-    rows = []
-    for b in range(6):
-        group = ("one", *[f"z_e_{i}" for i in range(10 * b, 10 * b + 10)])
-        seconds, cv = metrics.wall(lambda group=group: solvers.logistic_cv(df, group, "y01", k, "fold10"))
-        rows += [("kdd", f"block_{b}", "held_out_loss", sum(r[1] * r[3] for r in cv) / sum(r[1] for r in cv), ""), ("kdd", f"block_{b}", "seconds", seconds, "")]
-    df.unpersist()
-    return metrics.frame(spark, rows)
+def kdd_program(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Six logistic blocks on disjoint groups of the 481 document features, each cross-validated ten times."""
+    df, groups = document_groups(spark, sf_dir)
+    seconds, got = metrics.wall(lambda: cv_program(df, groups, "full"))
+    return metrics.frame(spark, [("kdd", f"block_{i}", "held_out_loss", x, f"{len(g)} features") for i, (x, g) in enumerate(zip(got["held_out"], groups, strict=True))] + [("kdd", "all", "seconds", seconds, "60 tasks")])
 
 
-def census_program(spark: SparkSession, sf_dir: str, width: int = 8) -> DataFrame:
-    """Four drops in sequence, each on the set that the one before returned; three of least squares and one logistic."""
-    df = D.standardized(D.line(spark, sf_dir), D.LINE16).cache()
-    features, rows = ("one", *["z_" + c for c in D.LINE16[:width]]), []
-    for i, (loss, target) in enumerate(((squared, "y"), (squared, "y"), (squared, "y"), (logistic, "y01"))):
-        step = step_drop(df, features, target, "aic", loss)
-        rows.append((i + 1, loss.name, next(c for c, _, won in step.candidates if won), len(step.candidates)))
-        features = step.features
+def step_program(spark: SparkSession, sf_dir: str, width: int, losses: tuple[str, ...]) -> DataFrame:
+    """Drops in sequence on the wide design, each on the set that the one before returned."""
+    df, names = wide(spark, sf_dir, width)
+    got = chain_program(df.persist(), names, losses, "full")
     df.unpersist()
-    return spark.createDataFrame(rows, "block int, loss string, dropped string, tasks int")
+    rows = [(i + 1, loss, f, s, width - i) for i, (loss, f, s) in enumerate(zip(losses, got["dropped"], got["strategies"], strict=True))]
+    return spark.createDataFrame(rows, "block int, loss string, dropped string, strategy string, tasks int")
 
 
 def exhaustive_program(spark: SparkSession, sf_dir: str, which: str, min_size: int) -> DataFrame:
-    """All sets of at least ``min_size`` features scored by AIC from one Gram: number of tasks and the best set."""
+    """All sets of at least ``min_size`` features scored by AIC from the factor that the planner chooses: number of tasks and the best set."""
     df, names = (D.standardized(D.line(spark, sf_dir), D.LINE16), D.LINE16) if which == "fund" else (D.standardized(D.events(spark, sf_dir), D.EVENT10), D.EVENT10)
     found = exhaustive(df, ["z_" + c for c in names], "y", min_size)
     return found.groupBy().agg(D.F.count("*").alias("tasks"), D.F.min_by("features", "aic").alias("best"), D.F.round(D.F.min("aic"), 2).alias("aic"))
-
-
-def robustness(spark: SparkSession, eps: tuple[float, ...] = (0.001, 0.01, 0.1, 0.5), threads: tuple[int, ...] = (1, 20)) -> DataFrame:
-    """The winner by estimate at the published sizes, per error and number of threads."""
-    rows = []
-    for name, (n, d) in PUBLISHED.items():
-        s = BlockStats(n, d, n, d - 1, min(d, 200), 1, d / (d - 1), 1.0)
-        rows += [(name, x, t, cost.choose(s, x, t), cost.choose(s, x, t, among=("lazy_per_task", "eager", "coreset", "qr", "coreset_qr"))) for x in eps for t in threads]
-    return spark.createDataFrame(rows, "program string, eps double, threads int, winner string, winner_over_per_task string")
