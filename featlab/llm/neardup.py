@@ -43,6 +43,7 @@ from pyspark.sql import functions as F
 from .common import discard, staged
 
 SHINGLE = 5
+SALTS = 64  # keys over which the members of a large component are dealt; only components of more than a tile have such keys
 SIMILARITY = (4, 5)  # the threshold 0.8 as a fraction, so that the test is exact in integers
 _ODD = np.uint64(0x9E3779B97F4A7C15)
 _SPACE = np.zeros(256, bool)
@@ -282,8 +283,12 @@ def _candidates(signed: DataFrame, trees: int, max_depth: int, depth: int) -> Da
 
 def _verified(docs: DataFrame, id_col: str, text: str, member: DataFrame, texts: DataFrame, tile: int, similarity: tuple[int, int], found_by) -> DataFrame:
     """One row per text and tile of the components in ``member``, staged."""
-    blocks = member.groupBy("root").agg(F.count("*").alias("n")).select("root", F.ceil(F.col("n") / tile).cast("int").alias("blocks"))
-    placed = staged(member.join(blocks, "root").join(texts, "digest"), "placed")
+    several = member.groupBy("root").agg(F.count("*").alias("n")).where(F.col("n") > tile).select("root", F.ceil(F.col("n") / tile).cast("int").alias("blocks"))
+    # A large component's members lie under as many keys as there are salts, so no task gets one whole.
+    salt = F.pmod(F.xxhash64(F.lit(3), "digest"), F.lit(SALTS)).cast("int")
+    several = several.withColumn("salt", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))))
+    sized = member.withColumn("salt", salt).join(several, ["root", "salt"], "left").select("root", "digest", F.coalesce("blocks", F.lit(1)).alias("blocks"))
+    placed = staged(sized.join(texts, "digest"), "placed")
     # The text of one row per digest; ids and digests together name it even where ids repeat.
     bodies = docs.select(F.col(id_col).alias("_id"), F.unhex(F.md5(text)).alias("_digest"), F.col(text).alias("_text"))
     # By shuffle at every size: the members grow with the corpus.
