@@ -81,7 +81,7 @@ def chain_program(df: DataFrame, names: list[str], losses: tuple[str, ...], plan
         if loss == "squared":
             block = Block(df, "y", [Task(s, eps=eps, name=f"drop_{f}") for f, s in zip(order, sets, strict=True)])
             found = _linear(block, plan, eps, threads)
-            out["excess"] = max(out["excess"], *[a["relative_excess"] for a in metrics.accuracy(block, found)])
+            out["excess"] = max(out["excess"], *[a["relative_excess"] for a in metrics.accuracy(block, found)])  # all tasks
             out["strategies"].append(found[0].strategy or "lazy_per_task")
             scores = [aic_ls(s.rss, n, len(s.task.features)) for s in found]
         else:
@@ -89,6 +89,11 @@ def chain_program(df: DataFrame, names: list[str], losses: tuple[str, ...], plan
             fits = _logistic(df, sets, plan, parent, features)
             out["strategies"].append("admm_qr" if plan == "full" else "irls")
             scores = [aic_logistic(f.trace[-1]["loss_before"], len(f.features)) for f in fits]
+            if plan == "full":  # the chosen set's loss against its optimum
+                f = fits[min(range(len(order)), key=lambda i: scores[i])]
+                optimum = solvers.irls(df, [f.features], "y01", solvers.Stop(12, 1e-6), ridge=1e-6, start=[f.weights])[0].weights
+                got, least = solvers.total_loss(df, list(f.features), "ypm", logistic, np.column_stack([f.weights, optimum]))
+                out["excess"] = max(out["excess"], float(got / least - 1))
         best = min(range(len(order)), key=lambda i: (round(scores[i], 9), order[i]))
         features = sets[best]
         out["tasks"] += len(order)
