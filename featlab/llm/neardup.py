@@ -335,12 +335,16 @@ def join_near(docs: DataFrame, id_col: str = "doc_id", text: str = "text", trees
     links = found.groupBy("digest").agg(F.sum("links").alias("links"))
     tied = components(found.where("digest <> near"), "digest", "near")
     joined = tied.withColumnRenamed("node", "digest")
-    first = joined.join(texts.select("digest", "first"), "digest").groupBy("root").agg(F.min("first").alias("class_id"))
-    classes = joined.join(first, "root").select("digest", "class_id")
+    first = staged(joined.join(texts.select("digest", "first"), "digest").groupBy("root").agg(F.min("first").alias("class_id"), F.count("*").alias("n")), "first")
+    # Large classes under salted keys, as above; what is left has no hot root.
+    large = first.where(F.col("n") > tile).select("root", "class_id", F.explode(F.sequence(F.lit(0), F.lit(SALTS - 1))).alias("salt"))
+    marked = staged(joined.withColumn("salt", F.pmod(F.xxhash64(F.lit(3), "digest"), F.lit(SALTS)).cast("int")).join(large, ["root", "salt"], "left").select("root", "digest", "class_id"), "marked")
+    small = marked.where("class_id is null").select("root", "digest").join(first.where(F.col("n") <= tile).select("root", "class_id"), "root")
+    classes = marked.where("class_id is not null").select("digest", "class_id").unionByName(small.select("digest", "class_id"))
     per_text = texts.join(links, "digest", "left").join(classes, "digest", "left")
     per_text = per_text.select(F.col("digest").alias("_digest"), F.coalesce("class_id", "first").alias("class_id"), (F.coalesce("links", F.lit(0)) + F.col("copies") - 1).alias("n_links"))
     per_text = staged(per_text, "classes")
-    discard(kept, texts, tied)
+    discard(kept, texts, tied, first, marked)
     rows = signed.select(id_col, "digest").join(per_text, F.col("digest") == F.col("_digest"), "left")
     return rows.select(id_col, F.when(F.col("digest").isNull(), F.col(id_col)).otherwise(F.col("class_id")).alias("class_id"), F.coalesce("n_links", F.lit(0).cast("long")).alias("n_links"), "digest")
 
