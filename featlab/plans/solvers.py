@@ -394,7 +394,7 @@ def sparse_logistic(df: DataFrame, width: int, target: str, nonzero: str = "nonz
     The last weight is the intercept.  The step is the inverse of the curvature bound mean |row|^2 / 4 + ridge, halved
     whenever the loss rises.
     """
-    base = df.select(nonzero, F.col(target).cast("double").alias("_y")).dropna()
+    base = stored(df.select(nonzero, F.col(target).cast("double").alias("_y")).dropna(), "sparse")  # every step reads it again
     norm = base.agg(F.max(F.aggregate(nonzero, F.lit(1.0), lambda a, e: a + e["value"] * e["value"])).alias("m")).first()["m"] or 1.0
     rate = 1.0 / (0.25 * norm + ridge)
     x = np.zeros(width + 1) if start is None else np.asarray(start, "f8").copy()
@@ -431,6 +431,7 @@ def sparse_logistic(df: DataFrame, width: int, target: str, nonzero: str = "nonz
         look = new + (momentum - 1) / after * (new - x)
         trace.append({"iteration": i + 1, "loss_before": loss * n, "residual": float(np.abs(new - x).max(initial=0.0))})
         x, momentum, last = new, after, loss
+    dropped(base)
     return Fit((*[f"t_{i}" for i in range(width)], "one"), x, trace)
 
 

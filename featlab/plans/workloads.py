@@ -12,7 +12,7 @@ from ..functions.losses import logistic
 from ..operators.evaluate import aic_logistic, aic_ls
 from ..operators.explore import exhaustive, subsets
 from ..sources import designs as D
-from ..sources.tables import dropped, stored
+from ..sources.tables import dropped, kept, stored
 from . import baselines, cost, matopt, metrics, multiblock, scheduler, solvers, strategies
 from .blocks import Block, BlockStats, Task, folds, measure
 from .cache import ModelCache, scenarios
@@ -30,7 +30,13 @@ def drop_tasks(names: list[str], keep: tuple[str, ...] = ("one",), limit: int |
 # ---- the five programs
 
 def wide(spark: SparkSession, sf_dir: str, width: int) -> tuple[DataFrame, list[str]]:
-    df, names = D.line_wide(spark, sf_dir, width)
+    """The first ``width`` features of the 161-feature design, which is derived once a session."""
+    def build() -> DataFrame:
+        df, names = D.line_wide(spark, sf_dir, 161)
+        return df.select("one", "y", "y01", "ypm", "draw", "fold", *names)
+
+    df = kept(spark, "wide", sf_dir, build)
+    names = df.columns[6 : 6 + width]
     return df.select("one", "y", "y01", "ypm", "draw", "fold", *names), names
 
 
@@ -254,8 +260,7 @@ def measured_sweep(spark: SparkSession, sf_dir: str, axis: str) -> DataFrame:
     correlation of prices and seconds.
     """
     df, names = wide(spark, sf_dir, 161)
-    copy = stored(df, "sweep")
-    df = copy.persist()
+    df = df.persist()
     df.count()
     strategies.run(Block(df, "y", drop_tasks(names[:5])), "qr")  # workers are up
     rows = []
@@ -276,7 +281,6 @@ def measured_sweep(spark: SparkSession, sf_dir: str, axis: str) -> DataFrame:
         rank = metrics.rank_correlation([p[1] for p in point], [p[2] for p in point]) if len(point) > 2 else float("nan")
         rows += [(axis, value, name, seconds, price, name == best, float(s.component), rank) for name, seconds, price in point]
     df.unpersist()
-    dropped(copy)
     return spark.createDataFrame(rows, "axis string, value double, strategy string, seconds double, price double, fastest boolean, component double, rank_correlation double")
 
 

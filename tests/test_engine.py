@@ -238,3 +238,64 @@ def test_warm_session(spark, line):
         assert len(s.logistic(features("one", "z_qty", "z_disc"), ds, warm=warm).weights) == 3
     assert s.logistic(features("one", "z_qty"), s.dataset(line, "y01"), "irls", warm="sample").weights[1] == pytest.approx(2.2, abs=0.5)
     assert s.cache.pick("opt", ("one", "z_p_size")).shape == (2,)
+
+
+def test_losses_without_sql_reach_their_optimum(line):
+    """Hinge and power losses by ADMM are no worse than what plain search around the result finds."""
+    from featlab.functions import losses
+
+    names = ("one", "z_qty")
+    m = line.select(*names, "ypm", "y", "y01").toPandas().to_numpy("f8")
+    rng = np.random.default_rng(0)
+    for loss, target, at, rho in ((losses.hinge, "ypm", 2, 1.0), (losses.lp(1.5), "y", 3, 1.0)):
+        w = solvers.admm(line, [names], target, loss, rho, solvers.Stop(60))[0].weights
+        value = lambda v: loss.value(m[:, :2] @ v, m[:, at]).sum()  # noqa: E731, B023
+        best = min(value(w + rng.normal(0, s, 2)) for s in (0.3, 0.1, 0.03, 0.01) for _ in range(50))
+        assert value(w) <= best * 1.01
+    svm = baselines.ml_svm(line, list(names), "y01")
+    ours = solvers.admm(line, [names], "ypm", losses.hinge, 1.0, solvers.Stop(60))[0].weights
+    hinge = lambda v: losses.hinge.value(m[:, :2] @ v, m[:, 2]).sum()
+    assert hinge(ours) <= hinge(svm) * 1.02
+
+
+def test_prox_is_the_root():
+    from featlab.functions import losses
+
+    rng = np.random.default_rng(1)
+    q, b = rng.normal(0, 20, (500, 3)), np.where(rng.random((500, 1)) < 0.5, 1.0, -1.0)
+    for rho in (0.01, 0.1, 1.9, np.array([0.1, 0.5, 1.9])):
+        z = losses.prox_logistic(q, b, rho)
+        assert np.abs(rho * (z - q) - b * losses.sigmoid(-b * z)).max() < 1e-9
+        assert np.allclose(z, losses.prox_logistic(q, b, rho, "bisect"), atol=1e-8)
+
+
+def test_coresets_keep_losses(spark, sf):
+    from featlab.plans import metrics
+
+    df = D.standardized(D.document_stats(spark, sf), ["n_chars", "lines", "digits"])
+    for eps in (0.2, 0.3):
+        found = metrics.distortion_trials(df, ["one", "z_n_chars", "z_lines"], "y", eps=eps, trials=5)
+        assert sum(x < eps for x in found) > 2
+
+
+def test_programs_run_whole(spark, sf):
+    from featlab.plans import metrics, workloads
+
+    counts = {r["program"]: r["tasks"] for r in workloads.task_counts(spark).collect()}
+    got = {p: workloads.run_program(spark, sf, "house", p) for p in ("vanilla", "full")}
+    assert got["vanilla"]["tasks"] == got["full"]["tasks"] == counts["house"] and got["vanilla"]["best"] == got["full"]["best"] and got["full"]["excess"] < 0.01
+    df, names = workloads.wide(spark, sf, 24)
+    chains = [workloads.chain_program(df, names, ("squared", "logistic"), p) for p in ("vanilla", "full")]
+    assert chains[0]["dropped"][0] == chains[1]["dropped"][0] and chains[1]["excess"] < 0.01 and chains[0]["tasks"] == 24 + 23
+    with metrics.Work(spark) as work:
+        df.count()
+    assert work.jobs >= 1 and work.tasks >= 1 and metrics.bytes_read(df.select("one")) < metrics.bytes_read(df)
+    blocks = [Block(df, "y", workloads.drop_tasks(names[:4]))]
+    assert metrics.program_stats(blocks, "a = 1\n# b\n\nc = 2")["lines"] == 2 and metrics.program_stats(blocks)["tasks"] == 4
+
+
+def test_sgd_models_share_passes(line):
+    sets = [("one", "z_qty"), ("one", "z_disc", "z_qty")]
+    both = solvers.sgd_all(line, sets, "ypm", logistic, 2)
+    alone = solvers.sgd(line, sets[0], "ypm", logistic, 2)
+    assert np.allclose(both[0].weights, alone.weights, atol=1e-9) and len(both[1].weights) == 3

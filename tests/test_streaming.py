@@ -59,3 +59,37 @@ def test_sql_functions(spark):
     assert [r[0] for r in spark.sql("SELECT dropped FROM featlab_leave_one_out(array('a','b'))").collect()] == ["a", "b"]
     z = spark.sql("SELECT featlab_prox_logistic(2.0D, -1.0D, 0.5D) AS z, featlab_sigmoid(0.0D) AS s").first()
     assert z["s"] == 0.5 and z["z"] == pytest.approx(losses.prox_logistic(np.array([2.0]), np.array([-1.0]), 0.5)[0])
+
+
+def test_refit_goes_on_after_a_restart(spark, days, tmp_path):
+    """The total lives beside the checkpoint: a second run over more files adds to it."""
+    import shutil
+    from pathlib import Path
+
+    path, pdf = days
+    files = sorted(Path(str(path).rstrip("*/")).rglob("*.parquet")) if "*" not in str(path) else sorted(Path("/").glob(str(path).lstrip("/")))
+    some = tmp_path / "some"
+    some.mkdir()
+    for f in files[: len(files) // 2]:
+        shutil.copy(f, some / (f.parent.name + f.name))
+    seen = []
+    for part in range(2):
+        stream = grams.read_events(spark, str(some), 10).withColumn("one", F.lit(1.0)).select("one", "value", "ts")
+        grams.incremental_refit(stream, ["one"], "value", str(tmp_path / "ck2"), lambda n, w: seen.append((n, w[0]))).awaitTermination()
+        for f in files[len(files) // 2 :]:
+            shutil.copy(f, some / (f.parent.name + f.name))
+    assert seen[-1][0] == len(pdf) and seen[-1][1] == pytest.approx(pdf.value.mean())
+
+
+def test_rate_stream(spark):
+    import time
+
+    q = grams.rate(spark, 50).writeStream.format("memory").queryName("rate_rows").trigger(processingTime="1 second").start()
+    try:
+        for _ in range(20):  # the stream never ends, so rows are waited for
+            if spark.table("rate_rows").limit(1).count():
+                break
+            time.sleep(1)
+        assert spark.table("rate_rows").columns == ["ts", "event_id", "value"] and spark.table("rate_rows").limit(1).count()
+    finally:
+        q.stop()
