@@ -25,14 +25,17 @@ def sigmoid(x: np.ndarray) -> np.ndarray:
     return 0.5 * (1.0 + np.tanh(0.5 * x))
 
 
-def _root(f: Callable, df: Callable | None, low: np.ndarray, high: np.ndarray, steps: int = 60) -> np.ndarray:
-    """Roots of an increasing function in brackets: Newton steps guarded by bisection."""
+def _root(f: Callable, df: Callable | None, low: np.ndarray, high: np.ndarray, steps: int = 120) -> np.ndarray:
+    """Roots of an increasing function in brackets: Newton steps guarded by bisection.
+
+    Every third step bisects: Newton steps may run in a cycle that stays inside a bracket that no longer shrinks.
+    """
     low, high = low.copy(), high.copy()
     x = 0.5 * (low + high)
-    for _ in range(steps):
+    for i in range(steps):
         y = f(x)
         high, low = np.where(y > 0, x, high), np.where(y > 0, low, x)
-        nxt = x - y / np.maximum(df(x), 1e-12) if df else 0.5 * (low + high)
+        nxt = x - y / np.maximum(df(x), 1e-12) if df and i % 3 < 2 else 0.5 * (low + high)
         nxt = np.where((nxt > low) & (nxt < high), nxt, 0.5 * (low + high))
         small = 1e-13 * np.maximum(1.0, np.abs(x))
         done = np.all((np.abs(nxt - x) < small) | (high - low < small))
