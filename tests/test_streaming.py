@@ -93,3 +93,10 @@ def test_rate_stream(spark):
         assert spark.table("rate_rows").columns == ["ts", "event_id", "value"] and spark.table("rate_rows").limit(1).count()
     finally:
         q.stop()
+
+
+def test_appended_rows_of_a_stream_are_not_held_by_the_driver(spark, days):
+    path, pdf = days
+    out = grams.replay(grams.read_events(spark, path, 10).select("event_id"), "w_files")
+    assert out.inputFiles() and sorted(r[0] for r in out.collect()) == sorted(pdf.event_id)
+    assert "w_files" not in [t.name for t in spark.catalog.listTables()]
