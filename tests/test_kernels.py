@@ -1,3 +1,5 @@
+from functools import reduce
+
 import numpy as np
 import pytest
 from hypothesis import given, settings
@@ -75,3 +77,17 @@ def test_prox_lp_stationary():
     q, b = np.array([2.0, -1.0, 0.5]), np.zeros(3)
     z = losses.prox_lp(q, b, 0.5, 1.5)
     assert np.allclose(1.5 * np.sign(z) * np.abs(z) ** 0.5 + 0.5 * (z - q), 0, atol=1e-9)
+
+
+def test_batches_are_factored_by_strips(monkeypatch):
+    rng = np.random.default_rng(5)
+    batches = [rng.normal(size=(n, 6)) for n in (5000, 3, 1025)]
+    monkeypatch.setattr(K, "fold", lambda df, names, step, combine, key: {0: reduce(step, batches, None)})
+    sizes, plain = [], K.triangle
+    monkeypatch.setattr(K, "triangle", lambda a: sizes.append(len(a)) or plain(a))
+    names = [f"c{i}" for i in range(5)]
+    found, every = K.tsqr(None, [*names, "y"])[0], np.vstack(batches)
+    assert max(sizes) <= K.STRIP and np.allclose(found, plain(every))
+    weighted = [np.hstack([m[:, :5], m[:, 5:] ** 2]) for m in batches]
+    batches[:] = weighted
+    assert np.allclose(K.tsqr(None, names, "w")[0], plain(np.vstack([m[:, :5] * np.sqrt(m[:, 5:]) for m in weighted])))
